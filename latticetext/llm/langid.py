@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, REJECT = 4096, 4, 500, 6000, 2.0
+DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, REJECT, SMALL = 4096, 4, 500, 6000, 2.0, 0.1
 _LETTER = re.compile(r"[^\W\d_]")
 _BLANKED = np.array([i if i >= 128 or 97 <= i <= 122 else 32 for i in range(256)], np.uint32)
 
@@ -32,11 +32,11 @@ _BLANKED = np.array([i if i >= 128 or 97 <= i <= 122 else 32 for i in range(256)
 def counts(text: str | None) -> np.ndarray:
     """How often each hashed run of two or three bytes occurs."""
     b = _BLANKED[np.frombuffer(f" {(text or '').lower()} ".encode("utf-8", "surrogatepass"), np.uint8)]
+    b = b[np.append(True, (b[1:] != 32) | (b[:-1] != 32))]  # a run of blanks is one
     two = b[:-1] * np.uint32(0x9E3779B1) + b[1:] * np.uint32(0x85EBCA77)
     three = two[:-1] * np.uint32(0xC2B2AE3D) + b[2:] * np.uint32(0x27D4EB2F)
     shift = np.uint32(32 - DIMS.bit_length() + 1)
-    solid = (b[:-2] != 32) | (b[1:-1] != 32) | (b[2:] != 32)
-    both = np.concatenate([(two * np.uint32(0x165667B1)) >> shift, ((three ^ (three >> np.uint32(15))) * np.uint32(0x165667B1))[solid] >> shift])
+    both = np.concatenate([(two * np.uint32(0x165667B1)) >> shift, ((three ^ (three >> np.uint32(15))) * np.uint32(0x165667B1)) >> shift])
     return np.bincount(both, minlength=DIMS).astype(np.float32)
 
 
@@ -67,16 +67,13 @@ class Model:
 
 
 def _means(x: np.ndarray, k: int, seed: int) -> np.ndarray:
-    """Spherical k-means from a seeded start of well-spread rows."""
+    """Spherical k-means. A cluster of less than SMALL of the rows is no centroid: mislabelled texts would make one of their own."""
     rng = np.random.default_rng(seed)
-    k = min(k, len(x))
-    chosen = [int(rng.integers(len(x)))]
-    while len(chosen) < k:
-        chosen.append(int((x @ x[chosen].T).max(1).argmin()))
-    c = x[chosen]
+    c = x[rng.choice(len(x), min(k, len(x)), replace=False)]
     for _ in range(12):
         own = (x @ c.T).argmax(1)
-        c = _scaled(np.stack([x[own == j].mean(0) if (own == j).any() else c[j] for j in range(k)]))
+        many = np.bincount(own, minlength=len(c))
+        c = _scaled(np.stack([x[own == j].mean(0) for j in range(len(c)) if many[j] >= max(SMALL * len(x), many.max() if many.max() < SMALL * len(x) else 0)]))
     return c
 
 
