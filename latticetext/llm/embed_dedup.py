@@ -44,43 +44,65 @@ def _codes(tables: int, bits: int, seed: int):
             for dim, g in f.groupby("dim"):
                 if dim not in planes:
                     planes[dim] = np.random.default_rng([seed, dim]).standard_normal((dim, tables * bits))
-                x = unit(np.stack(g["vec"].to_numpy()))
-                sides = (x @ planes[dim] > 0).reshape(len(g), tables, bits)
+                sides = (unit(np.stack(g["vec"].to_numpy())) @ planes[dim] > 0).reshape(len(g), tables, bits)
                 codes = (sides * (1 << np.arange(bits, dtype=np.int64))).sum(2) * 4096 + dim % 4096
-                yield pd.DataFrame({"cls": g["cls"].to_numpy(), "vec": list(x), "many": g["many"].to_numpy(), "codes": list(codes)})
+                yield pd.DataFrame({"cls": g["cls"].to_numpy(), "vec": g["vec"].to_numpy(), "many": g["many"].to_numpy(), "codes": list(codes)})
 
     return work
 
 
-def _compare(threshold: float):
-    """One block against itself or another: links of each vector, and a forest of them."""
-
-    def work(f: pd.DataFrame) -> pd.DataFrame:
-        table = int(f["t"].iloc[0])
-        left, right = f[f["side"] != 1], f[f["side"] != 0]
-        alone = bool((f["side"] == 2).any())
-        x, y = np.stack(left["vec"].to_numpy()) if len(left) else None, np.stack(right["vec"].to_numpy()) if len(right) else None
-        if x is None or y is None or x.shape[1] != y.shape[1]:
-            return pd.DataFrame({"cls": [], "links": [], "other": []})
-        cx, cy = np.stack(left["codes"].to_numpy()), np.stack(right["codes"].to_numpy())
-        mx, my = left["many"].to_numpy(), right["many"].to_numpy()
-        ix, iy = left["cls"].to_numpy(), right["cls"].to_numpy()
-        near = x @ y.T >= threshold
-        if alone:
-            np.fill_diagonal(near, False)
-        r, c = np.nonzero(near)
-        first = ~(cx[r, :table] == cy[c, :table]).any(1) if table else np.ones(len(r), bool)
+def _meet(g: dict[str, np.ndarray], threshold: float, out: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> None:
+    """One block against itself (side 2) or two against each other (sides 0 and 1): links of each vector, and a forest of them."""
+    table, side = int(g["t"][0]), g["side"]
+    left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
+    if not len(left) or not len(right) or len(g["vec"][left[0]]) != len(g["vec"][right[0]]):
+        return
+    alone = side[0] == 2
+    take = lambda at: (unit(np.stack(g["vec"][at])), np.stack(g["codes"][at]), g["many"][at], g["cls"][at])
+    x, cx, mx, ix = take(left)
+    y, cy, my, iy = (x, cx, mx, ix) if alone else take(right)
+    near = x @ y.T >= threshold
+    if alone:
+        np.fill_diagonal(near, False)
+    r, c = np.nonzero(near)
+    if table and len(r):
+        first = ~(cx[r, :table] == cy[c, :table]).any(1)
         r, c = r[first], c[first]
-        links = np.bincount(r, my[c], len(ix)).astype(np.int64)
-        out = [pd.DataFrame({"cls": ix, "links": links, "other": ix})[links > 0]]
-        if not alone:
-            back = np.bincount(c, mx[r], len(iy)).astype(np.int64)
-            out.append(pd.DataFrame({"cls": iy, "links": back, "other": iy})[back > 0])
-        if len(r):
-            nodes, low = roots(ix[r], iy[c])
-            away = nodes != low
-            out.append(pd.DataFrame({"cls": nodes[away], "links": 0, "other": low[away]}))
-        return pd.concat(out)
+    if not len(r):
+        return
+    for ids, links in ((ix, np.bincount(r, my[c], len(ix))), *(() if alone else ((iy, np.bincount(c, mx[r], len(iy))),))):
+        some = links > 0
+        out.append((ids[some], links[some].astype(np.int64), ids[some]))
+    nodes, low = roots(ix[r], iy[c])
+    away = nodes != low
+    out.append((nodes[away], np.zeros(away.sum(), np.int64), low[away]))
+
+
+def _compare(threshold: float):
+    """Every meeting of blocks in rows sorted by key."""
+
+    def whole(f: pd.DataFrame) -> pd.DataFrame:
+        cols = {k: f[k].to_numpy() for k in ("t", "side", "cls", "vec", "many", "codes")}
+        cuts = np.flatnonzero(np.diff(f["key"].to_numpy())) + 1
+        out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        for s, e in zip([0, *cuts], [*cuts, len(f)]):
+            if e - s > 1:
+                _meet({k: v[s:e] for k, v in cols.items()}, threshold, out)
+        parts = [np.concatenate(x) for x in zip(*out)] if out else [np.zeros(0, np.int64)] * 3
+        return pd.DataFrame(dict(zip(("cls", "links", "other"), parts)))
+
+    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[pd.DataFrame] = []
+        for f in frames:  # a meeting may go on in the next frame; it is two blocks at most
+            if not len(f):
+                continue
+            done = (f["key"] != f["key"].iloc[-1]).to_numpy()
+            if done.any():
+                yield whole(pd.concat([*held, f[done]]))
+                held = []
+            held.append(f[~done])
+        if held:
+            yield whole(pd.concat(held))
 
     return work
 
@@ -88,13 +110,13 @@ def _compare(threshold: float):
 def embedding_classes(vectors: DataFrame, threshold: float = 0.95, seed: int = 42, block: int = BLOCK, finish_edges: int = 1_000_000) -> DataFrame:
     """(vec_id, n_links, component_id, kept) of every row of vectors (vec_id, embedding)."""
     stage = Stage(vectors.sparkSession, "vectors")
-    rows = vectors.select("vec_id", F.col("embedding").cast("array<double>").alias("embedding"), usable().alias("ok"))
+    rows = vectors.select("vec_id", "embedding", usable().alias("ok"))
     rows = rows.withColumn("cls", F.when(F.col("ok"), F.xxhash64("embedding")))
     ids = stage.keep(rows.select("vec_id", "cls"))
     known = rows.filter("ok").groupBy("cls").agg(F.first("embedding").alias("vec"), F.count("*").alias("many"), F.min("vec_id").alias("least"))
     classes = stage.keep(known)
     tables, bits = tables_and_bits(classes.count(), threshold)
-    coded = stage.keep(classes.select("cls", "vec", "many").mapInPandas(_codes(tables, bits, seed), "cls long, vec array<double>, many long, codes array<long>"))
+    coded = stage.keep(classes.select("cls", "vec", "many").mapInPandas(_codes(tables, bits, seed), f"cls long, vec {classes.schema['vec'].dataType.simpleString()}, many long, codes array<long>"))
     spread = coded.select("cls", F.posexplode("codes").alias("t", "code"))
     full = spread.groupBy("t", "code").agg(F.count("*").alias("n")).filter("n > 1").withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
     placed = coded.select("*", F.posexplode("codes").alias("t", "code")).join(full, ["t", "code"])
@@ -104,8 +126,8 @@ def embedding_classes(vectors: DataFrame, threshold: float = 0.95, seed: int = 4
         "low": F.least("own", "with"), "high": F.greatest("own", "with"),
         "side": F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1),
     })
-    pairs = meeting.select("t", "code", "low", "high", "side", "cls", "vec", "many", "codes")
-    found = stage.keep(pairs.groupBy("t", "code", "low", "high").applyInPandas(_compare(threshold), "cls long, links long, other long"))
+    pairs = meeting.select(F.xxhash64("t", "code", "low", "high").alias("key"), "t", "side", "cls", "vec", "many", "codes")
+    found = stage.keep(pairs.repartition("key").sortWithinPartitions("key").mapInPandas(_compare(threshold), "cls long, links long, other long"))
     links = found.groupBy("cls").agg(F.sum("links").alias("links"))
     rooted = connected_components(found.filter("cls <> other").select(F.col("cls").alias("a"), F.col("other").alias("b")), finish_edges, stage)
     named = classes.select("cls", "many", "least").join(rooted.withColumnRenamed("node", "cls"), "cls", "left").join(links, "cls", "left")
