@@ -25,7 +25,9 @@ from pyspark.sql import functions as F
 
 BLANK = "▁"
 #: Different words that one worker remembers before it forgets them all; a long word is never kept.
-REMEMBER, LONGEST = 800_000, 64
+REMEMBER, LONGEST = 1_500_000, 64
+#: Characters up to which a word's agenda is a plain row.
+SHORT, _NONE = 40, float("-inf")
 _WORDS = re.compile(f"{BLANK}+[^{BLANK}]*")
 
 
@@ -50,7 +52,25 @@ class PieceCodec:
         self.words: dict[str, tuple[int, ...]] = {}
 
     def word(self, word: str) -> list[int]:
-        """The ids of one word by the agenda. Its pieces are a linked list over the places of its characters."""
+        """The ids of one word by the agenda."""
+        return self._ids(self._short(word) if len(word) <= SHORT else self._long(word))
+
+    def _short(self, word: str) -> list[str]:
+        """The agenda of a short word is the row of its pairs' scores; the first place of the largest comes next."""
+        part, get = list(word), self.score.get
+        waiting = [get(a + b, _NONE) for a, b in zip(part, part[1:])]
+        while waiting and (top := max(waiting)) > _NONE:
+            i = waiting.index(top)
+            part[i] += part.pop(i + 1)
+            waiting.pop(i)
+            if i:
+                waiting[i - 1] = get(part[i - 1] + part[i], _NONE)
+            if i < len(waiting):
+                waiting[i] = get(part[i] + part[i + 1], _NONE)
+        return part
+
+    def _long(self, word: str) -> list[str]:
+        """The agenda of a long word is a heap, its pieces a linked list over the places of its characters."""
         score, n = self.score, len(word)
         part: list[str] = list(word)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
@@ -70,6 +90,9 @@ class PieceCodec:
                     heappush(agenda, (-s, i, len(part[i]) + len(part[k])))
             if (h := before[i]) >= 0 and (s := score.get(part[h] + part[i])) is not None:
                 heappush(agenda, (-s, h, len(part[h]) + len(part[i])))
+        return part
+
+    def _ids(self, part: list[str]) -> list[int]:
         ids: list[int] = []
         for p in filter(None, part):
             if (at := self.id.get(p)) is not None:
