@@ -29,20 +29,22 @@ MALE = "James John Robert Michael William David Richard Joseph Thomas Charles Da
 FEMALE_TITLES, MALE_TITLES, OTHER_TITLES = "Mrs Ms Miss Frau Madame Mme Señora Sra".split(), "Mr Herr Monsieur Señor".split(), ["Dr", "Prof"]
 _NAME = r"\p{Lu}\p{L}*\p{Ll}(?:[-']\p{Lu}\p{L}*\p{Ll})?"
 KINDS = {
-    "email": r"[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9](?:[A-Za-z0-9-]*\.)+[A-Za-z]{2,}",
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9](?:[A-Za-z0-9-]*\.)+[A-Za-z]{2,}",
     "secret": r"(?<![A-Za-z])(?i:password|passwd|pwd|token|secret|api[_-]?key|access[_-]?key)[ ]?[=:][ ]?[\"']?[A-Za-z0-9_+/-]{8,}",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:[ ]?[A-Z0-9]{4}){3,7}(?:[ ]?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])",
-    "card": r"(?<![0-9+])[0-9](?:[ -]?[0-9]){12,18}(?![0-9])",
-    "phone": r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ .-]?(?:\([0-9]{1,4}\)[ .-]?)?[0-9](?:[ .-]?[0-9]){5,11}|\([0-9]{3}\)[ .-]?[0-9]{3}[ .-][0-9]{4}|[0-9]{3}[.-][0-9]{3}[.-][0-9]{4})(?![0-9])",
+    "card": r"(?<![0-9+])(?:[0-9]{13,19}|[0-9]{4}(?:[ -][0-9]{4}){3}(?:[ -][0-9]{3})?|[0-9]{4}[ -][0-9]{6}[ -][0-9]{5})(?![0-9])",
+    "phone": r"(?<![0-9A-Za-z])(?:\+1[ .-]?\(?[0-9]{3}\)?[ .-]?[0-9]{3}[ .-]?[0-9]{4}|\+[0-9]{1,3}[ .-]?(?:\([0-9]{1,4}\)[ .-]?)?[0-9](?:[ .-]?[0-9]){5,11}|\([0-9]{3}\)[ .-]?[0-9]{3}[ .-][0-9]{4}|[0-9]{3}[.-][0-9]{3}[.-][0-9]{4})(?![0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "titled": rf"(?<!\p{{L}})(?:{'|'.join(FEMALE_TITLES + MALE_TITLES + OTHER_TITLES)})\.?[ ]{_NAME}(?:[ ]{_NAME})?",
-    "name": rf"(?<!\p{{L}})(?:{'|'.join(FEMALE + MALE)})[ ]{_NAME}(?!\p{{L}})",
+    "titled": rf"(?=[A-Z])(?<!\p{{L}})(?:{'|'.join(FEMALE_TITLES + MALE_TITLES + OTHER_TITLES)})\.?[ ]{_NAME}(?:[ ]{_NAME})?",
+    "name": rf"(?=[A-Z])(?<!\p{{L}})(?:{'|'.join(FEMALE + MALE)})[ ]{_NAME}(?!\p{{L}})",
 }
 PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
+#: All kinds but names hold one of SIGNS; a text without any is searched for names alone.
+SIGNS, NAMES = "[0-9@=:]", "|".join(f"(?:{KINDS[k]})" for k in ("titled", "name"))
 DIGITS, HEX, VOWELS, CONSONANTS, ACCENTED = "0123456789", "0123456789abcdef", "aeiou", "bcdfghjklmnpqrstvwxyz", "àáâãäåæçèéêëìíîïñòóôõöøùúûüýœ"
 GREEK, CYRILLIC = "αβγδεζηθικλμνξοπρστυφχψω", "абвгдежзийклмнопрстуфхцчшщъыьэюя"
-_CLASSES = {"d": DIGITS, "v": VOWELS, "c": CONSONANTS, "a": ACCENTED, "g": GREEK, "y": CYRILLIC}
+_CLASSES = (DIGITS, VOWELS, CONSONANTS, ACCENTED, GREEK, CYRILLIC)
 ROUNDS = 4
 
 
@@ -59,25 +61,39 @@ def _byte(stream: Column, i: Column) -> Column:
     return F.conv(F.substring(stream, 2 * F.pmod(i, F.lit(64)) + 1, F.lit(2)), 16, 10).cast("int")
 
 
-def _moved(half: Column, other: Column, alphabet: str, key: Column, round_: int) -> Column:
-    """A half with each place moved along its alphabet by a stream that depends on the other half."""
+def _moved(half: Column, other: Column, alphabets: tuple[str, ...], key: Column, round_: int) -> Column:
+    """A half with each place moved along its own alphabet by a stream that depends on the other half."""
+    every = F.lit("".join(alphabets))
     places = F.filter(F.split(half, ""), lambda c: c != "")
 
-    def moved(stream: Column) -> Column:
-        at = lambda c, i: F.pmod(F.instr(F.lit(alphabet), c) - 1 + _byte(stream, i), F.lit(len(alphabet)))
-        return F.array_join(F.transform(places, lambda c, i: F.substring(F.lit(alphabet), at(c, i) + 1, F.lit(1))), "")
+    def step(c: Column, i: Column, stream: Column) -> Column:
+        def at(p: Column) -> Column:
+            out, start = p, 0
+            for a in alphabets:
+                here = F.pmod(p - start + _byte(stream, i), F.lit(len(a))) + start
+                out = here if len(alphabets) == 1 else F.when((p >= start) & (p < start + len(a)), here).otherwise(out)
+                start += len(a)
+            return F.substring(every, out + 1, F.lit(1))
 
-    return _let(_stream(key, F.lit(round_), F.length(half), other), moved)
+        return _let(F.instr(every, c) - 1, at)
 
+    return _let(_stream(key, F.lit(round_), F.length(half), other), lambda stream: F.array_join(F.transform(places, lambda c, i: step(c, i, stream)), ""))
 
-def _permuted(chars: Column, alphabet: str, key: Column) -> Column:
-    """A string over the alphabet under a keyed permutation of all strings of its length."""
+
+def _permuted(chars: Column, alphabets: tuple[str, ...], key: Column) -> Column:
+    """A string under a keyed permutation of all strings whose places have the same alphabets."""
 
     def rounds(s: Column) -> Column:
         cut = F.floor(F.length(s) / 2).cast("int")
         state = F.struct(F.substring(s, F.lit(1), cut).alias("x"), F.substring(s, cut + 1, F.length(s)).alias("y"))
+
+        def turn(r: int):
+            if r % 2:
+                return lambda t: F.struct(_moved(t["x"], t["y"], alphabets, key, r).alias("x"), t["y"].alias("y"))
+            return lambda t: F.struct(t["x"].alias("x"), _moved(t["y"], t["x"], alphabets, key, r).alias("y"))
+
         for r in range(ROUNDS):
-            state = _let(state, (lambda r: lambda t: F.struct(_moved(t["x"], t["y"], alphabet, key, r).alias("x"), t["y"].alias("y")) if r % 2 else F.struct(t["x"].alias("x"), _moved(t["y"], t["x"], alphabet, key, r).alias("y")))(r))
+            state = _let(state, turn(r))
         return _let(state, lambda t: F.concat(t["x"], t["y"]))
 
     return F.when(chars == "", chars).otherwise(_let(chars, rounds))
@@ -87,28 +103,25 @@ def _only(body: Column, alphabet: str) -> Column:
     return F.regexp_replace(body, f"[^{alphabet}]", "")
 
 
-def _filled(body: Column, parts: dict[str, Column], alphabets: dict[str, str]) -> Column:
-    """body with the k-th character of each class taken from that class's part; case stays."""
-
-    def all_(p: Column) -> Column:
-        start = F.struct(F.lit("").alias("s"), *[F.lit(1).alias(k) for k in parts])
+def _filled(body: Column, chars: Column, alphabet: str) -> Column:
+    """body with its k-th character of the alphabet replaced by the k-th of chars; case stays."""
 
+    def all_(new: Column) -> Column:
         def step(acc: Column, c: Column) -> Column:
             low = F.lower(c)
-            is_ = {k: F.instr(F.lit(alphabets[k]), low) > 0 for k in parts}
-            new = c
-            for k in parts:
-                new = F.when(is_[k], F.substring(p[k], acc[k], F.lit(1))).otherwise(new)
-            return F.struct(F.concat(acc["s"], F.when(c == low, new).otherwise(F.upper(new))).alias("s"), *[(acc[k] + is_[k].cast("int")).alias(k) for k in parts])
+            is_ = F.instr(F.lit(alphabet), low) > 0
+            put = F.when(is_, F.substring(new, acc["k"], F.lit(1))).otherwise(c)
+            return F.struct(F.concat(acc["s"], F.when(c == low, put).otherwise(F.upper(put))).alias("s"), (acc["k"] + is_.cast("int")).alias("k"))
 
+        start = F.struct(F.lit("").alias("s"), F.lit(1).alias("k"))
         return F.aggregate(F.filter(F.split(body, ""), lambda c: c != ""), start, step, lambda acc: acc["s"])
 
-    return _let(F.struct(*[v.alias(k) for k, v in parts.items()]), all_)
+    return _let(chars, all_)
 
 
 def _by_class(body: Column, key: Column) -> Column:
-    low = F.lower(body)
-    return _filled(body, {k: _permuted(_only(low, a), a, key) for k, a in _CLASSES.items()}, _CLASSES)
+    every = "".join(_CLASSES)
+    return _filled(body, _permuted(_only(F.lower(body), every), _CLASSES, key), every)
 
 
 def _ip(match: Column, key: Column) -> Column:
@@ -138,7 +151,7 @@ def _card(match: Column, key: Column) -> Column:
     def numbers(d: Column) -> Column:
         head, last = F.substring(d, F.lit(1), F.length(d) - 1), F.substring(d, F.length(d), F.lit(1)).cast("int")
         new = lambda h: F.concat(h, F.pmod(_luhn(h) + last - _luhn(head), F.lit(10)).cast("string"))
-        return _filled(match, {"d": _let(_permuted(head, DIGITS, key), new)}, {"d": DIGITS})
+        return _filled(match, _let(_permuted(head, (DIGITS,), key), new), DIGITS)
 
     return _let(_only(match, DIGITS), numbers)
 
@@ -183,7 +196,7 @@ def surrogate(match: Column, key: str) -> Column:
             def rewritten(b: Column) -> Column:
                 hexes = (kind == "secret") & b.rlike("^[0-9a-f]+$")
                 return (
-                    F.when(kind == "ip", _ip(b, keyed)).when(kind == "card", _card(b, keyed)).when(hexes, _permuted(b, HEX, F.concat(keyed, F.lit("|hex"))))
+                    F.when(kind == "ip", _ip(b, keyed)).when(kind == "card", _card(b, keyed)).when(hexes, _permuted(b, (HEX,), F.concat(keyed, F.lit("|hex"))))
                     .when(kind.isin("titled", "name"), _names(b, F.lit(key + "|name"))).otherwise(_by_class(b, keyed))
                 )
 
@@ -195,7 +208,8 @@ def surrogate(match: Column, key: str) -> Column:
 
 
 def _matches(text: str) -> Column:
-    return F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0))
+    found = lambda pattern: F.regexp_extract_all(F.col(text), F.lit(pattern), F.lit(0))
+    return F.when(F.col(text).rlike(SIGNS), found(PATTERN)).otherwise(found(NAMES))
 
 
 def entities(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
