@@ -64,7 +64,8 @@ def _variants(fp: Column, distance: int) -> Column:
         width = high - low
         segment = F.shiftrightunsigned(fp, low).bitwiseAND(F.lit((1 << width) - 1)) if width < 64 else fp
         for bit in range(width):
-            gone = segment.bitwiseAND(F.lit(((1 << width) - 1) ^ (1 << bit)))
+            mask = ((1 << width) - 1) ^ (1 << bit)
+            gone = segment.bitwiseAND(F.lit(mask - (1 << 64) if mask >> 63 else mask))
             keys.append(F.xxhash64(gone, F.lit(part * 64 + bit)) if width > 56 else gone + F.lit((part * 64 + bit) << width))
     return F.array(*keys)
 
