@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from latticetext.plans import catalog_lm, catalog_more
+
 
 def queries() -> dict:
-    return {}
+    return catalog_lm.QUERIES | catalog_more.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return catalog_lm.SQL | catalog_more.SQL
