@@ -25,12 +25,27 @@ from pyspark.sql import functions as F
 
 BLANK = "▁"
 #: Different words that one worker remembers before it forgets them all; a long word is never kept.
-REMEMBER, LONGEST = 1_500_000, 64
+REMEMBER, LONGEST = 500_000, 64
 #: Characters up to which a word's agenda is a plain row.
 SHORT, _NONE = 40, float("-inf")
 _WORDS = re.compile(f"{BLANK}+[^{BLANK}]*")
 
 
+class _Known(dict[str, tuple[int, ...]]):
+    """The ids of words, worked out when first asked for. new: words since it was last emptied; mended: what the library gave."""
+
+    def __init__(self, codec: PieceCodec):
+        super().__init__()
+        self.codec, self.new, self.mended = codec, [], {}
+
+    def __missing__(self, word: str) -> tuple[int, ...]:
+        ids = self.mended.get(word) or tuple(self.codec.word(BLANK + word))
+        self.new.append(word)
+        if len(word) <= LONGEST:
+            self[word] = ids
+        return ids
+
+
 class PieceCodec:
     """Encodes and decodes with the pieces of a model file of the sentencepiece library."""
 
@@ -49,7 +64,7 @@ class PieceCodec:
         self.begin, self.end, self.unknown = lib.bos_id(), lib.eos_id(), lib.unk_id()
         if any(BLANK in p.lstrip(BLANK) for p in self.id):
             raise ValueError("a piece holds a blank mark after another character: words can't be worked out apart")
-        self.words: dict[str, tuple[int, ...]] = {}
+        self.known = _Known(self)
 
     def word(self, word: str) -> list[int]:
         """The ids of one word by the agenda."""
@@ -113,19 +128,22 @@ class PieceCodec:
 
     def encode(self, texts: list[str | None], check: bool = True) -> tuple[list[list[int]], list[int]]:
         """The ids of each text without begin and end, and how many of its words the library had to mend."""
-        if len(self.words) > REMEMBER:
-            self.words.clear()
-        cut, known, mended = [self._words(t) for t in texts], self.words, set()
-        new = list(set().union(*cut) - known.keys())
-        fresh = {w: tuple(self.word(BLANK + w)) for w in new}
-        if check and new:  # the library puts a blank before whatever it is given, but for nothing at all
-            for w, ids in zip(new, self.library.encode([w.replace(BLANK, " ") for w in new], num_threads=1)):
-                if w and tuple(ids) != fresh[w]:
-                    fresh[w] = tuple(ids)
-                    mended.add(w)
-        known.update((w, ids) for w, ids in fresh.items() if len(w) <= LONGEST)
-        ids_of = (known if all(len(w) <= LONGEST for w in new) else known | fresh).__getitem__
-        return [list(chain.from_iterable(map(ids_of, words))) for words in cut], [sum(w in mended for w in words) if mended else 0 for words in cut]
+        known = self.known
+        if len(known) > REMEMBER:
+            known.clear()
+        known.new.clear()
+        cut = [self._words(t) for t in texts]
+        spell = lambda words: list(chain.from_iterable(map(known.__getitem__, words)))
+        out = [spell(words) for words in cut]
+        if check and (new := list(dict.fromkeys(known.new))):
+            # the library puts a blank before whatever it is given, but for nothing at all
+            right = self.library.encode([w.replace(BLANK, " ") for w in new], num_threads=1)
+            wrong = {w: tuple(ids) for w, ids in zip(new, right) if w and tuple(ids) != tuple(self.word(BLANK + w) if len(w) > LONGEST else known[w])}
+            if wrong:
+                known.mended.update(wrong)
+                known.update(wrong)
+                out = [spell(words) for words in cut]
+        return out, [sum(w in known.mended for w in words) if known.mended else 0 for words in cut]
 
     def decode(self, ids: list[int]) -> str:
         """The text of ids: bytes that don't make a character turn into U+FFFD each, control ids into nothing."""
