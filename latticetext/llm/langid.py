@@ -5,7 +5,7 @@ inverse document frequency, scaled to length one. Each language has CENTROIDS me
 the language is that of the centroid of largest cosine. A text further from every centroid than REJECT times the distance that
 the language's own sample reaches is rejected.
 
-The fit takes, of each language, the documents of smallest hash among those allowed, PER_LANGUAGE at most and SAMPLE in all;
+The fit takes, of each language, about PER_LANGUAGE of the documents allowed, and about SAMPLE in all, by a hash of the id;
 everything else reads every row whole.
 
 Cases: null texts and texts without a letter are `und` with score 0; ties go to the language first in code points; a table
@@ -21,7 +21,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, REJECT, SMALL = 4096, 4, 500, 6000, 2.0, 0.1
@@ -77,16 +77,22 @@ def _means(x: np.ndarray, k: int, seed: int) -> np.ndarray:
     return c
 
 
-def sample_of(docs: DataFrame, allowed: Column, label: Column, per: int) -> DataFrame:
-    """(doc_id, label): of each label's allowed rows the `per` of smallest hash. Bounded, so it may be broadcast."""
-    rows = docs.filter(allowed & F.col("doc_id").isNotNull()).select("doc_id", label.alias("label")).filter("label is not null")
-    nth = F.row_number().over(Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    return rows.withColumn("nth", nth).filter(F.col("nth") <= per).select("doc_id", "label")
+def sample_of(rows: DataFrame, per: int, most: int) -> DataFrame:
+    """(doc_id, label) of rows with these columns: of each label the share, by a hash of the id, that makes about `per` rows.
+
+    With many labels the share is less, so that about `most` rows come in all. Nothing is sorted, and no label goes to one task; the
+    labels and their counts are what reaches the driver.
+    """
+    rows = rows.filter("doc_id is not null and label is not null")
+    n = {r["label"]: r["count"] for r in rows.groupBy("label").count().collect()}
+    per = max(5, min(per, most // max(len(n), 1)))
+    shares = rows.sparkSession.createDataFrame([(k, min(1.0, per / v)) for k, v in n.items()], f"label {rows.schema['label'].dataType.simpleString()}, share double")
+    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) / float(1 << 40)
+    return rows.join(F.broadcast(shares), "label").filter(place < F.col("share")).select("doc_id", "label").distinct()
 
 
 def fit(docs: DataFrame, allowed: Column, seed: int = 42) -> Model:
-    n = docs.filter(allowed & F.col("lang").isNotNull()).select("lang").distinct().count()
-    ids = sample_of(docs, allowed, F.col("lang"), max(5, min(PER_LANGUAGE, SAMPLE // max(n, 1)))).distinct()
+    ids = sample_of(docs.filter(allowed).select("doc_id", F.col("lang").alias("label")), PER_LANGUAGE, SAMPLE)
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:

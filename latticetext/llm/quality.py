@@ -4,7 +4,7 @@ A score is linear in FEATURES of the whole text. For pairs of a liked and a disl
 the difference of their features. The threshold is the quantile of scores below which the share of disliked labels falls;
 a logistic curve puts that quantile at 0.7, so a prediction of 1 is a score above the quantile.
 
-The fit takes PER_CLASS labelled documents of smallest hash of each class at most, and PAIRS seeded pairs of them.
+The fit takes about PER_CLASS labelled documents of each class, by a hash of the id, and PAIRS seeded pairs of them.
 
 Cases: null and empty texts are the text without words and get a score like any other; ties in score go to 1; labels of one kind
 only, or none, give every text 0.7 or, if all are disliked, 0.3; repeated rows give equal rows; an empty table gives an empty
@@ -94,7 +94,7 @@ def fit(docs: DataFrame, labels: DataFrame, allowed: Column) -> Ranking:
     """Learns from labels (doc_id, quality) of allowed ids and the texts of docs."""
     known = labels.filter(allowed & F.col("quality").isin(0, 1))
     share = dict(known.groupBy("quality").count().collect())
-    ids = sample_of(known, F.lit(True), F.col("quality"), PER_CLASS).distinct()
+    ids = sample_of(known.select("doc_id", F.col("quality").alias("label")), PER_CLASS, 2 * PER_CLASS)
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
