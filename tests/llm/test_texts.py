@@ -77,6 +77,8 @@ def test_a_wrong_word_is_mended_by_the_library():
     codec.word = lambda w: [5]
     ids, mended = codec.encode(["hello world", ""])
     assert ids == codec.library.encode(["hello world", ""]) and mended == [2, 0]
+    long = "y" * 100
+    assert codec.encode([long, "hello " + long])[0] == codec.library.encode([long, "hello " + long])
 
 
 # --- 3: mixing ---
