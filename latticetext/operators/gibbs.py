@@ -18,11 +18,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticetext.config import SmoothingPriors
+from latticetext.config import ModelOptions, SmoothingPriors
 from latticetext.functions.keyed import keyed_uniform
 from latticetext.operators import kernel, lattice
 from latticetext.operators.chunks import distinct_chunks, reassemble, to_chunks
-from latticetext.operators.lm import NestedUnigramModel, bigram_counts, char_counts, token_counts
+from latticetext.operators.lm import NestedUnigramModel, bigram_counts, char_counts, sentence_bigram_counts, token_counts
 from latticetext.plans.rules import fits_broadcast
 from latticetext.sources.store import staged
 
@@ -46,20 +46,30 @@ def deltas(old: DataFrame, new: DataFrame) -> DataFrame:
     return rows.groupBy("token").agg(F.sum("n").alias("n")).filter("n <> 0")
 
 
-def collected(counts: DataFrame, priors: SmoothingPriors, char_base: str = "one_over_total") -> kernel.Counts:
-    """The counts for a worker; call it only where fits_broadcast() allows."""
-    out = kernel.Counts(priors)
+def collected(counts: DataFrame, priors: SmoothingPriors, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None) -> kernel.Counts:
+    """The counts for a worker; call it only where fits_broadcast() allows. bigrams: counts (prev, ch, n) that stay as they are."""
+    out = kernel.Counts(priors, end_symbol=options.end_symbol, frozen_bigrams=bigrams is not None)
     out.tokens = Counter(dict(counts.select("token", "n").collect()))
     out.chars = Counter(dict(char_counts(counts).collect()))
-    out.bigrams = Counter({(a, b): n for a, b, n in bigram_counts(counts).collect()})
+    pairs = bigrams if bigrams is not None else bigram_counts(counts, options.end_symbol)
+    out.bigrams = Counter({(a, b): n for a, b, n in pairs.select("prev", "ch", "n").collect()})
     out.total, out.total_chars = sum(out.tokens.values()), sum(out.chars.values())
-    out.flat_over_types = len(out.chars) + 1 if char_base == "one_over_types" else 0
+    out.flat_over_types = len(out.chars) + 1 if options.char_base == "one_over_types" else 0
     return out
 
 
+def lasting_bigrams(cuts: DataFrame, options: ModelOptions) -> DataFrame | None:
+    """Bigram counts that an epoch doesn't change: those of whole sentences, or the start's where they aren't updated; else none."""
+    if options.bigram_scope == "sentence":
+        return staged(sentence_bigram_counts(cuts), "bigrams")
+    if not options.update_bigrams:
+        return staged(bigram_counts(token_counts(cuts), options.end_symbol), "bigrams")
+    return None
+
+
 def redraw(counts: kernel.Counts, tokens: list[str], chunks: list[str], key: tuple, max_len: int) -> list[str]:
     """A new cut of one sentence against counts that hold its old one."""
-    own = kernel.Counts(counts.priors)
+    own = kernel.Counts(counts.priors, end_symbol=counts.end_symbol, frozen_bigrams=counts.frozen_bigrams)
     own.add(tokens)
     prob, out, known = counts.prob, [], {}
 
@@ -73,9 +83,6 @@ def redraw(counts: kernel.Counts, tokens: list[str], chunks: list[str], key: tup
     return out
 
 
-_CUT = "sent_id long, chunks array<string>, tokens array<string>, batch int"
-
-
 def with_chunks(corpus: DataFrame, boundary: str = "whitespace") -> DataFrame:
     """(sent_id, chunks)"""
     rows = to_chunks(corpus, boundary).groupBy("sent_id").agg(F.array_sort(F.collect_list(F.struct("pos", "chunk"))).alias("c"))
@@ -103,11 +110,11 @@ def seed_cut(state: DataFrame, kind: str, seed: int = 0, max_len: int = 8) -> Da
     return state.withColumn("tokens", tokens)
 
 
-def gibbs_epoch(state: DataFrame, counts: DataFrame, priors: SmoothingPriors = SmoothingPriors(), mode: str = "minibatch", batches: int = 16, epoch: int = 1, seed: int = 0, max_len: int = 8, update: bool = True) -> tuple[DataFrame, DataFrame]:
+def gibbs_epoch(state: DataFrame, counts: DataFrame, priors: SmoothingPriors = SmoothingPriors(), mode: str = "minibatch", batches: int = 16, epoch: int = 1, seed: int = 0, max_len: int = 8, update: bool = True, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """State (sent_id, chunks, tokens) and counts (token, n) after one epoch; update=False draws without changing the counts."""
     spark = state.sparkSession
     if mode == "sequential":
-        first = collected(counts, priors)
+        first = collected(counts, priors, options, bigrams)
 
         def chain(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             for f in frames:
@@ -131,7 +138,7 @@ def gibbs_epoch(state: DataFrame, counts: DataFrame, priors: SmoothingPriors = S
     done = []
     for b in range(batches if batches > 0 else planned.agg(F.max("batch")).first()[0] + 1):
         mine = planned.filter(F.col("batch") == b).select("sent_id", "chunks", "tokens")
-        new = staged(_drawn(mine, counts, priors, epoch, seed, max_len), "gibbs")
+        new = staged(_drawn(mine, counts, priors, epoch, seed, max_len, options, bigrams), "gibbs")
         if update:
             counts = staged(merge_counts(counts, deltas(mine, new)), "gibbs-counts")
         done.append(new)
@@ -147,10 +154,10 @@ def _by_sentence():
     return Window.orderBy("sent_id")
 
 
-def _drawn(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int) -> DataFrame:
+def _drawn(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int, options: ModelOptions, bigrams: DataFrame | None) -> DataFrame:
     if not fits_broadcast(counts):
-        return drawn_by_join(rows, counts, priors, epoch, seed, max_len)
-    sent = rows.sparkSession.sparkContext.broadcast(collected(counts, priors))
+        return drawn_by_join(rows, counts, priors, epoch, seed, max_len, options, bigrams)
+    sent = rows.sparkSession.sparkContext.broadcast(collected(counts, priors, options, bigrams))
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
@@ -160,9 +167,9 @@ def _drawn(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: i
     return rows.mapInPandas(work, "sent_id long, chunks array<string>, tokens array<string>")
 
 
-def drawn_by_join(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int) -> DataFrame:
+def drawn_by_join(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None) -> DataFrame:
     """Draws where the counts are too many to broadcast: span probabilities by join, own counts left in."""
-    model = NestedUnigramModel.from_counts(counts, priors)
+    model = NestedUnigramModel.from_counts(counts, priors, bigrams, options.char_base, options.end_symbol)
     places = rows.select("sent_id", F.posexplode("chunks").alias("pos", "chunk"))
     lats = lattice.forward_table(lattice.model_lattices(distinct_chunks(places), model, max_len), max_len)
     cuts = lattice.sample_cut(places.join(lats, "chunk"), seed, epoch, ["sent_id", "pos"], max_len)
@@ -225,12 +232,13 @@ def retokenized(counts: DataFrame, model: NestedUnigramModel, most: int) -> Data
     return lattice.best_cut(lattice.model_lattices(long, model, most), most)
 
 
-def pretrain_unsupervised(corpus: DataFrame, priors: SmoothingPriors = SmoothingPriors(), epochs: int = 500, start: str = "characters", boundary: str = "whitespace", mode: str = "minibatch", batches: int = 16, seed: int = 0, max_len: int = 8) -> tuple[NestedUnigramModel, DataFrame]:
+def pretrain_unsupervised(corpus: DataFrame, priors: SmoothingPriors = SmoothingPriors(), epochs: int = 500, start: str = "characters", boundary: str = "whitespace", mode: str = "minibatch", batches: int = 16, seed: int = 0, max_len: int = 8, options: ModelOptions = ModelOptions()) -> tuple[NestedUnigramModel, DataFrame]:
     """A model and cuts (sent_id, chunks, tokens) from blocked Gibbs without a classifier."""
     state = staged(seed_cut(with_chunks(corpus, boundary), start, seed, max_len), "start")
     counts = staged(token_counts(state), "start-counts")
+    bigrams = lasting_bigrams(state, options)
     for epoch in range(1, epochs + 1):
-        state, counts = gibbs_epoch(state, counts, priors, mode, batches, epoch, seed, max_len)
+        state, counts = gibbs_epoch(state, counts, priors, mode, batches, epoch, seed, max_len, True, options, bigrams)
         if epoch % 10 == 0:
             state = staged(state, "gibbs-state")
-    return NestedUnigramModel.from_counts(counts, priors), state
+    return NestedUnigramModel.from_counts(counts, priors, bigrams, options.char_base, options.end_symbol), state

@@ -11,6 +11,8 @@ import numpy as np
 from latticetext.config import SmoothingPriors
 from latticetext.functions.keyed import uniform
 
+END = "\x03"
+
 
 @dataclass
 class Counts:
@@ -23,14 +25,16 @@ class Counts:
     total: int = 0
     total_chars: int = 0
     flat_over_types: int = 0  # types + 1 where that is the base, else 0
+    end_symbol: bool = False  # does a token's end count as a character after its last?
+    frozen_bigrams: bool = False  # do bigrams stay as they are when tokens come and go?
 
-    def add(self, tokens: list[str], sign: int = 1, bigrams: bool = True) -> None:
+    def add(self, tokens: list[str], sign: int = 1) -> None:
         for t in tokens:
             self.tokens[t] += sign
             for c in t:
                 self.chars[c] += sign
-            if bigrams:
-                for b in zip(t, t[1:]):
+            if not self.frozen_bigrams:
+                for b in zip(t, t[1:] + END if self.end_symbol else t[1:]):
                     self.bigrams[b] += sign
             self.total_chars += sign * len(t)
         self.total += sign * len(tokens)
@@ -42,7 +46,7 @@ class Counts:
         over = self.flat_over_types or y
         flat = 1.0 / over if over else 1.0
         g, before = 1.0, None
-        for c in token:
+        for c in token + END if self.end_symbol else token:
             n = self.chars.get(c, 0) - o.chars.get(c, 0)
             u = (n + beta * flat) / (y + beta)
             if before is not None:

@@ -77,6 +77,8 @@ def run_method(train: DataFrame, valid: DataFrame, labels: int, method: str, con
     if method == "characters":
         return joint.fit_fixed(train, valid, dictionary.cut_characters, config, labels)
     places = C.to_chunks(train, boundary)
+    if method == "subword" and config.subword.kind == "byte_pair":
+        method = "byte_pair"
     if method in ("subword", "subword_samp"):
         model = subword.fit_subword_unigram(C.distinct_chunks(places), config.subword.vocab_size, config.lattice.max_len)
         cutter = lambda df: _cut_with(df, boundary, lambda c: subword.cut_subword(c, model))
@@ -87,7 +89,8 @@ def run_method(train: DataFrame, valid: DataFrame, labels: int, method: str, con
             rows = drawn.groupBy("sent_id").agg(F.array_sort(F.collect_list(F.struct("pos", "cut"))).alias("c"))
             return rows.select("sent_id", F.flatten(F.transform("c", lambda x: x["cut"])).alias("tokens"))
 
-        return joint.fit_fixed(train, valid, cutter, config, labels, sampler if method == "subword_samp" else None)
+        vocabulary = [r["token"] for r in model.probs.orderBy("token").collect()]  # as many as config.subword.vocab_size
+        return joint.fit_fixed(train, valid, cutter, config, labels, sampler if method == "subword_samp" else None, vocabulary)
     if method == "byte_pair":
         merges = subword.fit_byte_pair(C.distinct_chunks(places), config.subword.vocab_size)
         return joint.fit_fixed(train, valid, lambda df: _cut_with(df, boundary, lambda c: subword.cut_byte_pair(c, merges)), config, labels)
