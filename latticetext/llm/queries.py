@@ -26,7 +26,7 @@ SURROGATE_KEY = "surrogates-of-the-registered-query"
 
 
 def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sentencepiece_codec.encode_documents(table(spark, sf_dir, "documents"), piece_model(), with_ids=False)
+    return sentencepiece_codec.encode_documents(table(spark, sf_dir, "documents"), piece_model(), with_ids=False, with_text=False)
 
 
 def op2_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:

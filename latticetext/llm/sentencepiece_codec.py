@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 BLANK = "▁"
-#: Different words that one worker remembers before it forgets them all; a long word is never kept.
-REMEMBER, LONGEST = 800_000, 64
+#: Different words that a task remembers before it forgets them all; a long word is never kept.
+REMEMBER, LONGEST = 600_000, 64
 #: Characters up to which a word's agenda is a plain row.
 SHORT, _NONE = 40, float("-inf")
 _WORDS = re.compile(f"{BLANK}+[^{BLANK}]*")
@@ -187,23 +187,26 @@ def codec(model_file: str) -> PieceCodec:
     return _codecs[model_file]
 
 
-def encode_documents(docs: DataFrame, model_file: str, check: bool = True, with_ids: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256, n_mended, and with_ids: ids, decoded) of every row."""
+def encode_documents(docs: DataFrame, model_file: str, check: bool = True, with_ids: bool = True, with_text: bool = True) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256, n_mended, with_ids: ids, with_text: decoded) of every row."""
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own = codec(model_file)
-        for f in frames:
-            for at in range(0, len(f), 256):
-                part = f.iloc[at : at + 256]
-                coded, mended = own.encode(part["text"].tolist(), check)
-                rows = [[own.begin, *ids, own.end] for ids in coded]
-                decoded = own.library.decode(rows)
-                out = {
-                    "doc_id": part["doc_id"].to_numpy(), "n_tokens": [len(r) for r in rows],
-                    "ids_sha256": [hashlib.sha256(np.asarray(r, "<u4").tobytes()).hexdigest() for r in rows],
-                    "decoded_sha256": [hashlib.sha256(t.encode()).hexdigest() for t in decoded], "n_mended": mended,
-                }
-                yield pd.DataFrame(out | ({"ids": rows, "decoded": decoded} if with_ids else {}))
+        try:
+            for f in frames:
+                for at in range(0, len(f), 256):
+                    part = f.iloc[at : at + 256]
+                    coded, mended = own.encode(part["text"].tolist(), check)
+                    rows = [[own.begin, *ids, own.end] for ids in coded]
+                    decoded = own.library.decode(rows)
+                    packed = [np.asarray(r, "<i4") for r in rows]  # the same bytes as without sign
+                    out = {
+                        "doc_id": part["doc_id"].to_numpy(), "n_tokens": [len(r) for r in rows], "ids_sha256": [hashlib.sha256(r.tobytes()).hexdigest() for r in packed],
+                        "decoded_sha256": [hashlib.sha256(t.encode()).hexdigest() for t in decoded], "n_mended": mended,
+                    }
+                    yield pd.DataFrame(out | ({"ids": packed} if with_ids else {}) | ({"decoded": decoded} if with_text else {}))
+        finally:
+            own.known.clear()  # an executor keeps several idle workers; none of them keeps a task's words
 
     kind = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_mended long"
-    return docs.select("doc_id", F.col("text")).mapInPandas(work, kind + (", ids array<int>, decoded string" if with_ids else ""))
+    return docs.select("doc_id", F.col("text")).mapInPandas(work, kind + (", ids array<int>" if with_ids else "") + (", decoded string" if with_text else ""))
