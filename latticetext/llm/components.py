@@ -1,7 +1,7 @@
 """Connected components of a graph whose edges never meet in one place.
 
-Every round (1) shrinks each partition's edges to a spanning forest, (2) hooks each node to the neighbour of least
-random priority and (3) rewrites the edges by the hooks, dropping loops and repeats. Rounds are staged tables. When no
+Every round (1) hooks each node to the neighbour of least random priority, (2) rewrites the edges by the hooks, dropping
+loops and repeats, and (3) shrinks each partition's edges to a spanning forest. Rounds are staged tables. When no
 more than `finish_edges` edges are left, which no input size changes, one task joins them up.
 """
 
@@ -60,7 +60,8 @@ def connected_components(edges: DataFrame, finish_edges: int = 1_000_000, stage:
     spark = edges.sparkSession
     stage = stage or Stage(spark, "components")
     shrink = lambda e: e.mapInPandas(_forest, "a long, b long")
-    now = stage.keep(shrink(edges.select("a", "b").filter("a <> b")).distinct())
+    # what gives the edges may be Python already: a second worker for each task would double their memory
+    now = stage.keep(edges.select("a", "b").filter("a <> b").distinct())
     hooks: list[DataFrame] = []
     while now.limit(finish_edges + 1).count() > finish_edges:
         rank = lambda c: F.struct(F.xxhash64(F.lit(len(hooks)), c).alias("r"), F.col(c).alias("n"))
