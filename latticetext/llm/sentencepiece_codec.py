@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 BLANK = "▁"
-#: Different words that a task remembers before it forgets them all; a long word is never kept.
+#: Different words that a task remembers before it forgets them all, about 320 bytes each; a long word is never kept.
 REMEMBER, LONGEST = 600_000, 64
 #: Characters up to which a word's agenda is a plain row.
 SHORT, _NONE = 40, float("-inf")
@@ -64,7 +64,7 @@ class PieceCodec:
         self.begin, self.end, self.unknown = lib.bos_id(), lib.eos_id(), lib.unk_id()
         if any(BLANK in p.lstrip(BLANK) for p in self.id):
             raise ValueError("a piece holds a blank mark after another character: words can't be worked out apart")
-        self.known = _Known(self)
+        self.known, self.remember = _Known(self), REMEMBER
 
     def word(self, word: str) -> list[int]:
         """The ids of one word by the agenda."""
@@ -129,7 +129,7 @@ class PieceCodec:
     def encode(self, texts: list[str | None], check: bool = True) -> tuple[list[list[int]], list[int]]:
         """The ids of each text without begin and end, and how many of its words the library had to mend."""
         known = self.known
-        if len(known) > REMEMBER:
+        if len(known) > self.remember:
             known.clear()
         known.new.clear()
         cut = [self._words(t) for t in texts]
@@ -187,11 +187,12 @@ def codec(model_file: str) -> PieceCodec:
     return _codecs[model_file]
 
 
-def encode_documents(docs: DataFrame, model_file: str, check: bool = True, with_ids: bool = True, with_text: bool = True) -> DataFrame:
+def encode_documents(docs: DataFrame, model_file: str, check: bool = True, with_ids: bool = True, with_text: bool = True, remember: int = REMEMBER) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256, n_mended, with_ids: ids, with_text: decoded) of every row."""
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own = codec(model_file)
+        own.remember = remember
         try:
             for f in frames:
                 for at in range(0, len(f), 256):
