@@ -44,7 +44,7 @@ def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 @shipped
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Ids with begin and end, and digests of the ids and of what they decode to."""
-    out = sentencepiece_codec.encode_documents(docs, piece_model(), with_text=False)
+    out = sentencepiece_codec.encode_documents(docs, piece_model(), with_text=False, remember=200_000)
     return out.select("doc_id", "n_tokens", "ids", "ids_sha256", "decoded_sha256")
 
 
