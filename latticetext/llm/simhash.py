@@ -122,7 +122,9 @@ def _edges(distance: int):
 
 def fingerprint_links(fps: DataFrame, distance: int = 3) -> DataFrame:
     """Edges (a, b) among the different values of column fp that join up whatever differs in at most `distance` bits."""
-    keyed = fps.select("fp").distinct().select("fp", F.explode(_variants(F.col("fp"), distance)).alias("key"))
+    # dealt out anew, as a few small partitions would be left by then, and each row becomes many
+    tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keyed = fps.select("fp").distinct().repartition(tasks, "fp").select("fp", F.explode(_variants(F.col("fp"), distance)).alias("key"))
     return keyed.repartition("key").sortWithinPartitions("key").mapInPandas(_edges(distance), "a long, b long")
 
 
