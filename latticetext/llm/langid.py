@@ -24,6 +24,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from latticetext.llm.common import giving_back
+
 DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, REJECT, SMALL = 4096, 4, 500, 6000, 2.0, 0.1
 _LETTER = re.compile(r"[^\W\d_]")
 _BLANKED = np.array([i if i >= 128 or 97 <= i <= 122 else 32 for i in range(256)], np.uint32)
@@ -99,7 +101,7 @@ def fit(docs: DataFrame, allowed: Column, seed: int = 42) -> Model:
             yield pd.DataFrame({"label": f["label"], "doc_id": f["doc_id"], "x": [counts(t).tobytes() for t in f["text"]]})
 
     rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").filter("text is not null")
-    got = rows.mapInPandas(work, "label string, doc_id long, x binary").toPandas().sort_values(["label", "doc_id", "x"])
+    got = rows.mapInPandas(giving_back(work), "label string, doc_id long, x binary").toPandas().sort_values(["label", "doc_id", "x"])
     if not len(got):
         return Model([], np.zeros((0, DIMS), np.float32), np.ones(DIMS, np.float32), {})
     x = np.frombuffer(b"".join(got["x"]), np.float32).reshape(-1, DIMS)
@@ -125,7 +127,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
                 names, scores, rejected = sent.value.predict(part["text"].tolist())
                 yield pd.DataFrame({"doc_id": part["doc_id"], "lang_pred": names, "score": scores, "rejected": rejected})
 
-    return docs.select("doc_id", "text").mapInPandas(work, "doc_id long, lang_pred string, score double, rejected boolean")
+    return docs.select("doc_id", "text").mapInPandas(giving_back(work), "doc_id long, lang_pred string, score double, rejected boolean")
 
 
 def accepted(docs: DataFrame, model: Model) -> DataFrame:
@@ -138,7 +140,7 @@ def accepted(docs: DataFrame, model: Model) -> DataFrame:
                 part = f.iloc[at : at + 256]
                 yield part[[not r for r in sent.value.predict(part["text"].tolist())[2]]]
 
-    return docs.mapInPandas(work, docs.schema).select(*names)
+    return docs.mapInPandas(giving_back(work), docs.schema).select(*names)
 
 
 def crc(column: str = "doc_id") -> Column:

@@ -23,6 +23,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from latticetext.llm.common import giving_back
+
 BLANK = "▁"
 #: Different words that a task remembers before it forgets them all, about 320 bytes each; a long word is never kept.
 REMEMBER, LONGEST = 600_000, 64
@@ -210,4 +212,4 @@ def encode_documents(docs: DataFrame, model_file: str, check: bool = True, with_
             own.known.clear()  # an executor keeps several idle workers; none of them keeps a task's words
 
     kind = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_mended long"
-    return docs.select("doc_id", F.col("text")).mapInPandas(work, kind + (", ids array<int>" if with_ids else "") + (", decoded string" if with_text else ""))
+    return docs.select("doc_id", F.col("text")).mapInPandas(giving_back(work), kind + (", ids array<int>" if with_ids else "") + (", decoded string" if with_text else ""))

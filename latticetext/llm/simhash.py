@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import Stage, at_least_double
+from latticetext.llm.common import Stage, at_least_double, giving_back
 from latticetext.llm.components import connected_components, roots
 
 _UPPER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -52,7 +52,7 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
         for f in frames:
             yield pd.DataFrame({"doc_id": f["doc_id"], "fp": np.fromiter((fingerprint(t, shingle) for t in f["text"]), np.int64, len(f))})
 
-    return docs.select("doc_id", "text").mapInPandas(work, "doc_id long, fp long")
+    return docs.select("doc_id", "text").mapInPandas(giving_back(work), "doc_id long, fp long")
 
 
 def _variants(fp: Column, distance: int) -> Column:
@@ -125,7 +125,7 @@ def fingerprint_links(fps: DataFrame, distance: int = 3) -> DataFrame:
     # dealt out anew, as a few small partitions would be left by then, and each row becomes many
     tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     keyed = fps.select("fp").distinct().repartition(tasks, "fp").select("fp", F.explode(_variants(F.col("fp"), distance)).alias("key"))
-    return keyed.repartition("key").sortWithinPartitions("key").mapInPandas(_edges(distance), "a long, b long")
+    return keyed.repartition("key").sortWithinPartitions("key").mapInPandas(giving_back(_edges(distance)), "a long, b long")
 
 
 def simhash_classes(docs: DataFrame, shingle: int = 3, distance: int = 3, finish_edges: int = 1_000_000) -> DataFrame:
