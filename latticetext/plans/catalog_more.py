@@ -13,7 +13,7 @@ from latticetext.config import small
 from latticetext.functions import surface
 from latticetext.functions.keyed import keyed_uniform, uniform, uniform_sql
 from latticetext.operators import cache, dictionary, gibbs, lattice, lm, metrics, relational
-from latticetext.operators.chunks import distinct_chunks, to_chunks
+from latticetext.operators.chunks import to_chunks
 from latticetext.plans import catalog_lm as L
 from latticetext.plans import joint, splits, workloads
 from latticetext.sources import tables as S

@@ -1,4 +1,4 @@
-"""The experiments, on the given tables: tasks, the methods compared, and tables of scores in the paper's shape."""
+"""The experiments, on the given tables: tasks, the methods compared, and tables of scores."""
 
 from __future__ import annotations
 
