@@ -77,7 +77,7 @@ def stem_pairs(chunks: DataFrame, stem: int = 6) -> DataFrame:
 
 def salted_sum(df: DataFrame, key: str, value: str, salts: int = 16) -> DataFrame:
     """(key, total) where one key may hold most rows and the sum can't be combined before the shuffle, e.g. of window results."""
-    part = df.groupBy(key, F.pmod(F.xxhash64(F.struct("*")), F.lit(salts)).alias("_salt")).agg(F.sum(value).alias("_s"))
+    part = df.withColumn("_salt", F.pmod(F.xxhash64(F.struct("*")), F.lit(salts))).groupBy(key, "_salt").agg(F.sum(value).alias("_s"))
     return part.groupBy(key).agg(F.sum("_s").alias("total"))
 
 
