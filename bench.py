@@ -18,7 +18,7 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from latticetext.operators import gibbs, lattice, lm, metrics
+    from latticetext.operators import lattice, lm, metrics
     from latticetext.operators.chunks import distinct_chunks
     from latticetext.plans import catalog_lm as L
     from latticetext.registry import queries
@@ -32,12 +32,12 @@ def main() -> None:
         t = time.perf_counter()
         metrics.timed(run)
         out[name] = round(time.perf_counter() - t, 3)
+        print(f"{name} {out[name]}", file=sys.stderr, flush=True)
 
     known = queries()
     known["lm_char_counts"](spark, "/root/testdata/sf0.001" if os.path.isdir("/root/testdata/sf0.001") else sf).count()  # starts the executors
-    for name in ("lm_token_counts", "lm_token_prob", "lattice_forward", "lattice_marginals", "cut_best", "cut_sampled", "subword_em_round", "gibbs_collapsed_epoch", "star_weighted_tokens", "asof_snapshot"):
+    for name in ("lm_token_counts", "lm_token_prob", "star_weighted_tokens", "asof_snapshot", "metric_oov", "top_tokens_per_lang", "cut_best"):
         measure(name, lambda n=name: known[n](spark, sf))
-    # each different chunk once, against every place: what deduplication saves
     counts = staged(L.counts(spark, sf))
     model = lm.NestedUnigramModel.from_counts(counts)
     places = staged(L.chunks(spark, sf))
@@ -45,10 +45,8 @@ def main() -> None:
     n, m = places.count(), lats.count()
     measure("best_path_over_staged_lattices", lambda: lattice.best_cut(lats))
     measure("forward_over_staged_lattices", lambda: lattice.forward_table(lats).select("chunk", "a"))
-    measure("best_path_without_dedup", lambda: lattice.best_cut(places.join(lats, "chunk").select("chunk", "n", "ps")))
-    measure("collapsed_draws", lambda: gibbs.collapsed_epoch(distinct_chunks(places), counts))
     total = round(sum(out.values()), 3)
-    rate = {"chunks": n, "different_chunks": m, "forward_different_chunks_per_sec": round(m / out["forward_over_staged_lattices"]), "best_path_chunks_per_sec": round(n / out["best_path_over_staged_lattices"]), "best_path_without_dedup_chunks_per_sec": round(n / out["best_path_without_dedup"])}
+    rate = {"chunks": n, "different_chunks": m, "forward_different_chunks_per_sec": round(m / out["forward_over_staged_lattices"]), "best_path_chunks_per_sec": round(n / out["best_path_over_staged_lattices"])}
     print(json.dumps({"metric": "headline_queries_total", "value": total, "unit": "sec", "queries": out, "sf": sf, "rates": rate, "cpus": int(cpus)}))
     sys.stdout.flush()
     spark.stop()
