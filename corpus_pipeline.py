@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latticetext.llm import langid, mixing, pii, sentencepiece_codec, simhash
+from latticetext.llm import langid, mixing, near_copies, pii, sentencepiece_codec, simhash
 from latticetext.llm.common import Stage
 from latticetext.llm.queries import SURROGATE_KEY, piece_model
 from latticetext.shipping import shipped
@@ -37,8 +37,9 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 @shipped
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mixture takes it."""
-    return mixing.mixed_documents(docs)
+    """Each document as often as the mixture takes it, once near copies that SimHash has left are gone, as sizes count what remains."""
+    stage = Stage(spark, "pipeline-mixing")
+    return mixing.mixed_documents(stage.keep(near_copies.without_near_copies(docs)))
 
 
 @shipped
