@@ -1,23 +1,25 @@
-"""Repeated windows of words, found level by level.
-
-Level one has windows of half the length. Not all of them travel: of the half windows inside each whole window only the
-one of least hash does, and equal windows choose alike, so nothing is missed. A half window met once is done with. Where
-one repeats, the windows of twice its length around it are compared. Longer levels would remove the same words, as each
-repeated longer window is made of repeated windows of the asked length; the doubling ends there.
-
-Whatever repeats inside one chunk of a task is known at once, and goes on as a single row that tells the others; so a
-passage that a third of all documents hold gives a row for each chunk, not for each document. Equality is that of 64 bits
-for the half window and 32 more for the whole one.
-
-Cases: null, empty and short texts have no windows and lose nothing; repeated rows lose all that a window covers; ties don't
-arise; a very long text is cut into chunks of whole documents and needs memory in proportion to itself; an empty table gives
-an empty table; other columns are ignored.
+"""Repeated windows of words, found by doubling their length.
+
+Level one has windows of half the asked length. Not all of them travel: of those inside each whole window only the one of
+least hash does, and equal windows choose alike, so nothing is missed. What is met at one place alone is done with. Around
+those that repeat, windows of twice the length are the next level's candidates, and so on; the asked length is the last level
+that removal needs, as each longer repeated window is made of repeated windows of that length. repeat_lengths() goes on
+until no candidates survive.
+
+Documents are dealt to chunks of about CHUNK_BYTES by a hash. A level gives each different window of a chunk once, with a mark
+where it stands twice in the chunk, so a passage that a third of all documents hold is a row for each chunk, not for each
+document; the level's answer goes back to the chunks. Equality is that of 64 bits for half windows and of 64 others for
+whole ones.
+
+Cases: null, empty and short texts have no windows and lose nothing; repeated rows lose all that a window covers; ties of least
+hashes take the first; a very long text is a chunk by itself and needs memory in proportion; an empty table gives an empty
+table; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -27,10 +29,11 @@ from pyspark.sql import functions as F
 
 from latticetext.llm.common import row_key
 
-#: Words of one chunk.
-CHUNK = 1_000_000
+CHUNK_BYTES = 4 << 20
+#: Word hashes that a task remembers.
+REMEMBER = 300_000
 _ODD, _ODD_2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-_ROWS = "key long, doc long, start long, more binary, n long"
+_KEYS = "key long, chunk long, twice boolean"
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -50,144 +53,186 @@ class _Rolling:
         self.sums = np.concatenate([[np.uint64(0)], np.cumsum(h * np.cumprod(power)[:n])])
 
     def windows(self, length: int) -> np.ndarray:
-        return _mixed((self.sums[length:] - self.sums[:-length]) * self.back[: len(self.sums) - length])
-
-
-def _spans(doc: np.ndarray, place: np.ndarray, cut: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and stops of the runs of neighbouring places of one document, further cut where `cut` changes."""
-    breaks = (np.diff(place) != 1) | (np.diff(doc) != 0)
-    if cut is not None:
-        breaks |= np.diff(cut) != 0
-    at = np.flatnonzero(breaks) + 1
-    return np.concatenate([[0], at]), np.concatenate([at, [len(place)]])
-
-
-def _chunk(docs: list[tuple[int, list[bytes]]], window: int) -> Iterator[pd.DataFrame]:
-    half, digest = (window + 1) // 2, xxhash.xxh64_intdigest
-    sizes = np.array([len(w) for _, w in docs])
-    h = np.fromiter((digest(w) for _, words in docs for w in words), np.uint64, sizes.sum())
-    ends = np.repeat(np.cumsum(sizes), sizes)
-    begins, which = ends - np.repeat(sizes, sizes), np.repeat(np.arange(len(docs)), sizes)
-    rolling = _Rolling(h)
-    p = np.flatnonzero(np.arange(len(h)) + window <= ends)
-    whole, halves = rolling.windows(window)[p], rolling.windows(half)
-    anchor = p + np.lib.stride_tricks.sliding_window_view(halves, window - half + 1)[p].argmin(1)
-    ids = np.array([d for d, _ in docs])
-    order = np.argsort(whole, kind="stable")
-    same = np.diff(whole[order]) == 0
-    again, known = np.zeros(len(p), bool), np.zeros(len(p), bool)
-    again[order[1:]] = same
-    known[order[1:]] |= same
-    known[order[:-1]] |= same
-    if known.any():  # no one else needs to be asked about these
-        q = p[known]
-        s, e = _spans(which[q], q)
-        yield pd.DataFrame({"key": ids[which[q[s]]], "doc": ids[which[q[s]]], "start": q[s] - begins[q[s]], "more": None, "n": e - s})
-    q, a, w = p[~again], anchor[~again], (whole[~again] & np.uint64(0xFFFFFFFF)).astype("<u4")
-    if len(q):
-        s, e = _spans(which[q], q, a)
-        data = w.tobytes()
-        more = [data[4 * i : 4 * j] for i, j in zip(s.tolist(), e.tolist())]
-        yield pd.DataFrame({"key": halves[a[s]].view(np.int64), "doc": ids[which[q[s]]], "start": q[s] - begins[q[s]], "more": more, "n": e - s})
-
-
-def _level_one(window: int):
-    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held: list[tuple[int, list[bytes]]] = []
-        n = 0
-        for f in frames:
-            for key, text in zip(f["doc"].tolist(), f["text"].tolist()):
-                words = (text or "").encode("utf-8", "surrogatepass").split()
-                if len(words) < window:
-                    continue
-                held.append((key, words))
-                n += len(words)
-                if n >= CHUNK:
-                    yield from _chunk(held, window)
-                    held, n = [], 0
-        if held:
-            yield from _chunk(held, window)
+        """None for a row shorter than the length. Lengths have different hashes of equal sums."""
+        if len(self.sums) <= length:
+            return np.zeros(0, np.uint64)
+        return _mixed((self.sums[length:] - self.sums[:-length]) * self.back[: len(self.sums) - length] + np.uint64(length))
+
+
+_known: dict[bytes, int] = {}
+
+
+def _hashes(words: list[bytes]) -> np.ndarray:
+    new = set(words) - _known.keys()
+    if len(_known) + len(new) > REMEMBER:
+        _known.clear()
+        new = set(words)
+    digest = xxhash.xxh64_intdigest
+    _known.update((w, digest(w)) for w in new)
+    return np.fromiter(map(_known.__getitem__, words), np.uint64, len(words))
+
+
+class _Chunk:
+    """The words of a chunk's texts as one row; ends[i]: where the text of word i ends."""
+
+    def __init__(self, texts: list[str | None]):
+        words = [(t or "").encode("utf-8", "surrogatepass").split() for t in texts]
+        self.words = words
+        self.sizes = np.array([len(w) for w in words], np.int64)
+        self.rolling = _Rolling(np.concatenate([np.zeros(0, np.uint64), *[_hashes(w) for w in words]]))
+        self.ends = np.repeat(np.cumsum(self.sizes), self.sizes)
+
+    def starts(self, length: int) -> np.ndarray:
+        """Where a window of this length fits into its text."""
+        return np.flatnonzero(np.arange(len(self.ends)) + length <= self.ends)
+
+    def anchors(self, window: int, half: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Starts of whole windows, the place of the half window of least hash in each, and the hashes of all half windows."""
+        p, halves = self.starts(window), self.rolling.windows(half)
+        least, at = halves[p], p.copy()
+        for k in range(1, window - half + 1):
+            other = halves[p + k]
+            less = other < least
+            least[less], at[less] = other[less], p[less] + k
+        return p, at, halves
+
+
+def _within(values: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """Which values are among sorted keys."""
+    if not len(keys):
+        return np.zeros(len(values), bool)
+    at = np.minimum(np.searchsorted(keys, values), len(keys) - 1)
+    return keys[at] == values
+
+
+def _said(values: np.ndarray, chunk: int) -> pd.DataFrame:
+    """A row for each different value, marked where it stands twice."""
+    keys, n = np.unique(values, return_counts=True)
+    return pd.DataFrame({"key": keys.view(np.int64), "chunk": np.full(len(keys), chunk), "twice": n > 1})
+
+
+def _answer(f: pd.DataFrame) -> np.ndarray:
+    return np.sort(f["key"].to_numpy(np.int64).view(np.uint64))
+
+
+def _first_level(window: int) -> Callable:
+    half = (window + 1) // 2
+
+    def work(key: tuple, f: pd.DataFrame) -> pd.DataFrame:
+        _, at, halves = _Chunk(f["text"].tolist()).anchors(window, half)
+        return _said(halves[np.unique(at)], key[0])
 
     return work
 
 
-def _repeated(f: pd.DataFrame) -> pd.DataFrame:
-    """Runs (doc, start, n) of window starts that repeat, from rows that hold each key wholly."""
-    settled = f["more"].isna().to_numpy()
-    out = [f.loc[settled, ["doc", "start", "n"]]]
-    g = f[~settled]
-    if len(g) > 1:
-        n = g["n"].to_numpy()
-        more, row = np.frombuffer(b"".join(g["more"]), "<u4"), np.repeat(np.arange(len(g)), n)
-        key = g["key"].to_numpy()[row]
-        place = g["start"].to_numpy()[row] + np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
-        order = np.lexsort((more, key))
-        same = (np.diff(key[order]) == 0) & (np.diff(more[order].astype(np.int64)) == 0)
-        hit = np.zeros(len(row), bool)
-        hit[order[1:]] |= same
-        hit[order[:-1]] |= same
-        if hit.any():
-            q, r = place[hit], row[hit]
-            s, e = _spans(r, q)
-            out.append(pd.DataFrame({"doc": g["doc"].to_numpy()[r[s]], "start": q[s], "n": e - s}))
-    return pd.concat(out)
-
-
-def _level_two(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    held: list[pd.DataFrame] = []
+def _candidates(c: _Chunk, window: int, answer: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of the whole windows around repeated half windows."""
+    p, at, halves = c.anchors(window, (window + 1) // 2)
+    p = p[_within(halves[at], answer)]
+    return p, c.rolling.windows(window)[p]
+
+
+def _second_level(window: int) -> Callable:
+    def work(key: tuple, f: pd.DataFrame, answer: pd.DataFrame) -> pd.DataFrame:
+        if not len(f) or not len(answer):
+            return pd.DataFrame({"key": np.zeros(0, np.int64), "chunk": np.zeros(0, np.int64), "twice": np.zeros(0, bool)})
+        return _said(_candidates(_Chunk(f["text"].tolist()), window, _answer(answer))[1], key[0])
+
+    return work
+
+
+def _next_level(length: int) -> Callable:
+    """Windows of twice the length, both halves of which repeat."""
+
+    def work(key: tuple, f: pd.DataFrame, answer: pd.DataFrame) -> pd.DataFrame:
+        c = _Chunk(f["text"].tolist())
+        again = np.zeros(len(c.ends) + length, bool)
+        p = c.starts(length)
+        again[p] = _within(c.rolling.windows(length)[p], _answer(answer))
+        p = c.starts(2 * length)
+        return _said(c.rolling.windows(2 * length)[p[again[p] & again[p + length]]], key[0])
+
+    return work
+
+
+def _again(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Rows (chunk, key) of the keys that stand twice, from rows sorted by key; one row waits for the next."""
+    held: pd.DataFrame | None = None
+    before: int | None = None
     for f in frames:
-        if not len(f):
+        f = f if held is None else pd.concat([held, f])
+        if len(f) < 2:
+            held = f
             continue
-        whole = (f["key"] != f["key"].iloc[-1]).to_numpy()
-        if whole.any():
-            yield _repeated(pd.concat([*held, f[whole]]))
-            held = []
-        held.append(f[~whole])
-    if held:
-        yield _repeated(pd.concat(held))
-
-
-def repeated_windows(docs: DataFrame, window: int = 35) -> DataFrame:
-    """(doc long, start, n): runs of places in a document at which a repeated window starts; doc is row_key(doc_id, text)."""
-    rows = docs.select(row_key("doc_id", "text").alias("doc"), "text").mapInPandas(_level_one(window), _ROWS)
-    return rows.repartition("key").sortWithinPartitions("key").mapInPandas(_level_two, "doc long, start long, n long")
-
-
-def remove_repeats(docs: DataFrame, window: int = 35) -> DataFrame:
-    """(doc_id, n_words, n_removed, kept): the words of each text that no repeated window covers, joined by one space."""
-
-    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            for at in range(0, len(f), 512):
-                part = f.iloc[at : at + 512]
-                n, gone, kept = [], [], []
-                for text, runs in zip(part["text"], part["runs"]):
-                    words = (text or "").encode("utf-8", "surrogatepass").split()
-                    n.append(len(words))
-                    if runs is None or not len(runs):
-                        gone.append(0)
-                    else:
-                        start, many = np.divmod(np.asarray(runs, np.int64), 1 << 31)
-                        edge = np.zeros(len(words) + 1, np.int64)
-                        np.add.at(edge, start, 1)
-                        np.add.at(edge, start + many - 1 + window, -1)
-                        stay = np.cumsum(edge)[:-1] == 0
-                        gone.append(len(words) - int(stay.sum()))
-                        words = [w for w, s in zip(words, stay.tolist()) if s]
-                    kept.append(b" ".join(words).decode("utf-8", "surrogatepass"))
-                yield pd.DataFrame({"doc_id": part["doc_id"], "n_words": n, "n_removed": gone, "kept": kept})
-
-    packed = F.collect_list(F.col("start") * F.lit(1 << 31) + F.col("n"))
-    runs = repeated_windows(docs, window).groupBy("doc").agg(packed.alias("runs"))
-    texts = docs.select("doc_id", "text", row_key("doc_id", "text").alias("doc"))
-    joined = texts.join(runs.hint("shuffle_hash"), "doc", "left").select("doc_id", "text", "runs")
-    return joined.mapInPandas(work, "doc_id long, n_words long, n_removed long, kept string")
+        key = f["key"].to_numpy()
+        same = key[1:] == key[:-1]
+        hit = f["twice"].to_numpy(bool).copy()
+        hit[1:] |= same
+        hit[:-1] |= same
+        hit[0] |= before is not None and key[0] == before
+        before = int(key[-2])
+        held = f.iloc[-1:].assign(twice=bool(hit[-1]))
+        yield f.iloc[:-1].loc[hit[:-1], ["chunk", "key"]]
+    if held is not None and len(held):
+        yield held.loc[held["twice"].to_numpy(bool), ["chunk", "key"]]
+
+
+def _answers(said: DataFrame) -> DataFrame:
+    return said.repartition("key").sortWithinPartitions("key").mapInPandas(_again, "chunk long, key long")
+
+
+def _chunked(docs: DataFrame) -> DataFrame:
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return docs.select("doc_id", "text", F.pmod(row_key("doc_id", "text"), F.lit(1 + size // CHUNK_BYTES)).alias("chunk"))
+
+
+def _repeated(texts: DataFrame, window: int) -> tuple[DataFrame, DataFrame]:
+    """The answers (chunk, key) of both levels: repeated half windows, and repeated whole windows around them."""
+    halves = _answers(texts.groupBy("chunk").applyInPandas(_first_level(window), _KEYS))
+    whole = texts.groupBy("chunk").cogroup(halves.groupBy("chunk")).applyInPandas(_second_level(window), _KEYS)
+    return halves, _answers(whole)
+
+
+def remove_repeats(docs: DataFrame, window: int = 35, digest: bool = False) -> DataFrame:
+    """(doc_id, n_words, n_removed, kept): the words of each text that no repeated window covers, joined by one space.
+
+    digest: kept is the SHA-256 of that text, so that the text isn't sent back.
+    """
+
+    def work(key: tuple, f: pd.DataFrame, answer: pd.DataFrame) -> pd.DataFrame:
+        c, gone, kept = _Chunk(f["text"].tolist()), [], []
+        edge = np.zeros(len(c.ends) + 1, np.int64)
+        if len(answer):
+            p = c.starts(window)
+            p = p[_within(c.rolling.windows(window)[p], _answer(answer))]
+            np.add.at(edge, p, 1)
+            np.add.at(edge, p + window, -1)
+        stay = np.cumsum(edge)[:-1] == 0
+        at = 0
+        for words in c.words:
+            mine = stay[at : at + len(words)]
+            at += len(words)
+            gone.append(len(words) - int(mine.sum()))
+            left = b" ".join(words if not gone[-1] else [w for w, s in zip(words, mine.tolist()) if s])
+            kept.append(hashlib.sha256(left).hexdigest() if digest else left.decode("utf-8", "surrogatepass"))
+        return pd.DataFrame({"doc_id": f["doc_id"], "n_words": c.sizes, "n_removed": gone, "kept": kept})
+
+    texts = _chunked(docs)
+    whole = _repeated(texts, window)[1]
+    return texts.groupBy("chunk").cogroup(whole.groupBy("chunk")).applyInPandas(work, "doc_id long, n_words long, n_removed long, kept string")
 
 
 def removal_digest(docs: DataFrame, window: int = 35) -> DataFrame:
-    """remove_repeats() with the kept text as SHA-256, worked out beside it so that the text isn't sent back."""
-    return remove_repeats(docs, window).select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept"), 256).alias("kept_sha256"))
-
-
-def kept_sha256(text: str) -> str:
-    return hashlib.sha256(text.encode()).hexdigest()
+    """remove_repeats() with the kept text as SHA-256."""
+    return remove_repeats(docs, window, digest=True).withColumnRenamed("kept", "kept_sha256")
+
+
+def repeat_lengths(docs: DataFrame, window: int = 35) -> list[tuple[int, int]]:
+    """(length, different windows that repeat) of each level from `window` on, doubled until no candidates survive."""
+    texts = _chunked(docs)
+    answer, out = _repeated(texts, window)[1], []
+    while n := answer.select("key").distinct().count():
+        out.append((window, n))
+        answer = _answers(texts.groupBy("chunk").cogroup(answer.groupBy("chunk")).applyInPandas(_next_level(window), _KEYS))
+        window *= 2
+    return out

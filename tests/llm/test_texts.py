@@ -145,7 +145,7 @@ def plain_removal(texts, window):
 
 @pytest.mark.parametrize("window,chunk", [(35, 1_000_000), (35, 500), (7, 200), (2, 50), (1, 50)])
 def test_repeated_windows_by_brute_force(spark, docs, window, chunk, monkeypatch):
-    monkeypatch.setattr(substring_dedup, "CHUNK", chunk)
+    monkeypatch.setattr(substring_dedup, "CHUNK_BYTES", chunk)
     rng = np.random.default_rng(window)
     base = [" ".join(rng.choice(list("abc"), rng.integers(0, 60))) for _ in range(30)]
     texts = base + ["same " * 90, base[0], None, "", "x y z"] + [r["text"] for r in docs.limit(60).collect()]
@@ -155,6 +155,15 @@ def test_repeated_windows_by_brute_force(spark, docs, window, chunk, monkeypatch
     assert [got[i] for i in range(len(texts))] == want
 
 
+def test_levels_double_until_none_survive(spark):
+    """A passage of 40 words in two texts: windows of 5, 10, 20 and 40 words repeat, and none of 80; the green removal rests on both levels."""
+    passage = " ".join(f"p{i}" for i in range(40))
+    df = spark.createDataFrame([(0, f"a b c {passage} d e"), (1, f"f {passage} g h i j"), (2, "k l m n o p q")], "doc_id long, text string")
+    assert substring_dedup.repeat_lengths(df, 5) == [(5, 36), (10, 31), (20, 21), (40, 1)]
+    halves, whole = substring_dedup._repeated(substring_dedup._chunked(df), 35)
+    assert 0 < halves.select("key").distinct().count() < 23 and whole.select("key").distinct().count() == 6
+
+
 def test_repeats_in_odd_tables(odd, empty):
     rows = substring_dedup.removal_digest(odd).collect()
     assert len(rows) == len(ODD) and substring_dedup.removal_digest(empty).count() == 0
