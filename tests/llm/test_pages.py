@@ -11,7 +11,7 @@ from latticetext.llm import wrapper_html as W
 
 
 def text(html: str) -> str:
-    return W.main_text(W.Page(html), set(), {})
+    return W.main_text(W.Page(html))[0]
 
 
 def test_table_by_a_plain_reading(spark, sf):
@@ -25,13 +25,38 @@ def test_table_by_a_plain_reading(spark, sf):
         assert got[r["page_id"]]["text"] == want and got[r["page_id"]]["n_chars"] == len(want)
 
 
+def test_the_wrapper_decides(spark):
+    """On most given pages every slot is judged by the host's wrapper; hosts with one page have none, and some slots stand on one page."""
+    for sf, share in (("sf0.01", 0.85), ("sf0.1", 0.95)):
+        got = W.extract_text(spark.read.parquet(f"/root/testdata/{sf}/pages.parquet")).collect()
+        print(sf, sum(r["by_wrapper"] for r in got), len(got))
+        assert sum(r["by_wrapper"] for r in got) >= share * len(got)
+
+
+def test_hosts_with_and_without_articles(spark):
+    """Pages with an article and without, whose adverts are marked on most pages."""
+    def page(i):
+        story = f"<p>Story {i} is told in words {i * 7} of its own.</p><p>It goes on {i}.</p>"
+        ad = f"<div><section{' class=ad' if i else ''}>Buy {i}</section></div>"
+        return i, f"http://d.example/{i}", f"<body>{ad}{f'<article>{story}</article>' if i % 2 else f'<div>{story}</div>'}<div>All rights belong to us</div></body>"
+
+    rows = [page(i) for i in range(12)]
+    got = {r["page_id"]: r for r in W.extract_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i in range(1, 12):
+        assert got[i]["text"] == f"Story {i} is told in words {i * 7} of its own.\n\nIt goes on {i}." and got[i]["by_wrapper"]
+
+
 @pytest.mark.parametrize("html,want", [
     ("", ""), ("plain &amp; simple", "plain & simple"), ("<p>a<br>b  \n c</p><p>d", "a b c\n\nd"), ("<p>x &lt;b&gt; &eacute;&#233;&#x1F600; &nope; &am", "x <b> éé😀 &nope; &am"),
     ("<body><nav>menu</nav><article><h1>T</h1><p>one<p>two <b>bold</b></article><footer>f</footer>", "T\n\none\n\ntwo bold"),
     ("<article><header><h1>T</h1><p>by me</p></header><p>a</p><aside>x</aside><section id='comments'><p>c</p></section><form>f</form></article>", "T\n\na"),
     ("<main><div class='cookie-notice'>ok?</div><p>a</p><div class=ad>buy</div><script>var t='</p>';</script><style>p{}</style></main>", "a"),
     ("<article><ul><li>a<li>b</ul><table><tr><td>1<td>2<tr><td>3</table><!-- no --></article>", "a\n\nb\n\n1\n\n2\n\n3"),
-    ("<p>cut off in <b>the mid", "cut off in the mid"), ("<div><p>a</p><p><a href=/x>only a link</a></p><p>text with <a>link</a></p></div>", "a\n\ntext with link"),
+    ("<p>cut off in <b>the mid", "cut off in the mid"), ("<div><p>a</p><p><a href=/x>only a link</a></p><p>text with <a>link</a></p></div>", "a\n\nonly a link\n\ntext with link"),
+    ("<div><p>a</p></div><ul><li><a href=/x>one link</a><li><a href=/y>another</a></ul>", "a"), ("<p>area is <math><mi>x</mi><mo>+</mo>1</math> wide</p>", "area is x+1 wide"),
+    ("<article><p>a long article, by far the longest of both on this page</p></article><article><p>short</p></article>", "a long article, by far the longest of both on this page\n\nshort"),
+    ("<main><h1>Title</h1><p>lead</p><article><p>body</p></article></main>", "Title\n\nlead\n\nbody"),
+    ("<article><p class='share-price'>12.5</p><div class='search-results'>found</div><p class='highlight promotion-history'>old</p><div class='share-buttons'>x</div><div id='relatedPosts'>y</div></article>", "12.5\n\nfound\n\nold"),
     ("<article><p title=\"a > b\">x</p><p title='open>y</p></article>", "x\n\ny"), ("<title>no</title><textarea>no</textarea>yes", "yes"),
     ("<div role=navigation>n</div><div hidden>h</div><div style='display: none'>d</div><p>yes</p>", "yes"),
 ])
