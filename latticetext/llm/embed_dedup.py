@@ -2,9 +2,13 @@
 
 A table's bucket holds the vectors on the same sides of its planes. Bits grow with the logarithm of the rows, so that a
 bucket holds about FILL unrelated vectors at any size, and tables with them, so that a pair just at the threshold is missed by
-all of them in at most MISS of the cases. Buckets are cut into blocks of BLOCK vectors and block meets block, so a bucket that
-holds a third of all rows is many tasks of bounded memory; what a block pair gives is a count for each vector and a spanning
-forest, never its pairs. A pair that shares several buckets counts in the first of them. Copies of a vector are one row.
+all of them in at most MISS of the cases. What travels to the buckets is a vector's class and its sketch: the signs of all
+tables, packed. A bucket's rows that have a partner within SURE standard deviations of the bits expected at the threshold, and
+share no earlier table with it, go on with their vectors, and exact cosines decide. So unrelated vectors never travel.
+
+Buckets are cut into blocks of BLOCK vectors and block meets block, so a bucket that holds a third of all rows is many tasks of
+bounded memory; what a block pair gives is a count for each vector and a spanning forest, never its pairs. A pair that shares
+several buckets counts in the first of them. Copies of a vector are one row.
 
 Cases: vectors that are null, zero or hold null or non-finite parts link with nothing and are kept; vectors of different
 length never link; repeated rows link with each other; null ids stay rows, without a part in naming a class; an empty table
@@ -18,14 +22,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from latticetext.llm.common import Stage
 from latticetext.llm.components import connected_components, roots
 from latticetext.llm.vectors import unit, usable
 
-FILL, MISS, BLOCK = 24, 0.001, 2048
+FILL, MISS, BLOCK, SURE = 192, 0.001, 4096, 6.0
+#: Rows that are compared with a block at once.
+STRIP = 512
 
 
 def tables_and_bits(rows: int, threshold: float) -> tuple[int, int]:
@@ -34,8 +40,14 @@ def tables_and_bits(rows: int, threshold: float) -> tuple[int, int]:
     return (1 if same >= 1 else math.ceil(math.log(MISS) / math.log(1 - same))), bits
 
 
-def _codes(tables: int, bits: int, seed: int):
-    """Rows (cls, vec, many, codes): the bucket of each vector in each table."""
+def most_apart(bits: int, threshold: float) -> int:
+    """Bits that a pair at the threshold differs in, with SURE standard deviations to spare."""
+    p = math.acos(min(1.0, max(-1.0, threshold))) / math.pi
+    return math.ceil(bits * p + SURE * math.sqrt(bits * p * (1 - p)))
+
+
+def _sketches(tables: int, bits: int, seed: int):
+    """Rows (cls, dim, sketch): the sides of all planes, table by table, packed into 64-bit words."""
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         planes: dict[int, np.ndarray] = {}
@@ -44,90 +56,156 @@ def _codes(tables: int, bits: int, seed: int):
             for dim, g in f.groupby("dim"):
                 if dim not in planes:
                     planes[dim] = np.random.default_rng([seed, dim]).standard_normal((dim, tables * bits))
-                sides = (unit(np.stack(g["vec"].to_numpy())) @ planes[dim] > 0).reshape(len(g), tables, bits)
-                codes = (sides * (1 << np.arange(bits, dtype=np.int64))).sum(2) * 4096 + dim % 4096
-                yield pd.DataFrame({"cls": g["cls"].to_numpy(), "vec": g["vec"].to_numpy(), "many": g["many"].to_numpy(), "codes": list(codes)})
+                for at in range(0, len(g), 2048):
+                    part = g.iloc[at : at + 2048]
+                    sides = unit(np.stack(part["vec"].to_numpy())) @ planes[dim] > 0
+                    packed = np.packbits(np.pad(sides, ((0, 0), (0, -sides.shape[1] % 64))), axis=1, bitorder="little").view("<i8")
+                    yield pd.DataFrame({"cls": part["cls"].to_numpy(), "dim": part["dim"].to_numpy(), "sketch": list(packed)})
 
     return work
 
 
-def _meet(g: dict[str, np.ndarray], threshold: float, out: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> None:
-    """One block against itself (side 2) or two against each other (sides 0 and 1): links of each vector, and a forest of them."""
-    table, side = int(g["t"][0]), g["side"]
-    left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
-    if not len(left) or not len(right) or len(g["vec"][left[0]]) != len(g["vec"][right[0]]):
-        return
-    alone = side[0] == 2
-    take = lambda at: (unit(np.stack(g["vec"][at])), np.stack(g["codes"][at]), g["many"][at], g["cls"][at])
-    x, cx, mx, ix = take(left)
-    y, cy, my, iy = (x, cx, mx, ix) if alone else take(right)
-    near = x @ y.T >= threshold
-    if alone:
-        np.fill_diagonal(near, False)
-    r, c = np.nonzero(near)
-    if table and len(r):
-        first = ~(cx[r, :table] == cy[c, :table]).any(1)
-        r, c = r[first], c[first]
-    if not len(r):
-        return
-    for ids, links in ((ix, np.bincount(r, my[c], len(ix))), *(() if alone else ((iy, np.bincount(c, mx[r], len(iy))),))):
-        some = links > 0
-        out.append((ids[some], links[some].astype(np.int64), ids[some]))
-    nodes, low = roots(ix[r], iy[c])
-    away = nodes != low
-    out.append((nodes[away], np.zeros(away.sum(), np.int64), low[away]))
+def _code(sketch: Column, table: Column, bits: int) -> Column:
+    """The bucket of a table, from the bits of the sketch that belong to it."""
+    first = table * bits
+    word, at = (F.floor(first / 64) + 1).cast("int"), F.pmod(first, F.lit(64)).cast("int")
+    low = F.call_function("shiftrightunsigned", F.element_at(sketch, word), at)
+    rest = F.when(at + bits > 64, F.call_function("shiftleft", F.element_at(sketch, F.least(word + 1, F.size(sketch))), F.when(at == 0, F.lit(0)).otherwise(F.lit(64) - at))).otherwise(F.lit(0).cast("long"))
+    return low.bitwiseOR(rest).bitwiseAND(F.lit((1 << bits) - 1))
 
 
-def _compare(threshold: float):
-    """Every meeting of blocks in rows sorted by key."""
+def _first_shared(x: np.ndarray, y: np.ndarray, table: int, bits: int) -> np.ndarray:
+    """Of pairs of sketches, which share no earlier table. x and y: rows of words, pair by pair."""
+    apart = np.unpackbits(np.ascontiguousarray(x ^ y).view(np.uint8), axis=1, count=table * bits, bitorder="little").reshape(len(x), table, bits)
+    return apart.any(2).all(1) if table else np.ones(len(x), bool)
 
-    def whole(f: pd.DataFrame) -> pd.DataFrame:
-        cols = {k: f[k].to_numpy() for k in ("t", "side", "cls", "vec", "many", "codes")}
-        cuts = np.flatnonzero(np.diff(f["key"].to_numpy())) + 1
-        out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        for s, e in zip([0, *cuts], [*cuts, len(f)]):
-            if e - s > 1:
-                _meet({k: v[s:e] for k, v in cols.items()}, threshold, out)
-        parts = [np.concatenate(x) for x in zip(*out)] if out else [np.zeros(0, np.int64)] * 3
-        return pd.DataFrame(dict(zip(("cls", "links", "other"), parts)))
 
-    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+def _pairs(x: np.ndarray, y: np.ndarray, near, sx: np.ndarray, sy: np.ndarray, table: int, bits: int, alone: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Index pairs of two blocks that near(strip of x, y) finds and that meet in no earlier table, a strip of x at a time."""
+    for at in range(0, len(x), STRIP):
+        hit = near(x[at : at + STRIP], y)
+        if alone:
+            hit[np.arange(len(hit)), np.arange(at, at + len(hit))] = False
+        r, c = np.nonzero(hit)
+        for k in range(0, len(r), 1 << 18):
+            i, j = r[k : k + (1 << 18)] + at, c[k : k + (1 << 18)]
+            first = _first_shared(sx[i], sy[j], table, bits)
+            yield i[first], j[first]
+
+
+def _apart(most: int):
+    def near(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        n = np.zeros((len(x), len(y)), np.uint16)
+        for w in range(x.shape[1]):
+            n += np.bitwise_count(x[:, w, None] ^ y[None, :, w])
+        return n <= most
+
+    return near
+
+
+def _meetings(work):
+    """Calls work with the columns of each meeting of blocks, in rows sorted by key, and joins up what it yields."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
+
+        def whole(f: pd.DataFrame) -> Iterator[pd.DataFrame]:
+            cols = {k: f[k].to_numpy() for k in f.columns}
+            cuts = np.flatnonzero(np.diff(cols["key"])) + 1
+            for s, e in zip([0, *cuts], [*cuts, len(f)]):
+                if e - s > 1:
+                    yield from work({k: v[s:e] for k, v in cols.items()})
+
         for f in frames:  # a meeting may go on in the next frame; it is two blocks at most
             if not len(f):
                 continue
             done = (f["key"] != f["key"].iloc[-1]).to_numpy()
             if done.any():
-                yield whole(pd.concat([*held, f[done]]))
+                yield from whole(pd.concat([*held, f[done]]))
                 held = []
             held.append(f[~done])
         if held:
-            yield whole(pd.concat(held))
+            yield from whole(pd.concat(held))
+
+    return run
+
+
+def _sides(g: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, bool]:
+    """Rows of the one and of the other block; side 2: a block against itself."""
+    return np.flatnonzero(g["side"] != 1), np.flatnonzero(g["side"] != 0), g["side"][0] == 2
+
+
+def _survivors(bits: int, most: int):
+    """(key, t, side, cls) of the rows that may have a link in this meeting."""
+
+    def work(g: dict[str, np.ndarray]) -> Iterator[pd.DataFrame]:
+        left, right, alone = _sides(g)
+        if not len(left) or not len(right):
+            return
+        words = np.stack(g["sketch"]).view(np.uint64)
+        x, y = words[left], words[right]
+        some = np.zeros(len(words), bool)
+        for i, j in _pairs(x, y, _apart(most), x, y, int(g["t"][0]), bits, alone):
+            some[left[i]] = some[right[j]] = True
+        if some.any():
+            yield pd.DataFrame({k: g[k][some] for k in ("key", "t", "side", "cls")})
 
     return work
 
 
+def _links(bits: int, threshold: float):
+    """(cls, links, other): how many vectors each links with here, and a forest of the links."""
+
+    def work(g: dict[str, np.ndarray]) -> Iterator[pd.DataFrame]:
+        left, right, alone = _sides(g)
+        if not len(left) or not len(right) or len(g["vec"][left[0]]) != len(g["vec"][right[0]]):
+            return
+        words, unit_ = np.stack(g["sketch"]).view(np.uint64), unit(np.stack(g["vec"]))
+        x, y, many, ids = unit_[left], unit_[right], g["many"], g["cls"]
+        links = np.zeros(len(ids), np.int64)
+        edges: list[tuple[np.ndarray, np.ndarray]] = []
+        for i, j in _pairs(x, y, lambda a, b: a @ b.T >= threshold, words[left], words[right], int(g["t"][0]), bits, alone):
+            links += np.bincount(left[i], many[right[j]], len(ids)).astype(np.int64)
+            if not alone:
+                links += np.bincount(right[j], many[left[i]], len(ids)).astype(np.int64)
+            if len(i):
+                nodes, low = roots(ids[left[i]], ids[right[j]])
+                edges.append((nodes[nodes != low], low[nodes != low]))
+        some = links > 0
+        if some.any():
+            a, b = (np.concatenate(x) for x in zip(*edges))
+            yield pd.DataFrame({"cls": np.concatenate([ids[some], a]), "links": np.concatenate([links[some], np.zeros(len(a), np.int64)]), "other": np.concatenate([ids[some], b])})
+
+    return work
+
+
+def _dealt(rows: DataFrame, key: str) -> DataFrame:
+    return rows.repartition(key).sortWithinPartitions(key)
+
+
 def embedding_classes(vectors: DataFrame, threshold: float = 0.95, seed: int = 42, block: int = BLOCK, finish_edges: int = 1_000_000) -> DataFrame:
     """(vec_id, n_links, component_id, kept) of every row of vectors (vec_id, embedding)."""
     stage = Stage(vectors.sparkSession, "vectors")
     rows = vectors.select("vec_id", "embedding", usable().alias("ok"))
     rows = rows.withColumn("cls", F.when(F.col("ok"), F.xxhash64("embedding")))
-    ids = stage.keep(rows.select("vec_id", "cls"))
+    ids = rows.select("vec_id", "cls")
     known = rows.filter("ok").groupBy("cls").agg(F.first("embedding").alias("vec"), F.count("*").alias("many"), F.min("vec_id").alias("least"))
     classes = stage.keep(known)
     tables, bits = tables_and_bits(classes.count(), threshold)
-    coded = stage.keep(classes.select("cls", "vec", "many").mapInPandas(_codes(tables, bits, seed), f"cls long, vec {classes.schema['vec'].dataType.simpleString()}, many long, codes array<long>"))
-    spread = coded.select("cls", F.posexplode("codes").alias("t", "code"))
-    full = spread.groupBy("t", "code").agg(F.count("*").alias("n")).filter("n > 1").withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
-    placed = coded.select("*", F.posexplode("codes").alias("t", "code")).join(full, ["t", "code"])
+    sketched = stage.keep(classes.select("cls", "vec").mapInPandas(_sketches(tables, bits, seed), "cls long, dim int, sketch array<long>"))
+    each = sketched.withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(tables - 1)))).withColumn("code", F.xxhash64("dim", "t", _code(F.col("sketch"), F.col("t"), bits)))
+    full = each.groupBy("code").agg(F.count("*").alias("n")).filter("n > 1")
+    crowded = full.filter(F.col("n") > block).withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
+    some = stage.keep(crowded.select("code", "blocks"))
+    placed = each.join(some, "code", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
     own = placed.withColumn("own", F.pmod(F.xxhash64("cls", "t"), F.col("blocks")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    meeting = own.withColumn("with", other).withColumns({
-        "low": F.least("own", "with"), "high": F.greatest("own", "with"),
-        "side": F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1),
-    })
-    pairs = meeting.select(F.xxhash64("t", "code", "low", "high").alias("key"), "t", "side", "cls", "vec", "many", "codes")
-    found = stage.keep(pairs.repartition("key").sortWithinPartitions("key").mapInPandas(_compare(threshold), "cls long, links long, other long"))
+    meeting = own.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    key = F.when(F.col("blocks") == 1, F.col("code")).otherwise(F.xxhash64("code", F.least("own", "with"), F.greatest("own", "with")))
+    side = F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1)
+    met = meeting.select(key.alias("key"), F.col("t").cast("short").alias("t"), side.cast("byte").alias("side"), "cls", "sketch")
+    alive = stage.keep(_dealt(met, "key").mapInPandas(_meetings(_survivors(bits, most_apart(tables * bits, threshold))), "key long, t short, side byte, cls long"))
+    full_rows = alive.join(sketched.select("cls", "sketch").join(classes.select("cls", "vec", "many"), "cls"), "cls")
+    found = stage.keep(_dealt(full_rows, "key").mapInPandas(_meetings(_links(bits, threshold)), "cls long, links long, other long"))
     links = found.groupBy("cls").agg(F.sum("links").alias("links"))
     rooted = connected_components(found.filter("cls <> other").select(F.col("cls").alias("a"), F.col("other").alias("b")), finish_edges, stage)
     named = classes.select("cls", "many", "least").join(rooted.withColumnRenamed("node", "cls"), "cls", "left").join(links, "cls", "left")
