@@ -63,10 +63,11 @@ _known: dict[bytes, int] = {}
 
 
 def _hashes(words: list[bytes]) -> np.ndarray:
-    new = set(words) - _known.keys()
+    different = set(words)
+    new = different.difference(_known)
     if len(_known) + len(new) > REMEMBER:
         _known.clear()
-        new = set(words)
+        new = different
     digest = xxhash.xxh64_intdigest
     _known.update((w, digest(w)) for w in new)
     return np.fromiter(map(_known.__getitem__, words), np.uint64, len(words))
@@ -79,7 +80,7 @@ class _Chunk:
         words = [(t or "").encode("utf-8", "surrogatepass").split() for t in texts]
         self.words = words
         self.sizes = np.array([len(w) for w in words], np.int64)
-        self.rolling = _Rolling(np.concatenate([np.zeros(0, np.uint64), *[_hashes(w) for w in words]]))
+        self.rolling = _Rolling(_hashes([w for text in words for w in text]))
         self.ends = np.repeat(np.cumsum(self.sizes), self.sizes)
 
     def starts(self, length: int) -> np.ndarray:
