@@ -1,6 +1,9 @@
 """A training corpus made from documents: language, near copies, personal data, mixture, tokens.
 
 Each stage takes (spark, docs, sf_dir) and returns a table, which is written and read again as the next one's docs.
+
+Cases: null texts go in the first stage; empty texts, repeated rows, ties, very long texts and null ids are what the operators'
+docstrings say; an empty table gives an empty table; columns of other names are kept up to the last stage.
 """
 
 from __future__ import annotations
@@ -22,8 +25,9 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 @shipped
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each SimHash class: the one of the smallest id."""
-    return simhash.one_of_each(docs)
+    """One document of each group of near copies: SimHash classes first, then five-word similarity of 0.8, which SimHash can't reach."""
+    stage = Stage(spark, "pipeline-near-dedup")
+    return near_copies.without_near_copies(stage.keep(simhash.one_of_each(docs)))
 
 
 @shipped
@@ -37,9 +41,8 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 @shipped
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mixture takes it, once near copies that SimHash has left are gone, as sizes count what remains."""
-    stage = Stage(spark, "pipeline-mixing")
-    return mixing.mixed_documents(stage.keep(near_copies.without_near_copies(docs)))
+    """Each document as often as the mixture takes it."""
+    return mixing.mixed_documents(docs)
 
 
 @shipped

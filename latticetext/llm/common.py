@@ -4,30 +4,21 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from latticetext.sources.store import shared_folder
+
 #: A word: a run of anything but ASCII white space. bytes.split() cuts at the same six bytes.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a folder of this machine only where Spark itself is local."""
-    conf = spark.sparkContext.getConf()
-    base = conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if not conf.get("spark.master", "").startswith("local[") and conf.get("spark.master", "") != "local":
-            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
-        base = f"file://{tempfile.gettempdir()}/latticetext"
-    return base.rstrip("/")
-
-
 class Stage:
     """Tables written to the shared folder, so that a lost executor costs a task and no lineage."""
 
@@ -49,9 +40,55 @@ class Stage:
         where.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
-def row_key(*cols: str | Column) -> Column:
-    """64 bits that equal rows share; null counts as a value of its own."""
-    return F.xxhash64(*[F.struct(F.col(c) if isinstance(c, str) else c) for c in cols])
+def row_key(*cols: str) -> Column:
+    """64 bits that equal rows share; null is a value of its own."""
+    return F.xxhash64(*[F.col(f"`{c}`") for c in cols], *[F.col(f"`{c}`").isNull() for c in cols])
+
+
+def in_blocks(rows: DataFrame, code: str, blocks: str, by: Column) -> DataFrame:
+    """rows (code, blocks, ...) once for each block of their bucket, with key and side: the rows of one key are a meeting of two blocks
+    (sides 0 and 1) or of a block with itself (side 2)."""
+    own = rows.withColumn("own", F.pmod(by, F.col(blocks)).cast("int"))
+    each = own.withColumn("with", F.explode(F.sequence(F.lit(0), F.col(blocks).cast("int") - 1)))
+    key = F.when(F.col(blocks) == 1, F.col(code)).otherwise(F.xxhash64(code, F.least("own", "with"), F.greatest("own", "with")))
+    side = F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1)
+    return each.withColumns({"key": key, "side": side.cast("byte")}).drop("own", "with")
+
+
+def meetings(work: Callable[[dict[str, np.ndarray]], Iterator[pd.DataFrame]]) -> Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]]:
+    """Calls work with the columns of each meeting, in rows sorted by key."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[pd.DataFrame] = []
+
+        def whole(f: pd.DataFrame) -> Iterator[pd.DataFrame]:
+            cols = {k: f[k].to_numpy() for k in f.columns}
+            cuts = np.flatnonzero(np.diff(cols["key"])) + 1
+            for s, e in zip([0, *cuts], [*cuts, len(f)]):
+                if e - s > 1:
+                    yield from work({k: v[s:e] for k, v in cols.items()})
+
+        for f in frames:  # a meeting may go on in the next frame; it is two blocks at most
+            if not len(f):
+                continue
+            done = (f["key"] != f["key"].iloc[-1]).to_numpy()
+            if done.any():
+                yield from whole(pd.concat([*held, f[done]]))
+                held = []
+            held.append(f[~done])
+        if held:
+            yield from whole(pd.concat(held))
+
+    return run
+
+
+def sides(g: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, bool]:
+    """Rows of the one and of the other block, and whether it is a block with itself."""
+    return np.flatnonzero(g["side"] != 1), np.flatnonzero(g["side"] != 0), g["side"][0] == 2
+
+
+def dealt(rows: DataFrame, key: str = "key") -> DataFrame:
+    return rows.repartition(key).sortWithinPartitions(key)
 
 
 def at_least_double(df: DataFrame, column: str) -> bool:

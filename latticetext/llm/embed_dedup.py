@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import Stage
+from latticetext.llm.common import Stage, dealt, in_blocks, meetings, sides
 from latticetext.llm.components import connected_components, roots
 from latticetext.llm.vectors import unit, usable
 
@@ -103,43 +103,11 @@ def _apart(most: int):
     return near
 
 
-def _meetings(work):
-    """Calls work with the columns of each meeting of blocks, in rows sorted by key, and joins up what it yields."""
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held: list[pd.DataFrame] = []
-
-        def whole(f: pd.DataFrame) -> Iterator[pd.DataFrame]:
-            cols = {k: f[k].to_numpy() for k in f.columns}
-            cuts = np.flatnonzero(np.diff(cols["key"])) + 1
-            for s, e in zip([0, *cuts], [*cuts, len(f)]):
-                if e - s > 1:
-                    yield from work({k: v[s:e] for k, v in cols.items()})
-
-        for f in frames:  # a meeting may go on in the next frame; it is two blocks at most
-            if not len(f):
-                continue
-            done = (f["key"] != f["key"].iloc[-1]).to_numpy()
-            if done.any():
-                yield from whole(pd.concat([*held, f[done]]))
-                held = []
-            held.append(f[~done])
-        if held:
-            yield from whole(pd.concat(held))
-
-    return run
-
-
-def _sides(g: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, bool]:
-    """Rows of the one and of the other block; side 2: a block against itself."""
-    return np.flatnonzero(g["side"] != 1), np.flatnonzero(g["side"] != 0), g["side"][0] == 2
-
-
 def _survivors(bits: int, most: int):
     """(key, t, side, cls) of the rows that may have a link in this meeting."""
 
     def work(g: dict[str, np.ndarray]) -> Iterator[pd.DataFrame]:
-        left, right, alone = _sides(g)
+        left, right, alone = sides(g)
         if not len(left) or not len(right):
             return
         words = np.stack(g["sketch"]).view(np.uint64)
@@ -157,7 +125,7 @@ def _links(bits: int, threshold: float):
     """(cls, links, other): how many vectors each links with here, and a forest of the links."""
 
     def work(g: dict[str, np.ndarray]) -> Iterator[pd.DataFrame]:
-        left, right, alone = _sides(g)
+        left, right, alone = sides(g)
         if not len(left) or not len(right) or len(g["vec"][left[0]]) != len(g["vec"][right[0]]):
             return
         words, unit_ = np.stack(g["sketch"]).view(np.uint64), unit(np.stack(g["vec"]))
@@ -179,10 +147,6 @@ def _links(bits: int, threshold: float):
     return work
 
 
-def _dealt(rows: DataFrame, key: str) -> DataFrame:
-    return rows.repartition(key).sortWithinPartitions(key)
-
-
 def embedding_classes(vectors: DataFrame, threshold: float = 0.95, seed: int = 42, block: int = BLOCK, finish_edges: int = 1_000_000) -> DataFrame:
     """(vec_id, n_links, component_id, kept) of every row of vectors (vec_id, embedding)."""
     stage = Stage(vectors.sparkSession, "vectors")
@@ -198,14 +162,10 @@ def embedding_classes(vectors: DataFrame, threshold: float = 0.95, seed: int = 4
     crowded = full.filter(F.col("n") > block).withColumn("blocks", F.ceil(F.col("n") / block).cast("int"))
     some = stage.keep(crowded.select("code", "blocks"))
     placed = each.join(some, "code", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
-    own = placed.withColumn("own", F.pmod(F.xxhash64("cls", "t"), F.col("blocks")).cast("int"))
-    meeting = own.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    key = F.when(F.col("blocks") == 1, F.col("code")).otherwise(F.xxhash64("code", F.least("own", "with"), F.greatest("own", "with")))
-    side = F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1)
-    met = meeting.select(key.alias("key"), F.col("t").cast("short").alias("t"), side.cast("byte").alias("side"), "cls", "sketch")
-    alive = stage.keep(_dealt(met, "key").mapInPandas(_meetings(_survivors(bits, most_apart(tables * bits, threshold))), "key long, t short, side byte, cls long"))
+    met = in_blocks(placed, "code", "blocks", F.xxhash64("cls", "t")).select("key", F.col("t").cast("short").alias("t"), "side", "cls", "sketch")
+    alive = stage.keep(dealt(met).mapInPandas(meetings(_survivors(bits, most_apart(tables * bits, threshold))), "key long, t short, side byte, cls long"))
     full_rows = alive.join(sketched.select("cls", "sketch").join(classes.select("cls", "vec", "many"), "cls"), "cls")
-    found = stage.keep(_dealt(full_rows, "key").mapInPandas(_meetings(_links(bits, threshold)), "cls long, links long, other long"))
+    found = stage.keep(dealt(full_rows).mapInPandas(meetings(_links(bits, threshold)), "cls long, links long, other long"))
     links = found.groupBy("cls").agg(F.sum("links").alias("links"))
     rooted = connected_components(found.filter("cls <> other").select(F.col("cls").alias("a"), F.col("other").alias("b")), finish_edges, stage)
     named = classes.select("cls", "many", "least").join(rooted.withColumnRenamed("node", "cls"), "cls", "left").join(links, "cls", "left")

@@ -1,15 +1,18 @@
-"""Near copies by five-word shingles: of documents whose shingle sets have a Jaccard similarity of 0.8 or more, one stays.
+"""What SimHash can't link: near copies by five-word shingles, of which one stays where sets have a Jaccard similarity of 0.8 or more.
 
-A text's shingles are hashed to 64 bits; BANDS times ROWS least hashes make its band keys. Two texts of similarity 0.8 share
-a key with a probability of 1 - (1 - 0.8 ** ROWS) ** BANDS, which is 0.9993. Texts that share a key are candidates, and whether
-they are linked is decided on the exact similarity of their shingle sets.
+At that similarity about 10 of a fingerprint's 64 bits differ, and segments of which one differs in at most one bit would be six
+bits long, so SimHash's stage of the pipeline finds such pairs in another way and says so. A text's shingles are hashed to 64 bits;
+BANDS times ROWS least hashes make its band keys. Two texts of similarity 0.8 share a key with a probability of
+1 - (1 - 0.8 ** ROWS) ** BANDS, which is 0.9993. Texts that share a key are candidates, and whether they are linked is decided on
+the exact similarity of their shingle sets.
 
-Links are looked for twice. First each document meets the least id under each of its keys, and of each component the least id
-stays; so a large group of near copies costs a pair for each of its documents. Then all pairs of those left under a key meet, a
-large bucket in blocks of BLOCK; so no two documents stay that share a key and are linked.
+Links are looked for twice. First each row meets the least row under each of its keys, and of each component one row stays; so a
+large group of near copies costs a pair for each of its rows. Then all pairs of those left under a key meet, a large bucket in
+blocks of BLOCK; so no two rows stay that share a key and are linked.
 
-Cases: null ids and texts without words stay; a text of fewer words than a shingle is one shingle; rows that share an id stay or
-go together; an empty table gives an empty table.
+Cases: texts without words stay; a text of fewer words than a shingle is one shingle; of a group the row of the smallest doc_id
+stays, an id before none; rows that share an id are judged each by its text, and equal rows stay together; an empty table gives an
+empty table.
 """
 
 from __future__ import annotations
@@ -22,9 +25,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import Stage, giving_back
+from latticetext.llm.common import Stage, giving_back, row_key
 from latticetext.llm.components import connected_components
-from latticetext.llm.simhash import _UPPER
+from latticetext.llm.simhash import _UPPER, first_row, without_rows
 
 SHINGLE, SIMILAR, BANDS, ROWS, BLOCK = 5, 0.8, 24, 6, 256
 _RNG = np.random.default_rng(42)
@@ -89,41 +92,42 @@ def _linked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.mapInPandas(giving_back(work), "a long, b long")
 
 
-def _later(links: DataFrame, stage: Stage) -> DataFrame:
-    """(doc_id) of all but the least id of each component."""
-    found = stage.keep(connected_components(links, stage=stage))
-    first = found.groupBy("root").agg(F.min("node").alias("first"))
-    return found.join(first, "root").filter("node <> first").select(F.col("node").alias("doc_id"))
+def _later(links: DataFrame, ids: DataFrame, stage: Stage) -> DataFrame:
+    """(row) of all but one row of each component; ids: (row, doc_id)."""
+    found = stage.keep(connected_components(links, stage=stage).join(ids, F.col("node") == F.col("row")).select("row", "doc_id", "root"))
+    first = found.groupBy("root").agg(first_row().alias("first")).select("root", F.col("first.row").alias("stays"))
+    return found.join(first, "root").filter("row <> stays").select("row")
 
 
 def near_copies(docs: DataFrame) -> DataFrame:
-    """(doc_id) of the documents that go."""
+    """(row) of the rows that go, by row_key()."""
     stage = Stage(docs.sparkSession, "near-copies")
-    texts = docs.filter("doc_id is not null").select("doc_id", "text")
+    rows = docs.select(row_key(*docs.columns).alias("row"), "doc_id", "text")
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            yield pd.DataFrame({"doc_id": f["doc_id"], "keys": [band_keys(t) for t in f["text"]]})
+            yield pd.DataFrame({"row": f["row"], "doc_id": f["doc_id"], "keys": [band_keys(t) for t in f["text"]]})
 
-    sketched = stage.keep(texts.mapInPandas(giving_back(work), "doc_id long, keys array<long>"))
+    sketched = stage.keep(rows.mapInPandas(giving_back(work), "row long, doc_id long, keys array<long>").dropDuplicates(["row"]))
+    ids, texts = sketched.select("row", "doc_id"), rows.select("row", "text").dropDuplicates(["row"])
 
     def met(rows: DataFrame) -> DataFrame:
-        each = rows.select("doc_id", F.explode("keys").alias("key"))
-        many = each.groupBy("key").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")).filter("n > 1")
+        each = rows.select("row", F.explode("keys").alias("key"))
+        many = each.groupBy("key").agg(F.min("row").alias("least"), F.count("*").alias("n")).filter("n > 1")
         return each.join(many, "key")
 
-    tried = stage.keep(met(sketched).filter("doc_id > least").select(F.col("least").alias("a"), F.col("doc_id").alias("b")).distinct())
-    gone = stage.keep(_later(_linked(tried, texts), stage))
+    tried = stage.keep(met(sketched).filter("row > least").select(F.col("least").alias("a"), F.col("row").alias("b")).distinct())
+    gone = stage.keep(_later(_linked(tried, texts), ids, stage))
 
-    cells = met(sketched.join(gone, "doc_id", "left_anti")).withColumn("blocks", F.ceil(F.col("n") / BLOCK))
-    cells = cells.withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    cells = stage.keep(cells.select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "doc_id"))
+    cells = met(sketched.join(gone, "row", "left_anti")).withColumn("blocks", F.ceil(F.col("n") / BLOCK))
+    cells = cells.withColumn("own", F.pmod(F.xxhash64("row"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    cells = stage.keep(cells.select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "row"))
     x, y = (cells.toDF("key", "low", "high", f"own_{c}", c) for c in "ab")
     pairs = x.join(y, ["key", "low", "high"]).filter("a < b and (low = high or own_a <> own_b)").select("a", "b").distinct()
     rest = stage.keep(pairs.join(tried, ["a", "b"], "left_anti"))
-    return gone.union(_later(_linked(rest, texts), stage))
+    return gone.union(_later(_linked(rest, texts), ids, stage))
 
 
 def without_near_copies(docs: DataFrame) -> DataFrame:
     """The documents less those that near_copies() names."""
-    return docs.join(near_copies(docs), "doc_id", "left_anti").select(*docs.columns)
+    return without_rows(docs, near_copies(docs))

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from latticetext.llm import near_copies
+from latticetext.llm import near_copies, simhash
 from tests.llm.test_texts import KIND, words
 
 
@@ -43,16 +43,14 @@ def test_no_near_copies_stay(spark, block, monkeypatch):
             texts[len(texts)] = " ".join(t).upper() if c % 2 else " ".join(t)
     df = spark.createDataFrame([*texts.items(), (None, texts[0]), (900, ""), (901, None), (902, "two words")], "doc_id long, text string").repartition(5)
     kept = [r["doc_id"] for r in near_copies.without_near_copies(df).collect()]
-    assert {900, 901, 902, None} <= set(kept) and len(kept) == len(set(kept))
+    assert {900, 901, 902} <= set(kept) and None not in kept and len(kept) == len(set(kept))
     check_whole(texts, {i for i in kept if i in texts})
 
 
-def test_the_pipeline_mixes_no_near_copies(spark, sf):
-    docs = corpus_pipeline.near_dedup(spark, corpus_pipeline.language_id(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf), sf)
-    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
-    check_whole(texts, {r["doc_id"] for r in near_copies.without_near_copies(docs).collect()})
-    mixed = {r["doc_id"] for r in corpus_pipeline.mixing_stage(spark, docs, sf).collect()}
-    assert not [(i, j) for i in mixed for j in mixed if i < j and plain_similarity(texts[i], texts[j]) >= 0.8]
+def test_the_stage_leaves_no_near_copies(spark, sf):
+    docs = corpus_pipeline.language_id(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf)
+    texts = {r["doc_id"]: r["text"] for r in simhash.one_of_each(docs).collect()}
+    check_whole(texts, {r["doc_id"] for r in corpus_pipeline.near_dedup(spark, docs, sf).collect()})
 
 
 def test_odd_tables(spark):

@@ -6,6 +6,7 @@ from collections import Counter
 
 import corpus_pipeline
 from latticetext.llm import langid, queries
+from tests.llm.test_near_copies import check_whole
 from tests.llm.test_texts import KIND, ODD, plain_classes, plain_fingerprint
 
 
@@ -22,7 +23,8 @@ def test_stages_step_by_step(spark, sf, tmp_path):
     model = langid.fit(docs, ~langid.held_out(5, 0))
     assert {r["doc_id"] for r in first} == {r["doc_id"] for r in docs.collect() if not model.predict([r["text"]])[2][0]} and len(first) == docs.count()
     ids, fps = [r["doc_id"] for r in first], [plain_fingerprint(r["text"]) for r in first]
-    assert {r["doc_id"] for r in at[1].collect()} == {i for i, c in zip(ids, plain_classes(ids, fps, 3)) if i == c}
+    one = {i for i, c in zip(ids, plain_classes(ids, fps, 3)) if i == c}
+    check_whole({r["doc_id"]: r["text"] for r in first if r["doc_id"] in one}, {r["doc_id"] for r in at[1].collect()})
     assert {r["doc_id"] for r in at[2].collect()} == {r["doc_id"] for r in at[1].collect()} and all(r["n_chars"] == len(r["text"]) for r in at[2].collect())
     copies = Counter(r["doc_id"] for r in at[3].collect())
     assert max(copies.values()) <= 2 and set(copies) <= {r["doc_id"] for r in at[2].collect()}

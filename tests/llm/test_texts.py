@@ -236,16 +236,43 @@ def test_links_of_dense_fingerprints(spark, distance, finish):
     assert all(len(g) == 1 for g in groups.values()) and len(groups) == len(set(want))
 
 
-def test_one_of_each_class_stays(docs, odd, empty):
+@pytest.mark.parametrize("block", [8, 50])
+def test_crowded_buckets_meet_in_blocks(spark, block):
+    """200 fingerprints of one half and some near pairs: buckets of more than `block` are cut, and links are those of all pairs."""
+    from latticetext.llm.components import connected_components
+
+    rng = np.random.default_rng(block)
+    low = rng.integers(0, 1 << 32, 150).tolist()
+    fps = sorted({(7 << 32) + x for x in low} | {(7 << 32) + (x ^ 5) for x in low[:50]})
+    df = spark.createDataFrame([(f,) for f in fps], "fp long")
+    root = {r["node"]: r["root"] for r in connected_components(simhash.fingerprint_links(df, 3, block)).collect()}
+    groups = {}
+    for f, c in zip(fps, plain_classes(list(range(len(fps))), fps, 3)):
+        groups.setdefault(root.get(f, f), set()).add(c)
+    assert all(len(g) == 1 for g in groups.values()) and len(groups) == len({c for g in groups.values() for c in g})
+
+
+def test_one_of_each_class_stays(spark, docs, odd, empty):
     for df in (docs, odd):
-        classes = simhash.simhash_classes(df).collect()
-        want = {r["doc_id"] for r in classes if r["doc_id"] == r["component_id"] and r["doc_id"] is not None}
+        rows = [tuple(r) for r in df.collect()]
+        classes = plain_classes(list(range(len(rows))), [plain_fingerprint(r[1]) for r in rows], 3)
+        want = Counter()
+        for c in set(classes):
+            mine = [r for r, d in zip(rows, classes) if d == c]
+            want[min((r[0] is None, r[0] if r[0] is not None else 0) for r in mine)] += 1
         kept = simhash.one_of_each(df)
-        ids = [r["doc_id"] for r in kept.collect() if r["doc_id"] is not None]
-        assert sorted(ids) == sorted(want) and kept.columns == df.columns
+        got = Counter((r["doc_id"] is None, r["doc_id"] if r["doc_id"] is not None else 0) for r in kept.collect())
+        assert got == want and kept.columns == df.columns
     assert simhash.one_of_each(empty).count() == 0
 
 
+def test_rows_of_one_id_are_judged_by_their_texts(spark):
+    a, b, c = ("one text about a river and its bridge", "another text, on mountains and on snow", "a third of no likeness to them")
+    rows = [(3, a, 1), (5, a, 1), (5, b, 1), (None, b, 1), (None, c, 1), (7, c, None), (8, a, 2), (8, a, 2)]
+    kept = simhash.one_of_each(spark.createDataFrame(rows, "doc_id long, text string, row int"))
+    assert sorted(tuple(r)[:2] for r in kept.collect()) == [(3, a), (5, b), (7, c)]
+
+
 def test_xxhash_agrees_with_spark(spark):
     from pyspark.sql import functions as F
 
