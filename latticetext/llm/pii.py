@@ -1,32 +1,40 @@
 """Personal data replaced by keyed surrogates, with DataFrame functions only.
 
-One pattern finds all kinds; a text is cut at its matches, each match is rewritten, and the pieces are joined again. A surrogate
-keeps the kind, length, script, case and punctuation of what it stands for. Its characters come from a Feistel network over the
-places of each class (digits, vowels, consonants, hexadecimal digits, accented, Greek and Cyrillic letters), whose rounds are
-keyed by SHA-512. A network is a permutation: two different entities of one shape can't get one surrogate, and the same
-entity gets the same one everywhere. Addresses of the internet are four places of 256; card numbers keep the distance of
-their check digit, so a valid one stays valid; given names go round the list of their own gender; top domains, country codes of
-phones and the words before a secret stay. What the permutation promises is checked on all entities of the corpus
-(collisions()): none should share a surrogate with another or take the form of one that occurs; else other keys are tried.
+One pattern finds all kinds; a text is cut at its matches, each match is rewritten, and the pieces are joined again. Names are found
+by titles, by given names, and by words that introduce them; every word of a name so found is then found wherever it stands alone
+in the same text. A surrogate keeps the kind, length, script, case and punctuation of what it stands for. Its characters come from a
+Feistel network over the places of each class (digits, vowels, consonants, hexadecimal digits, accented, Greek and Cyrillic letters),
+whose rounds are keyed by SHA-512. Addresses of the internet are four places of 256; card numbers keep the distance of their check
+digit, so a valid one stays valid; names are rewritten word by word, given names from the list of their own gender; top domains,
+country codes of phones, titles and the words before a secret stay.
+
+A surrogate is a candidate until all entities of the corpus agree: one that is itself an entity of the corpus, or that another
+entity has got, is passed over and the entity gets the candidate of the next turn (assigned()); from LONGER turns on names grow by
+a syllable, so that a crowded form ends. So distinct entities have distinct surrogates, none takes the form of another entity, and
+the same entity has the same surrogate everywhere. Entities that don't get their first candidate are joined to the texts that
+hold them; for all others the candidate is worked out in place.
 
 Cases: null texts stay null; empty texts and texts without an entity stay as they are; repeated entities and repeated rows get the
-same surrogate; an entity that two kinds could claim is the one named first in KINDS; a very long text is one row like any
-other; an empty table gives an empty table; other columns are kept.
+same surrogate; an entity that two kinds could claim is the one named first in KINDS; of two entities with one candidate the first
+in order of text has it; a very long text is one row like any other; an empty table gives an empty table; other columns are kept,
+whatever their names, but for n_entities, which is added or replaced. A form of which every value occurs (nine digits at 10 ** 9
+entities) ends with an error and not with a shared surrogate.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import Stage
+from latticetext.llm.common import Stage, row_key
 
 # Given names by gender, words before names, and patterns.
-FEMALE = "Mary Anna Emma Sarah Julia Laura Maria Sophie Claire Elena Lucia Carmen Ingrid Greta Hannah Alice Jane Susan Linda Karen Nancy Betty Helen Sandra Donna Carol Ruth Sharon Michelle Emily Amy Angela Rebecca Kathleen Martina Monika Petra Sabine Isabelle Camille Chloé Amélie Pilar Dolores Rosa Teresa".split()
-MALE = "James John Robert Michael William David Richard Joseph Thomas Charles Daniel Matthew Anthony Mark Steven Paul Andrew Joshua Kenneth Kevin Brian George Edward Peter Hans Jürgen Klaus Stefan Wolfgang Dieter Pierre Jacques Michel François Antoine Carlos José Juan Miguel Pedro Luis Javier Diego Pablo Fernando Manuel".split()
+FEMALE = "Mary Anna Emma Sarah Julia Laura Maria Sophie Claire Elena Lucia Carmen Ingrid Greta Hannah Alice Jane Susan Linda Karen Nancy Betty Helen Sandra Donna Carol Ruth Sharon Michelle Emily Amy Angela Rebecca Kathleen Martina Monika Petra Sabine Isabelle Camille Chloé Amélie Pilar Dolores Rosa Teresa Fatima Aisha Leila Mei Yuki Priya Olga Natalia Svetlana Ivana Nina Eva Marta Chiara Giulia Zoe Amina Ngozi".split()
+MALE = "James John Robert Michael William David Richard Joseph Thomas Charles Daniel Matthew Anthony Mark Steven Paul Andrew Joshua Kenneth Kevin Brian George Edward Peter Hans Jürgen Klaus Stefan Wolfgang Dieter Pierre Jacques Michel François Antoine Carlos José Juan Miguel Pedro Luis Javier Diego Pablo Fernando Manuel Mohammed Ahmed Omar Hassan Wei Hiroshi Raj Arjun Ivan Sergei Dmitri Giovanni Marco Luca Sven Lars Erik Piotr Kwame Chidi".split()
 FEMALE_TITLES, MALE_TITLES, OTHER_TITLES = "Mrs Ms Miss Frau Madame Mme Señora Sra".split(), "Mr Herr Monsieur Señor".split(), ["Dr", "Prof"]
+CUES = ["name is", "named", "called", "name:", "Name:", "Author:", "author:", "Contact:", "contact", "Attn:", "Dear", "Regards,", "regards,", "Sincerely,", "Signed,", "signed", "by", "Patient:", "Client:", "heißt", "Autor:", "Liebe", "Lieber", "appelle", "Auteur :", "llamo", "llama", "Estimada", "Estimado"]
 _NAME = r"\p{Lu}\p{L}*\p{Ll}(?:[-']\p{Lu}\p{L}*\p{Ll})?"
 KINDS = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9](?:[A-Za-z0-9-]*\.)+[A-Za-z]{2,}",
@@ -38,14 +46,17 @@ KINDS = {
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "titled": rf"(?=[A-Z])(?<!\p{{L}})(?:{'|'.join(FEMALE_TITLES + MALE_TITLES + OTHER_TITLES)})\.?[ ]{_NAME}(?:[ ]{_NAME})?",
     "name": rf"(?=[A-Z])(?<!\p{{L}})(?:{'|'.join(FEMALE + MALE)})[ ]{_NAME}(?!\p{{L}})",
+    "cued": rf"(?=\p{{Lu}})(?<=(?<!\p{{L}})(?:{'|'.join(CUES)})[ \n]){_NAME}[ ]{_NAME}(?!\p{{L}})",
 }
 PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
 #: All kinds but names hold one of SIGNS; a text without any is searched for names alone.
-SIGNS, NAMES = "[0-9@=:]", "|".join(f"(?:{KINDS[k]})" for k in ("titled", "name"))
-DIGITS, HEX, VOWELS, CONSONANTS, ACCENTED = "0123456789", "0123456789abcdef", "aeiou", "bcdfghjklmnpqrstvwxyz", "àáâãäåæçèéêëìíîïñòóôõöøùúûüýœ"
+SIGNS, NAMES = "[0-9@=:]", "|".join(f"(?:{KINDS[k]})" for k in ("titled", "name", "cued"))
+DIGITS, HEX, VOWELS, CONSONANTS, ACCENTED = "0123456789", "0123456789abcdef", "aeiou", "bcdfghjklmnpqrstvwxyz", "àáâãäåæçèéêëìíîïñòóôõöøùúûüýœąćčďęěğłńňőřśšťůűźżž"
 GREEK, CYRILLIC = "αβγδεζηθικλμνξοπρστυφχψω", "абвгдежзийклмнопрстуфхцчшщъыьэюя"
 _CLASSES = (DIGITS, VOWELS, CONSONANTS, ACCENTED, GREEK, CYRILLIC)
 ROUNDS = 4
+#: Turns after which names grow, and turns at most.
+LONGER, TURNS = 6, 40
 
 
 def _let(value: Column, use: Callable[[Column], Column]) -> Column:
@@ -156,111 +167,189 @@ def _card(match: Column, key: Column) -> Column:
     return _let(_only(match, DIGITS), numbers)
 
 
-def _given(name: Column, key: Column) -> Column:
-    """A given name moved along the list of its gender; other names by class."""
-    out = _by_class(name, key)
-    for people in (FEMALE, MALE):
-        names = F.array(*[F.lit(n) for n in people])
-        step = F.conv(F.substring(_stream(key, F.lit(people[0])), 1, 8), 16, 10).cast("long")
-        place = (F.pmod(F.array_position(names, name) - 1 + 1 + F.pmod(step, F.lit(len(people) - 1)), F.lit(len(people))) + 1).cast("int")
-        out = F.when(F.array_contains(names, name), F.element_at(names, place)).otherwise(out)
-    return out
+def _turned(key: str, kind: str | Column, turn: Column | None) -> Column:
+    kind = F.lit(kind) if isinstance(kind, str) else kind
+    return F.concat(F.lit(key) if turn is None else F.when(turn == 0, key).otherwise(F.concat(F.lit(key + "#"), turn.cast("string"))), F.lit("|"), kind)
 
 
-def _names(words: Column, key: Column) -> Column:
-    return F.array_join(F.transform(F.split(words, " "), lambda w, i: F.when(i == 0, _given(w, key)).otherwise(_by_class(w, key))), " ")
+def _word(word: Column, key: str, turn: Column | None = None) -> Column:
+    """The candidate for a word of a name: a given name moves along the list of its gender, others by class; from LONGER turns on a
+    syllable is added for each turn."""
+    keyed = _turned(key, "name", turn)
+    syllable = F.when(word.rlike(r"\p{IsCyrillic}"), "ба").when(word.rlike(r"\p{IsGreek}"), "βα").otherwise("ba")
+    more = F.lit(0) if turn is None else F.greatest(turn - LONGER + 1, F.lit(0))
+
+    def of(plain: Column) -> Column:
+        out = plain
+        for people, end in ((FEMALE, "a"), (MALE, "o")):
+            names = F.array(*[F.lit(n) for n in people])
+            step = F.conv(F.substring(_stream(keyed, F.lit(people[0])), 1, 8), 16, 10).cast("long")
+            place = (F.pmod(F.array_position(names, word) - 1 + 1 + F.pmod(step, F.lit(len(people) - 1)), F.lit(len(people))) + 1).cast("int")
+            listed = F.when(more == 0, F.try_element_at(names, place)).otherwise(F.concat(plain, F.lit(end)))  # by then the list is used up
+            out = F.when(F.array_contains(names, word), listed).otherwise(out)
+        return out
+
+    return _let(_by_class(word if turn is None else F.concat(word, F.repeat(syllable, more)), keyed), of)
 
 
 def kind_of(match: Column) -> Column:
+    """Names of all kinds, and words of them that stand alone, are of the kind name."""
     out = F.lit("name")
-    for kind, pattern in reversed([*KINDS.items()][:-1]):
-        out = F.when(match.rlike(f"^(?:{pattern})$"), F.lit(kind)).otherwise(out)
-    return out
+    for kind, pattern in reversed(KINDS.items()):
+        if kind not in ("titled", "name", "cued"):
+            out = F.when(match.rlike(f"^(?:{pattern})$"), F.lit(kind)).otherwise(out)
+    return F.when(match.rlike(SIGNS), out).otherwise(F.lit("name"))
+
+
+_TITLE = rf"^(?:{'|'.join(FEMALE_TITLES + MALE_TITLES + OTHER_TITLES)})\.? "
+
+
+def _value(kind: Column, match: Column, key: str, turn: Column | None = None) -> Column:
+    """The candidate for a match that is no name."""
+    keyed = _turned(key, kind, turn)
+    first = lambda pattern: F.regexp_extract(match, pattern, 0)
+    lead = F.when(kind == "secret", first(r"^[^=:]*[=:] ?[\"']?")).when(kind == "phone", first(r"^\+[0-9]{1,3}(?=[ .(-])")).otherwise(F.lit(""))
+    tail = F.when(kind == "email", F.regexp_extract(match, r"\.[A-Za-z]+$", 0)).otherwise(F.lit(""))
+
+    def rest(p: Column) -> Column:
+        body = F.substring(match, F.length(p["lead"]) + 1, F.length(match) - F.length(p["lead"]) - F.length(p["tail"]))
+
+        def rewritten(b: Column) -> Column:
+            hexes = (kind == "secret") & b.rlike("^[0-9a-f]+$")
+            return F.when(kind == "ip", _ip(b, keyed)).when(kind == "card", _card(b, keyed)).when(hexes, _permuted(b, (HEX,), F.concat(keyed, F.lit("|hex")))).otherwise(_by_class(b, keyed))
+
+        return F.concat(p["lead"], _let(body, rewritten), p["tail"])
+
+    return _let(F.struct(lead.alias("lead"), tail.alias("tail")), rest)
+
 
+def candidate(kind: Column, entity: Column, key: str, turn: Column | None = None) -> Column:
+    """What an entity is replaced by if no other entity stands in the way. Turn 0 and none are the same."""
+    return F.when(kind == "name", _word(entity, key, turn)).otherwise(_value(kind, entity, key, turn))
 
-def surrogate(match: Column, key: str) -> Column:
-    """What a match is replaced by under a key."""
+
+def _pieces(match: Column) -> Column:
+    """(kind, entity) of a match: the words of a name, without its title; else the match, an e-mail address in lower case."""
 
     def of(kind: Column) -> Column:
-        keyed = F.concat(F.lit(key + "|"), kind)
-        first = lambda pattern: F.regexp_extract(match, pattern, 0)
-        lead = (
-            F.when(kind == "secret", first(r"^[^=:]*[=:] ?[\"']?")).when(kind == "phone", first(r"^\+[0-9]{1,3}(?=[ .(-])"))
-            .when(kind == "titled", first(r"^\p{L}+\.? ")).otherwise(F.lit(""))
-        )
-        tail = F.when(kind == "email", F.regexp_extract(match, r"\.[A-Za-z]+$", 0)).otherwise(F.lit(""))
+        words = F.filter(F.split(F.regexp_replace(match, _TITLE, ""), " "), lambda w: w != "")
+        whole = F.array(F.when(kind == "email", F.lower(match)).otherwise(match))
+        return F.transform(F.when(kind == "name", words).otherwise(whole), lambda e: F.struct(kind.alias("kind"), e.alias("entity")))
+
+    return _let(kind_of(match), of)
 
-        def rest(p: Column) -> Column:
-            body = F.substring(match, F.length(p["lead"]) + 1, F.length(match) - F.length(p["lead"]) - F.length(p["tail"]))
 
-            def rewritten(b: Column) -> Column:
-                hexes = (kind == "secret") & b.rlike("^[0-9a-f]+$")
-                return (
-                    F.when(kind == "ip", _ip(b, keyed)).when(kind == "card", _card(b, keyed)).when(hexes, _permuted(b, (HEX,), F.concat(keyed, F.lit("|hex"))))
-                    .when(kind.isin("titled", "name"), _names(b, F.lit(key + "|name"))).otherwise(_by_class(b, keyed))
-                )
+def _cased(value: Column, like: Column) -> Column:
+    """value with capitals where `like`, of the same length, has them."""
+    chars = lambda c: F.filter(F.split(c, ""), lambda x: x != "")
+    return F.array_join(F.zip_with(chars(value), chars(like), lambda v, c: F.when(c != F.lower(c), F.upper(v)).otherwise(v)), "")
 
-            return F.concat(p["lead"], _let(body, rewritten), p["tail"])
 
-        return _let(F.struct(lead.alias("lead"), tail.alias("tail")), rest)
+def _rewritten(match: Column, key: str, others: Column | None) -> Column:
+    """A match with its surrogates; others: a map from kind|entity for those that don't have their first candidate."""
+
+    def known(kind: Column, entity: Column, plain: Column) -> Column:
+        return plain if others is None else F.coalesce(F.try_element_at(others, F.concat_ws("|", kind, entity)), plain)
+
+    def of(kind: Column) -> Column:
+        title = F.regexp_extract(match, _TITLE, 0)
+        words = F.split(F.substring(match, F.length(title) + 1, F.length(match)), " ")
+        named = F.concat(title, F.array_join(F.transform(words, lambda w: known(kind, w, _word(w, key))), " "))
+        whole = _value(kind, match, key)
+        if others is not None:
+            canonical = F.when(kind == "email", F.lower(match)).otherwise(match)
+            other = F.try_element_at(others, F.concat_ws("|", kind, canonical))
+            whole = F.coalesce(F.when(kind == "email", _cased(other, match)).otherwise(other), whole)
+        return F.when(kind == "name", named).otherwise(whole)
 
     return _let(kind_of(match), of)
 
 
-def _matches(text: str) -> Column:
-    found = lambda pattern: F.regexp_extract_all(F.col(text), F.lit(pattern), F.lit(0))
-    return F.when(F.col(text).rlike(SIGNS), found(PATTERN)).otherwise(found(NAMES))
+def _found(text: Column) -> Column:
+    """(ms, pattern): a text's matches, and the pattern that cuts it at them: the fixed one, and the words of names found by it."""
+    matches = lambda pattern: F.regexp_extract_all(text, pattern, F.lit(0))
+    first = F.when(text.rlike(SIGNS), matches(F.lit(PATTERN))).otherwise(matches(F.lit(NAMES)))
 
+    def widened(ms: Column) -> Column:
+        names = F.filter(ms, lambda m: ~m.rlike(SIGNS))
+        words = F.array_distinct(F.flatten(F.transform(names, lambda m: F.split(F.regexp_replace(m, _TITLE, ""), " "))))
+        pattern = F.concat(F.lit(PATTERN + r"|(?<!\p{L})(?:"), F.array_join(words, "|"), F.lit(r")(?!\p{L})"))
+        more = lambda p: F.struct(matches(p).alias("ms"), p.alias("pattern"))
+        return F.when(F.size(words) > 0, _let(pattern, more)).otherwise(F.struct(ms.alias("ms"), F.lit(PATTERN).alias("pattern")))
 
-def entities(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
-    """(entity, surrogate) of each different match in the corpus; letters of e-mail addresses lower-cased."""
-    found = docs.select(F.explode(_matches(text)).alias("m")).groupBy("m").agg(F.count("*").alias("n"))
-    canonical = F.when(F.col("m").contains("@"), F.lower("m")).otherwise(F.col("m"))
-    each = found.select(canonical.alias("entity")).distinct()
-    return each.select("entity", surrogate(F.col("entity"), key).alias("surrogate"))
+    return _let(first, widened)
 
 
-def collisions(known: DataFrame) -> DataFrame:
-    """Surrogates that more than one entity has, or that are themselves entities of the corpus."""
-    shared = known.groupBy("surrogate").agg(F.count("*").alias("n")).filter("n > 1").select("surrogate")
-    taken = known.select("surrogate").join(known.select(F.col("entity").alias("surrogate")), "surrogate", "left_semi")
-    return shared.union(taken).distinct()
+def _built(spark: SparkSession, name: tuple, make: Callable[[], Column]) -> Column:
+    """A column made once for each Spark context: building one takes thousands of calls of the JVM."""
+    held = spark.sparkContext.__dict__.setdefault("_latticetext_columns", {})
+    if name not in held:
+        held[name] = make()
+    return held[name]
+
 
+def entities(docs: DataFrame, text: str = "text") -> DataFrame:
+    """(kind, entity) of all that is found in the corpus, each once."""
+    ms = _built(docs.sparkSession, ("found",), lambda: _found(F.col("said"))["ms"])
+    found = docs.select(F.col(f"`{text}`").alias("said")).select(F.explode(ms).alias("m")).distinct()
+    return found.select(F.inline(_pieces(F.col("m")))).distinct()
 
-#: Keys that are tried for one without collisions.
-KEYS = 4
 
+def collisions(known: DataFrame) -> DataFrame:
+    """(kind, surrogate) that more than one entity has, or that are themselves entities of the corpus."""
+    shared = known.groupBy("kind", "surrogate").agg(F.count("*").alias("n")).filter("n > 1").select("kind", "surrogate")
+    taken = known.select("kind", "surrogate").join(known.select("kind", F.col("entity").alias("surrogate")), ["kind", "surrogate"], "left_semi")
+    return shared.union(taken).distinct()
 
-def choose_key(docs: DataFrame, key: str, text: str = "text") -> str:
-    """The key itself, or the one among its first successors under which the fewest surrogates collide on this corpus.
 
-    Two entities can't share a surrogate, but in a crowded format a surrogate may be the form of another entity under any key.
-    """
-    found = Stage(docs.sparkSession, "entities").keep(entities(docs, key, text))
-    least, best = -1, key
-    for n in range(KEYS):
-        tried = key if not n else f"{key}#{n}"
-        known = found if not n else found.select("entity", surrogate(F.col("entity"), tried).alias("surrogate"))
-        bad = collisions(known).count()
-        if least < 0 or bad < least:
-            least, best = bad, tried
-        if not bad:
-            break
-    return best
+def assigned(found: DataFrame, key: str, stage: Stage) -> DataFrame:
+    """(kind, entity, surrogate, turn) of each of found (kind, entity), without collisions."""
+    every, by = found.select("kind", F.col("entity").alias("surrogate")), ["kind", "surrogate"]
+    spark = found.sparkSession
+    first = _built(spark, ("first", key), lambda: candidate(F.col("kind"), F.col("entity"), key))
+    tried = found.withColumn("surrogate", first).withColumn("turn", F.lit(0))
+    open_, done = found, None
+    for turn in range(TURNS):
+        free = tried.join(every, by, "left_anti")
+        if done is not None:
+            free = free.join(done.select(*by), by, "left_anti")
+        won = stage.keep(free.groupBy(*by).agg(F.min("entity").alias("entity"), F.min("turn").alias("turn")).select("kind", "entity", "surrogate", "turn"))
+        done = won if done is None else done.unionByName(won)
+        open_ = stage.keep(open_.join(won.select("kind", "entity"), ["kind", "entity"], "left_anti"))
+        if not open_.take(1):
+            return done
+        if not turn:  # what is left is few; all its turns are worked out at once
+            each = open_.withColumn("turn", F.explode(F.sequence(F.lit(1), F.lit(TURNS - 1))))
+            later = _built(spark, ("later", key), lambda: candidate(F.col("kind"), F.col("entity"), key, F.col("turn")))
+            others = stage.keep(each.withColumn("surrogate", later))
+        tried = others.filter(F.col("turn") == turn + 1).join(open_, ["kind", "entity"], "left_semi")
+    raise ValueError(f"{open_.count()} entities have no free surrogate of their form after {TURNS} turns, e.g. of the kind {open_.first()['kind']}")
 
 
 def replace_personal_data(docs: DataFrame, key: str, text: str = "text", check: bool = True) -> DataFrame:
-    """docs with surrogates in the text, and their number in n_entities."""
-    used = choose_key(docs, key, text) if check else key
-
-    def rewritten(ms: Column) -> Column:
-        gaps = F.split(F.col(text), PATTERN, -1)
-        pieces = F.zip_with(gaps, F.transform(ms, lambda m: surrogate(m, used)), lambda g, s: F.concat(g, F.coalesce(s, F.lit(""))))
-        done = F.when(F.size(ms) > 0, F.array_join(pieces, "")).otherwise(F.col(text))
-        return F.struct(done.alias("text"), F.greatest(F.size(ms), F.lit(0)).alias("n"))
-
-    out = _let(_matches(text), rewritten)
-    names = [c for c in docs.columns if c not in (text, "n_entities")]
-    whole = docs.select(*names, out.alias("__out"))
-    kept = [F.col("__out.text").alias(text) if c == text else F.col(c) for c in docs.columns if c != "n_entities"]
-    return whole.select(*kept, F.col("__out.n").alias("n_entities"))
+    """docs with surrogates in the text, and their number in n_entities. check=False takes all first candidates as they are."""
+    names = docs.columns
+    given = docs.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("whole"), F.col(f"`{text}`").alias("said"))
+    others = None
+    if check:
+        stage = Stage(docs.sparkSession, "entities")
+        late = assigned(stage.keep(entities(docs, text)), key, stage).filter("turn > 0")
+        if late.take(1):
+            late = stage.keep(late.select("kind", "entity", "surrogate"))
+            texts = docs.select(row_key(text).alias("row"), F.col(f"`{text}`").alias("said"))
+            held = texts.select("row", F.explode(_built(docs.sparkSession, ("found",), lambda: _found(F.col("said"))["ms"])).alias("m")).select("row", F.inline(_pieces(F.col("m")))).distinct()
+            each = held.join(late, ["kind", "entity"]).select("row", F.struct(F.concat_ws("|", "kind", "entity").alias("key"), F.col("surrogate").alias("value")).alias("e"))
+            maps = each.groupBy("row").agg(F.map_from_entries(F.collect_set("e")).alias("others"))
+            given = given.withColumn("row", row_key("said")).join(maps, "row", "left")
+            others = F.col("others")
+
+    def rewritten(f: Column) -> Column:
+        gaps = F.split(F.col("said"), f["pattern"], -1)
+        pieces = F.zip_with(gaps, F.transform(f["ms"], lambda m: _rewritten(m, key, others)), lambda g, s: F.concat(g, F.coalesce(s, F.lit(""))))
+        done = F.when(F.size(f["ms"]) > 0, F.array_join(pieces, "")).otherwise(F.col("said"))
+        return F.struct(done.alias("text"), F.greatest(F.size(f["ms"]), F.lit(0)).alias("n"))
+
+    made = _built(docs.sparkSession, ("rewritten", key, others is None), lambda: _let(_found(F.col("said")), rewritten))
+    out = given.select("whole", made.alias("out"))
+    kept = [F.col("out.text").alias(c) if c == text else F.col("whole").getField(c).alias(c) for c in names if c != "n_entities"]
+    return out.select(*kept, F.col("out.n").alias("n_entities"))

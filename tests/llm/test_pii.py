@@ -6,7 +6,10 @@ import re
 
 import pytest
 
+from pyspark.sql import functions as F
+
 from latticetext.llm import pii
+from latticetext.llm.common import Stage
 
 KIND = "doc_id long, text string, n_entities string, m string"
 
@@ -63,8 +66,8 @@ def test_coreference_and_distinctness(run, spark):
     once, back = rows[0]["text"].split(), rows[1]["text"].split()
     assert once == back[::-1] and len(set(once)) == len(mails)
     assert rows[2]["text"].lower() == once[5] and rows[2]["text"].split("@")[0].isupper()
-    known = pii.entities(spark.createDataFrame([(" ".join(mails),)], "text string"), "k")
-    assert known.groupBy("surrogate").count().filter("count > 1").count() == 0
+    known = pii.assigned(pii.entities(spark.createDataFrame([(" ".join(mails),)], "text string")), "k", Stage(spark, "test"))
+    assert known.count() == len(mails) and pii.collisions(known).count() == 0
 
 
 def test_keys_differ_and_repeat(run):
@@ -72,11 +75,43 @@ def test_keys_differ_and_repeat(run):
     assert run(t)[0]["text"] == run(t)[0]["text"] != run(t, key="other")[0]["text"]
 
 
-def test_a_colliding_key_is_passed_over(spark):
-    plain = pii.entities(spark.createDataFrame([("call +1 (988) 555-2485",)], "text string"), "k").first()["surrogate"]
-    df = spark.createDataFrame([(f"call +1 (988) 555-2485 or {plain}",)], "text string")
-    used = pii.choose_key(df, "k")
-    assert used != "k" and pii.collisions(pii.entities(df, used)).count() == 0
+def test_a_colliding_candidate_is_passed_over(run):
+    """The second number is the first one's candidate: the first gets another, and a text that holds the address alone agrees."""
+    plain = run(["call +1 (988) 555-2485"], check=False)[0]["text"].removeprefix("call ")
+    rows = run([f"call +1 (988) 555-2485 or {plain}", "+1 (988) 555-2485", plain])
+    a, b = rows[0]["text"].removeprefix("call ").split(" or ")
+    assert len({a, b, plain, "+1 (988) 555-2485"}) == 4 and rows[1]["text"] == a and rows[2]["text"] == b
+    mail = run(["x4@a.org"], check=False)[0]["text"]
+    rows = run([f"x4@a.org {mail}", "X4@A.org"])
+    assert rows[1]["text"].lower() == rows[0]["text"].split()[0] != mail and rows[1]["text"][0].isupper()
+
+
+def test_a_crowded_form_has_no_clash(run, spark):
+    """60 of the 105 names of two such letters: no surrogate is another person's name, and all differ."""
+    names = [c.upper() + v for v in "aeiou" for c in "bcdfghjklmnp"]
+    rows = run([f"Ms {n} came." for n in names] + [f"Then {names[0]} and Ms {names[0]} met."])
+    got = [r["text"].removeprefix("Ms ").removesuffix(" came.") for r in rows[:-1]]
+    assert len(set(got)) == 60 and not set(got) & set(names)
+    assert rows[-1]["text"] == f"Then {got[0]} and Ms {got[0]} met."
+
+
+def test_names_by_context_and_alone(run):
+    texts = [
+        "Fatima Okafor called. Wei Zhang did not.", "Mary Okafor spoke; later Okafor left with Okafors.", "My name is Tunde Bakare. Bakare it is.", "Regards,\nIlse Aichinger", "Okafor alone is a word here.",
+        "The Big Apple and New York are no persons; by Then Or Now.",
+    ]
+    rows = [r["text"] for r in run(texts)]
+    okafor = rows[1].split()[1].rstrip(";")
+    assert "Okafor " not in rows[0] + rows[1] and rows[0].split()[1] == okafor and rows[1].split()[4] == okafor and rows[1].endswith("with Okafors.")
+    assert rows[0].split()[0] in pii.FEMALE and "Zhang" not in rows[0] and "Bakare" not in rows[2] and "Aichinger" not in rows[3] and rows[3].startswith("Regards,\n")
+    assert rows[4] == texts[4] and rows[5].startswith("The Big Apple and New York are no persons; by ")
+
+
+def test_turns_end_without_collisions(spark):
+    full = spark.createDataFrame([("ip", f"{a}") for a in ("1.2.3.4",)], "kind string, entity string")
+    taken = full.unionByName(full.select("kind", pii.candidate(F.col("kind"), F.col("entity"), "k").alias("entity")))
+    known = pii.assigned(taken, "k", Stage(spark, "test"))
+    assert pii.collisions(known).count() == 0 and known.filter("turn > 0").count() >= 1
 
 
 def test_clean_null_and_empty(run, spark, sf):
