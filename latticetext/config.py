@@ -99,3 +99,9 @@ class Config:
 def small() -> Config:
     """Sizes for tests and small tables."""
     return Config().with_(net={"d_token": 16, "d_char": 8, "d_sentence": 32}, cache={"size": 500}, init={"epochs": 5}, train={"epochs": 3, "runs": 2, "lr": 0.02}, subword={"vocab_size": 500}, gibbs={"batches": 4})
+
+
+def from_dict(values: dict) -> Config:
+    """The config whose dataclasses.asdict() the values are."""
+    kinds = {"priors": SmoothingPriors, "lattice": LatticeOptions, "lm": ModelOptions, "init": InitOptions, "gibbs": GibbsOptions, "net": NetOptions, "cache": CacheOptions, "subword": SubwordOptions, "train": TrainOptions}
+    return Config(**{k: kinds[k](**v) if k in kinds else v for k, v in values.items()})

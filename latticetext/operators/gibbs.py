@@ -9,6 +9,7 @@ Draws depend on (seed, epoch, sentence, chunk, end) alone, so tasks may run agai
 
 from __future__ import annotations
 
+import functools
 import hashlib
 from collections import Counter
 from collections.abc import Iterator
@@ -23,8 +24,11 @@ from latticetext.functions.keyed import keyed_uniform
 from latticetext.operators import kernel, lattice
 from latticetext.operators.chunks import distinct_chunks, reassemble, to_chunks
 from latticetext.operators.lm import NestedUnigramModel, bigram_counts, char_counts, sentence_bigram_counts, token_counts
-from latticetext.plans.rules import fits_broadcast
-from latticetext.sources.store import staged
+from latticetext.plans.rules import BROADCAST_TOKENS, fits_broadcast
+from latticetext.sources.store import dropped, staged
+
+#: Character pairs that a worker holds, and sentences that are batches of their own, at most.
+PAIRS, ONE_BY_ONE = 4_000_000, 2_000
 
 
 def retract(counts: DataFrame, cuts: DataFrame) -> DataFrame:
@@ -46,14 +50,19 @@ def deltas(old: DataFrame, new: DataFrame) -> DataFrame:
     return rows.groupBy("token").agg(F.sum("n").alias("n")).filter("n <> 0")
 
 
-def collected(counts: DataFrame, priors: SmoothingPriors, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None) -> kernel.Counts:
-    """The counts for a worker; call it only where fits_broadcast() allows. bigrams: counts (prev, ch, n) that stay as they are."""
+def collected(counts: DataFrame, priors: SmoothingPriors, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None, tokens: bool = True) -> kernel.Counts:
+    """The counts for a worker. Tokens must fit (fits_broadcast()), or are left out; of characters and pairs PAIRS are the most."""
     out = kernel.Counts(priors, end_symbol=options.end_symbol, frozen_bigrams=bigrams is not None)
-    out.tokens = Counter(dict(counts.select("token", "n").collect()))
-    out.chars = Counter(dict(char_counts(counts).collect()))
-    pairs = bigrams if bigrams is not None else bigram_counts(counts, options.end_symbol)
-    out.bigrams = Counter({(a, b): n for a, b, n in pairs.select("prev", "ch", "n").collect()})
-    out.total, out.total_chars = sum(out.tokens.values()), sum(out.chars.values())
+    if tokens:
+        if not fits_broadcast(counts):
+            raise ValueError(f"more than {BROADCAST_TOKENS} tokens: use drawn(), which joins them")
+        out.tokens = Counter(dict(counts.select("token", "n").collect()))
+    out.chars = Counter(dict(char_counts(counts).collect()))  # code points are 1.1 million at most
+    pairs = (bigrams if bigrams is not None else bigram_counts(counts, options.end_symbol)).select("prev", "ch", "n").limit(PAIRS + 1).collect()
+    if len(pairs) > PAIRS:
+        raise ValueError(f"more than {PAIRS} character pairs")
+    out.bigrams = Counter({(a, b): n for a, b, n in pairs})
+    out.total, out.total_chars = counts.agg(F.sum("n")).first()[0] or 0, sum(out.chars.values())
     out.flat_over_types = len(out.chars) + 1 if options.char_base == "one_over_types" else 0
     return out
 
@@ -131,51 +140,72 @@ def gibbs_epoch(state: DataFrame, counts: DataFrame, priors: SmoothingPriors = S
         rows = state.select("sent_id", "chunks", "tokens").repartition(1).sortWithinPartitions("sent_id")
         new = staged(rows.mapInPandas(chain, "sent_id long, chunks array<string>, tokens array<string>"), "gibbs")
         return new, staged(token_counts(new), "gibbs-counts") if update else counts
+    if mode == "collapsed":
+        new = collapsed_epoch(distinct_chunks(state.select(F.explode("chunks").alias("chunk"))), counts, priors, epoch, seed, max_len, options, bigrams)
+        return state, staged(new, "gibbs-counts") if update else counts
     if mode != "minibatch":
-        raise ValueError(f"unknown order {mode!r}; collapsed_epoch() has no state")
-    batch = F.floor(keyed_uniform(seed, "batch", epoch, F.col("sent_id")) * batches).cast("int") if batches > 0 else F.dense_rank().over(_by_sentence()) - 1
-    planned = staged(state.select("sent_id", "chunks", "tokens", batch.alias("batch")), "gibbs")
-    done = []
-    for b in range(batches if batches > 0 else planned.agg(F.max("batch")).first()[0] + 1):
-        mine = planned.filter(F.col("batch") == b).select("sent_id", "chunks", "tokens")
-        new = staged(_drawn(mine, counts, priors, epoch, seed, max_len, options, bigrams), "gibbs")
+        raise ValueError(f"unknown order {mode!r}")
+    planned = plan_batches(state, batches, epoch, seed)
+    done, now = [], counts
+    for b in batches_of(planned):
+        mine = planned.filter(F.col("batch") == b).drop("batch")
+        new = staged(drawn(mine, now, priors, epoch, seed, max_len, options, bigrams), "gibbs")
         if update:
-            counts = staged(merge_counts(counts, deltas(mine, new)), "gibbs-counts")
+            last, now = now, staged(merge_counts(now, deltas(mine, new)), "gibbs-counts")
+            if last is not counts:
+                dropped(last)
         done.append(new)
-    out = done[0]
-    for d in done[1:]:
-        out = out.unionByName(d)
-    return out if out is not None else spark.createDataFrame([], planned.schema), counts
+    whole = staged(functools.reduce(DataFrame.unionByName, done), "gibbs") if done else state.select("sent_id", "chunks", "tokens")
+    for df in (planned, *done):
+        dropped(df)
+    return whole, now
+
 
+def plan_batches(state: DataFrame, batches: int, epoch: int, seed: int) -> DataFrame:
+    """state with batch, a keyed choice; batches=0: each sentence is one, in order, for up to ONE_BY_ONE sentences."""
+    if batches > 0:
+        batch = F.floor(keyed_uniform(seed, "batch", epoch, F.col("sent_id")) * batches).cast("int")
+        return staged(state.withColumn("batch", batch), "plan", "batch")
+    ids = [r[0] for r in state.select("sent_id").orderBy("sent_id").limit(ONE_BY_ONE + 1).collect()]
+    if len(ids) > ONE_BY_ONE:
+        raise ValueError(f"more than {ONE_BY_ONE} sentences one by one")
+    return staged(state.withColumn("batch", (F.array_position(F.array(*map(F.lit, ids)), F.col("sent_id")) - 1).cast("int")), "plan", "batch")
 
-def _by_sentence():
-    from pyspark.sql import Window
 
-    return Window.orderBy("sent_id")
+def batches_of(planned: DataFrame) -> list[int]:
+    return sorted(r[0] for r in planned.select("batch").distinct().collect())
 
 
-def _drawn(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int, options: ModelOptions, bigrams: DataFrame | None) -> DataFrame:
-    if not fits_broadcast(counts):
-        return drawn_by_join(rows, counts, priors, epoch, seed, max_len, options, bigrams)
-    sent = rows.sparkSession.sparkContext.broadcast(collected(counts, priors, options, bigrams))
+def drawn(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None, most: int = BROADCAST_TOKENS) -> DataFrame:
+    """rows (sent_id, chunks, tokens, ...) with new tokens, each sentence's own counts left out."""
+    names = rows.columns
+    held = fits_broadcast(counts, most)
+    known = collected(counts, priors, options, bigrams, tokens=held)
+    sent = rows.sparkSession.sparkContext.broadcast(known)
+    if not held:
+        rows = with_own_counts(rows, counts, max_len)
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        whole = sent.value
         for f in frames:
-            tokens = [redraw(sent.value, list(r.tokens), list(r.chunks), (seed, epoch, r.sent_id), max_len) for r in f.itertuples(index=False)]
-            yield pd.DataFrame({"sent_id": f["sent_id"], "chunks": f["chunks"], "tokens": tokens})
+            new = []
+            for k, r in enumerate(f[["sent_id", "tokens", "chunks"]].itertuples(index=False)):
+                if not held:
+                    whole.tokens = Counter({t: int(n) for t, n in zip(f["_t"].iloc[k], f["_n"].iloc[k])})
+                new.append(redraw(whole, list(r.tokens), list(r.chunks), (seed, epoch, r.sent_id), max_len))
+            yield f.assign(tokens=new)[names]
 
-    return rows.mapInPandas(work, "sent_id long, chunks array<string>, tokens array<string>")
+    return rows.mapInPandas(work, rows.select(*names).schema)
 
 
-def drawn_by_join(rows: DataFrame, counts: DataFrame, priors: SmoothingPriors, epoch: int, seed: int, max_len: int, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None) -> DataFrame:
-    """Draws where the counts are too many to broadcast: span probabilities by join, own counts left in."""
-    model = NestedUnigramModel.from_counts(counts, priors, bigrams, options.char_base, options.end_symbol)
-    places = rows.select("sent_id", F.posexplode("chunks").alias("pos", "chunk"))
-    lats = lattice.forward_table(lattice.model_lattices(distinct_chunks(places), model, max_len), max_len)
-    cuts = lattice.sample_cut(places.join(lats, "chunk"), seed, epoch, ["sent_id", "pos"], max_len)
-    whole = cuts.groupBy("sent_id").agg(F.array_sort(F.collect_list(F.struct("pos", "cut"))).alias("c"))
-    tokens = whole.select("sent_id", F.flatten(F.transform("c", lambda x: x["cut"])).alias("tokens"))
-    return rows.select("sent_id", "chunks").join(tokens, "sent_id")
+def with_own_counts(rows: DataFrame, counts: DataFrame, max_len: int) -> DataFrame:
+    """rows with _t and _n: the tokens of the model among the spans of each row's chunks, and their counts."""
+    spans = rows.select("sent_id", F.explode("chunks").alias("chunk")).select("sent_id", F.explode(lattice.spans_of(F.col("chunk"), max_len)).alias("s"))
+    known = spans.select("sent_id", F.col("s.token").alias("token")).distinct().join(counts, "token")
+    lists = known.groupBy("sent_id").agg(F.collect_list(F.struct("token", "n")).alias("_k"))
+    empty = F.array().cast("array<struct<token:string,n:bigint>>")
+    held = rows.join(lists, "sent_id", "left").withColumn("_k", F.coalesce("_k", empty))
+    return held.withColumns({"_t": F.col("_k.token"), "_n": F.col("_k.n")}).drop("_k")
 
 
 def split_down(chunk: str, n: int, p: list[list[float]], key: tuple) -> Counter:
@@ -196,18 +226,26 @@ def split_down(chunk: str, n: int, p: list[list[float]], key: tuple) -> Counter:
     return out
 
 
-def collapsed_epoch(chunks: DataFrame, counts: DataFrame, priors: SmoothingPriors = SmoothingPriors(), epoch: int = 1, seed: int = 0, max_len: int = 8) -> DataFrame:
+def collapsed_epoch(chunks: DataFrame, counts: DataFrame, priors: SmoothingPriors = SmoothingPriors(), epoch: int = 1, seed: int = 0, max_len: int = 8, options: ModelOptions = ModelOptions(), bigrams: DataFrame | None = None, most: int = BROADCAST_TOKENS) -> DataFrame:
     """New counts (token, n) from different chunks (chunk, n): every copy drawn against the counts as they are."""
-    sent = chunks.sparkSession.sparkContext.broadcast(collected(counts, priors))
+    held = fits_broadcast(counts, most)
+    sent = chunks.sparkSession.sparkContext.broadcast(collected(counts, priors, options, bigrams, tokens=held))
+    rows = chunks.select("chunk", "n")
+    if not held:
+        named = with_own_counts(rows.select(F.col("chunk").alias("sent_id"), F.array("chunk").alias("chunks"), "n"), counts, max_len)
+        rows = named.select(F.col("sent_id").alias("chunk"), "n", "_t", "_n")
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        whole = sent.value
         for f in frames:
             total: Counter = Counter()
-            for chunk, n in zip(f["chunk"], f["n"]):
-                total.update(split_down(chunk, int(n), kernel.span_probs(chunk, sent.value.prob, max_len), (seed, epoch)))
+            for k, (chunk, n) in enumerate(zip(f["chunk"], f["n"])):
+                if not held:
+                    whole.tokens = Counter({t: int(m) for t, m in zip(f["_t"].iloc[k], f["_n"].iloc[k])})
+                total.update(split_down(chunk, int(n), kernel.span_probs(chunk, whole.prob, max_len), (seed, epoch)))
             yield pd.DataFrame({"token": list(total), "n": list(total.values())})
 
-    return chunks.select("chunk", "n").mapInPandas(work, "token string, n long").groupBy("token").agg(F.sum("n").alias("n"))
+    return rows.mapInPandas(work, "token string, n long").groupBy("token").agg(F.sum("n").alias("n"))
 
 
 def init_from_dictionary(corpus: DataFrame, cut: DataFrame, priors: SmoothingPriors = SmoothingPriors(), max_len: int = 8, strict: bool = False) -> tuple[NestedUnigramModel, DataFrame]:
@@ -238,7 +276,11 @@ def pretrain_unsupervised(corpus: DataFrame, priors: SmoothingPriors = Smoothing
     counts = staged(token_counts(state), "start-counts")
     bigrams = lasting_bigrams(state, options)
     for epoch in range(1, epochs + 1):
+        before = state, counts
         state, counts = gibbs_epoch(state, counts, priors, mode, batches, epoch, seed, max_len, True, options, bigrams)
-        if epoch % 10 == 0:
-            state = staged(state, "gibbs-state")
+        for old, new in zip(before, (state, counts)):
+            if old is not new:
+                dropped(old)
+    if mode == "collapsed":
+        state = staged(drawn(state, counts, priors, epochs, seed, max_len, options, bigrams), "gibbs")
     return NestedUnigramModel.from_counts(counts, priors, bigrams, options.char_base, options.end_symbol), state

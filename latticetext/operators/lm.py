@@ -96,26 +96,30 @@ class NestedUnigramModel:
         """(prev, ch, p) of the pairs that occur."""
         first = self.chars.select(F.col("ch").alias("prev"), F.col("n").alias("n_prev"))
         second = self.chars.select("ch", F.col("n").alias("n_ch"))
-        rows = self.bigrams.join(F.broadcast(first), "prev", "left").join(F.broadcast(second), "ch", "left")
+        small = lambda df: F.broadcast(df) if self.types * self.types <= BROADCAST_PAIRS else df
+        rows = self.bigrams.join(small(first), "prev", "left").join(small(second), "ch", "left")
         return rows.select("prev", "ch", self.bigram(F.col("n"), F.col("n_prev"), self.unigram(F.col("n_ch"))).alias("p"))
 
+    def char_shares(self, places: DataFrame) -> DataFrame:
+        """places (ch, prev, ...) with single, the share of the character alone, and after, its share after prev."""
+        small = lambda df: F.broadcast(df) if self.types * self.types <= BROADCAST_PAIRS else df
+        chars = small(self.chars.select("ch", F.col("n").alias("n_ch")))
+        before = small(self.chars.select(F.col("ch").alias("prev"), F.col("n").alias("n_prev")))
+        pairs = small(self.bigrams.select("prev", "ch", F.col("n").alias("n_pair")))
+        rows = places.join(chars, "ch", "left").join(before, "prev", "left").join(pairs, ["prev", "ch"], "left")
+        single = self.unigram(F.col("n_ch"))
+        return rows.withColumns({"single": single, "after": self.bigram(F.col("n_pair"), F.col("n_prev"), single)}).drop("n_ch", "n_prev", "n_pair")
+
     def spelling(self, words: DataFrame) -> DataFrame:
         """words (column token, each once) with g, the probability of the spelling.
 
-        The characters meet their tables by two broadcast joins; one group by token multiplies their shares in order.
+        The characters meet their tables by joins, broadcast while the alphabet is small; one group by token multiplies their shares in order.
         """
         word = F.concat("token", F.lit(END)) if self.end_symbol else F.col("token")
         each = words.select("token", F.posexplode(F.filter(F.split(word, ""), lambda c: c != "")).alias("m", "ch"), word.alias("w"))
-        each = each.withColumn("prev", F.when(F.col("m") > 0, F.substring(F.col("w"), F.col("m"), F.lit(1))))
-        chars = self.chars.select("ch", F.col("n").alias("n_ch"))
-        before = self.chars.select(F.col("ch").alias("prev"), F.col("n").alias("n_prev"))
-        pairs = self.bigrams.select("prev", "ch", F.col("n").alias("n_pair"))
-        if self.types * self.types <= BROADCAST_PAIRS:
-            pairs = F.broadcast(pairs)
-        rows = each.join(F.broadcast(chars), "ch", "left").join(F.broadcast(before), "prev", "left").join(pairs, ["prev", "ch"], "left")
-        single = self.unigram(F.col("n_ch"))
-        share = F.when(F.col("m") == 0, single).otherwise(self.bigram(F.col("n_pair"), F.col("n_prev"), single))
-        shares = rows.groupBy("token").agg(F.array_sort(F.collect_list(F.struct("m", share.alias("p")))).alias("ps"))
+        each = each.select("token", "m", "ch", F.when(F.col("m") > 0, F.substring("w", F.col("m"), F.lit(1))).alias("prev"))
+        share = F.when(F.col("m") == 0, F.col("single")).otherwise(F.col("after"))
+        shares = self.char_shares(each).groupBy("token").agg(F.array_sort(F.collect_list(F.struct("m", share.alias("p")))).alias("ps"))
         return shares.select("token", F.aggregate("ps", F.lit(1.0), lambda a, x: a * x["p"]).alias("g"))
 
     def token_probs(self, words: DataFrame) -> DataFrame:

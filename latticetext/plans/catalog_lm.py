@@ -18,7 +18,7 @@ PLACES = 6
 SUM_PLACES = 4
 
 # --- SQL parts, each a common table expression ---
-SENTS = "sents AS (SELECT doc_id * 100000 + k AS sent_id, doc_id, s[k] AS text FROM (SELECT doc_id, string_split(text, chr(10)) AS s FROM documents) d, unnest(range(1, len(s) + 1)) AS t(k))"
+SENTS = "sents AS (SELECT doc_id * 1073741824 + k AS sent_id, doc_id, s[k] AS text FROM (SELECT doc_id, string_split(text, chr(10)) AS s FROM documents) d, unnest(range(1, len(s) + 1)) AS t(k))"
 CHUNKS = r"chunks AS (SELECT sent_id, i - 1 AS pos, w[i] AS chunk FROM (SELECT sent_id, regexp_extract_all(text, '[^ \t\n\x0B\f\r]+') AS w FROM sents) c, unnest(range(1, len(w) + 1)) AS t(i))"
 COUNTS = "counts AS (SELECT chunk AS token, count(*) AS n FROM chunks GROUP BY 1)"
 CHARS = "chars AS (SELECT ch, CAST(sum(n) AS BIGINT) AS n FROM (SELECT unnest(string_split(token, '')) AS ch, n FROM counts) u GROUP BY 1)"
@@ -153,7 +153,7 @@ def lattice_spans(spark, d):
 
 def lattice_forward(spark, d):
     rows = lattice.forward_table(lats(spark, d), MAX_LEN)
-    return rows.select("chunk", "n", _log(F.element_at("a", -1)).alias("neg_log10_z"))
+    return rows.select("chunk", "n", F.round(-F.element_at("a", -1) / F.ln(F.lit(10.0)), PLACES).alias("neg_log10_z"))
 
 
 def lattice_forward_scaled(spark, d):
@@ -164,8 +164,8 @@ def lattice_forward_scaled(spark, d):
 def lattice_marginals(spark, d):
     """Expected count of each token over all cuts of all chunks."""
     rows = lattice.span_marginals(lats(spark, d), MAX_LEN).join(distinct_chunks(chunks(spark, d)), "chunk")
-    e = F.sum(F.round(F.col("posterior") * F.col("n"), 9).cast("decimal(38,12)"))
-    return rows.groupBy("token").agg(F.round(e.cast("double"), SUM_PLACES).alias("expected"))
+    e = F.sum(F.col("posterior") * F.col("n"))
+    return rows.groupBy("token").agg(F.when(e > 1e-12, F.round(F.log10(e), PLACES)).alias("log10_expected"))
 
 
 SHORT = 6
@@ -181,17 +181,13 @@ def cut_best(spark, d):
     return lattice.best_cut(lats(spark, d), MAX_LEN).select("chunk", _slash())
 
 
-def cut_best_log(spark, d):
-    return lattice.best_cut_long(lats(spark, d), MAX_LEN).select("chunk", _slash())
-
-
 def cut_sampled(spark, d):
     rows = chunks(spark, d).join(lattice.forward_table(lats(spark, d), MAX_LEN), "chunk")
     return lattice.sample_cut(rows, 7, 1, ["sent_id", "pos"], MAX_LEN).select("sent_id", F.col("pos").cast("long").alias("pos"), _slash())
 
 
 def cut_nbest(spark, d):
-    return lattice.n_best_cuts(lats(spark, d), 3, MAX_LEN).select("chunk", "rank", _slash(), _log(F.col("weight")).alias("neg_log10"))
+    return lattice.n_best_cuts(lats(spark, d), 3, MAX_LEN).select("chunk", "rank", _slash(), F.round(-F.col("ln_weight") / F.ln(F.lit(10.0)), PLACES).alias("neg_log10"))
 
 
 def gibbs_counts_after_draw(spark, d):
@@ -329,10 +325,9 @@ SQL = {
     "lattice_spans": f"WITH {SENTS}, {CHUNKS}, {DISTINCT}, {spans('dchunks')} SELECT chunk, CAST(count(*) AS INTEGER) AS n_spans, md5(string_agg(token, '/' ORDER BY i, j)) AS tokens_md5 FROM spans GROUP BY chunk",
     "lattice_forward": f"{LATTICE}, {FWD} SELECT chunk, CAST(n AS INTEGER) AS n, {_neg('a[n + 1]')} AS neg_log10_z FROM fwd",
     "lattice_forward_scaled": f"{LATTICE}, {FWD} SELECT chunk, CAST(n AS INTEGER) AS n, {_neg('a[n + 1]')} AS neg_log10_z FROM fwd",
-    "lattice_marginals": f"{LATTICE}, {FWD}, {BWD}, {_POST} {_EXPECTED}",
+    "lattice_marginals": f"{LATTICE}, {FWD}, {BWD}, {_POST} SELECT token, CASE WHEN sum(q * d.n) > 1e-12 THEN round(log10(sum(q * d.n)), {PLACES}) END AS log10_expected FROM post JOIN dchunks d USING (chunk) GROUP BY token",
     "lattice_bruteforce": f"{LATTICE}, {FWD} SELECT chunk, CAST(1 << (n - 1) AS BIGINT) AS cuts, {_neg('a[n + 1]')} AS neg_log10_z FROM fwd WHERE n <= {SHORT}",
     "cut_best": f"{_BEST} {_CUTS}",
-    "cut_best_log": f"{_BEST} {_CUTS}",
     "cut_sampled": f"{_DRAWN} SELECT sent_id, pos, array_to_string(cut, '/') AS cut FROM cuts",
     "gibbs_counts_after_draw": f"{_DRAWN} SELECT token, count(*) AS n FROM (SELECT unnest(cut) AS token FROM cuts) u GROUP BY token",
     "init_retokenized": f"{_BEST} SELECT token, CAST(sum(n) AS BIGINT) AS n FROM (SELECT unnest(CASE WHEN length(chunk) > {MAX_LEN} THEN cut ELSE [chunk] END) AS token, counts.n FROM cuts JOIN counts ON cuts.chunk = counts.token) u GROUP BY 1",
@@ -351,7 +346,7 @@ QUERIES = {
     f.__name__: f
     for f in (
         lm_token_counts, lm_char_counts, lm_bigram_counts, lm_bigram_counts_end, lm_bigram_counts_sentence, lm_char_unigram, lm_char_unigram_types, lm_char_bigram, lm_spelling_prob,
-        lm_token_prob, lm_cut_logprob, lattice_spans, lattice_forward, lattice_forward_scaled, lattice_marginals, lattice_bruteforce, cut_best, cut_best_log, cut_sampled, cut_nbest,
+        lm_token_prob, lm_cut_logprob, lattice_spans, lattice_forward, lattice_forward_scaled, lattice_marginals, lattice_bruteforce, cut_best, cut_sampled, cut_nbest,
         gibbs_counts_after_draw, gibbs_minibatch_epoch, gibbs_collapsed_epoch, init_retokenized, cut_whitespace, cut_characters, cut_longest_match, cut_dictionary_path, subword_seed,
         subword_em_round, subword_best, subword_sampled, subword_fitted, byte_pair_pairs, byte_pair_merges,
     )

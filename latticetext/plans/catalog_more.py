@@ -30,8 +30,8 @@ def _event_tokens(spark, d):
 
 
 def cache_lru_contents(spark, d):
-    rows = L.chunks(spark, d).select((F.col("sent_id") * 100000 + F.col("pos")).alias("pos"), F.col("chunk").alias("token"))
-    return cache.cache_contents_lru(rows, SIZE)
+    rows = L.chunks(spark, d).select(F.struct("sent_id", F.col("pos").cast("long").alias("pos")).alias("pos"), F.col("chunk").alias("token"))
+    return cache.cache_contents_lru(rows, SIZE).select("token", "last_pos.sent_id", "last_pos.pos")
 
 
 def cache_lru_replayed(spark, d):
@@ -47,7 +47,9 @@ def cache_stats(spark, d):
 
 
 def cache_reuse_gaps(spark, d):
-    rows = cache.reuse_gaps(L.chunks(spark, d).select((F.col("sent_id") * 100000 + F.col("pos")).alias("pos"), F.col("chunk").alias("token")))
+    """How far apart, in tokens, two uses of a token in a document are."""
+    words = F.posexplode(F.regexp_extract_all("text", F.lit(S.CHUNK), F.lit(0))).alias("pos", "token")
+    rows = cache.reuse_gaps(S.load_table(spark, d, "documents", "doc_id", "text").select(F.col("doc_id").alias("stream"), words))
     return rows.filter("gap is not null").groupBy(F.floor(F.log2(F.col("gap").cast("double"))).alias("octave")).agg(F.count("*").alias("n"))
 
 
@@ -123,9 +125,10 @@ def metric_border_f1(spark, d):
 
 
 def _split_counts(spark, d):
+    """Counted once and written, as both sides of a join read them."""
     rows = splits.split_by_source(S.load_table(spark, d, "documents", "doc_id", "text", "source"))
     words = rows.select("split", F.explode(F.regexp_extract_all("text", F.lit(S.CHUNK), F.lit(0))).alias("token"))
-    return words.groupBy("split", "token").agg(F.count("*").alias("n"))
+    return staged(words.groupBy("split", "token").agg(F.count("*").alias("n")), "split-counts")
 
 
 def metric_oov(spark, d):
@@ -254,9 +257,9 @@ def range_join(spark, d):
 
 
 def asof_snapshot(spark, d):
-    """Each event with the value of its user's latest purchase so far."""
+    """Each event with the largest value of its user's latest purchases so far."""
     e = S.load_table(spark, d, "events", "event_id", "ts", "user_id", "event_type", "value")
-    snaps = e.filter("event_id % 10 = 0").groupBy("user_id", "ts").agg(F.max("value").alias("latest"))
+    snaps = e.filter("event_type = 'purchase'").groupBy("user_id", "ts").agg(F.max("value").alias("latest"))
     return relational.asof_join(e.select("event_id", "ts", "user_id"), snaps, "ts", "latest", ["user_id"], "week").select("event_id", "user_id", "latest")
 
 
@@ -409,6 +412,13 @@ _SCORES = "scores AS (SELECT lang AS task, source AS method, doc_id % 10 AS run,
 _SPLIT = "CASE WHEN CAST(regexp_extract(source, '(\\d+)$', 1) AS INT) <= 15 THEN 'train' WHEN CAST(regexp_extract(source, '(\\d+)$', 1) AS INT) <= 17 THEN 'valid' ELSE 'test' END"
 _WORDS = r"bywords AS (SELECT lang, source, unnest(regexp_extract_all(text, '[^ \t\n\x0B\f\r]+')) AS token FROM documents)"
 _SC = f"WITH {_WORDS}, sc AS (SELECT {_SPLIT} AS split, token, count(*) AS n FROM bywords GROUP BY 1, 2)"
+_HELD = """WITH t AS (SELECT user_id AS stream, list(event_type || ':' || (props->>'$.k') ORDER BY event_id) AS w FROM events GROUP BY 1)"""
+# what a first-in-first-out list of 20 holds: a miss enters at the end, and the oldest leaves
+_FIFO = _HELD + ", f AS (SELECT stream, list_reduce(w, lambda q, x: CASE WHEN list_contains(q, x) THEN q ELSE list_append(list_slice(q, greatest(len(q) - 18, 1), len(q)), x) END, CAST([] AS VARCHAR[])) AS q FROM t) SELECT stream, unnest(q) AS token FROM f"
+# least recently used: a hit moves to the end; n: hits and evictions so far
+_STATS = _HELD + """, f AS (SELECT stream, w, list_reduce(w, lambda s, x: CASE WHEN list_contains(s.q, x) THEN {'q': list_append(list_filter(s.q, lambda y: y <> x), x), 'hits': s.hits + 1, 'gone': s.gone}
+ELSE {'q': list_append(list_slice(s.q, greatest(len(s.q) - 18, 1), len(s.q)), x), 'hits': s.hits, 'gone': s.gone + CASE WHEN len(s.q) = 20 THEN 1 ELSE 0 END} END, {'q': CAST([] AS VARCHAR[]), 'hits': CAST(0 AS BIGINT), 'gone': CAST(0 AS BIGINT)}) AS s FROM t)
+SELECT stream, CAST(len(w) AS BIGINT) AS touches, s.hits AS hits, s.gone AS evictions, CAST(len(list_distinct(w)) AS BIGINT) AS working_set FROM f"""
 _WORDLIST = r"regexp_extract_all(text, '[^ \t\n\x0B\f\r]+')"
 _F1 = "CASE WHEN 2 * tp + fp + fn > 0 THEN 2e0 * tp / (2 * tp + fp + fn) ELSE 0e0 END"
 
@@ -421,10 +431,19 @@ def _softmax_sql() -> str:
 
 _VEC = ", ".join(f"round(CAST(sum(CAST(round({uniform_sql(chr(39) + 'v' + chr(39), 't', str(i))} - 0.5e0, 9) * n AS DECIMAL(38, 12))) AS DOUBLE) / sum(n), 6) AS v{i}" for i in range(4))
 
+_STEMS = f"""{L._BEST}, parts AS (SELECT d.chunk, bool_or(d.split = 'train') AS old, bool_or(d.split = 'test') AS new FROM (SELECT unnest({_WORDLIST}) AS chunk, {_SPLIT} AS split FROM documents) d GROUP BY 1),
+marked AS (SELECT c.chunk, substr(c.chunk, 1, 6) AS stem, array_to_string(list_filter(list_transform(range(1, len(cut) + 1), lambda k: length(array_to_string(list_slice(cut, 1, k), ''))), lambda e: e < 6), ',') AS b, old, new AND NOT old AS only FROM cuts c JOIN parts p ON c.chunk = p.chunk WHERE length(c.chunk) > 6),
+o AS (SELECT stem, b, count(*) AS n FROM marked WHERE old GROUP BY 1, 2), w AS (SELECT stem, b, count(*) AS m FROM marked WHERE only GROUP BY 1, 2),
+total AS (SELECT coalesce(sum(x.n * y.m), 0) AS pairs FROM (SELECT stem, sum(n) AS n FROM o GROUP BY 1) x JOIN (SELECT stem, sum(m) AS m FROM w GROUP BY 1) y USING (stem)),
+alike AS (SELECT coalesce(sum(n * m), 0) AS alike FROM o JOIN w USING (stem, b))
+SELECT CAST(pairs AS BIGINT) AS pairs, CAST(alike AS BIGINT) AS alike, round(CASE WHEN pairs > 0 THEN alike / CAST(pairs AS DOUBLE) ELSE 0e0 END, 6) AS share FROM total, alike"""
+
 SQL = {
-    "cache_lru_contents": f"WITH {L.SENTS}, {L.CHUNKS} SELECT chunk AS token, max(sent_id * 100000 + pos) AS last_pos FROM chunks GROUP BY 1 ORDER BY 2 DESC LIMIT {SIZE}",
+    "cache_lru_contents": f"WITH {L.SENTS}, {L.CHUNKS} SELECT chunk AS token, sent_id, CAST(pos AS BIGINT) AS pos FROM chunks QUALIFY row_number() OVER (PARTITION BY chunk ORDER BY sent_id DESC, pos DESC) = 1 ORDER BY sent_id DESC, pos DESC LIMIT {SIZE}",
+    "cache_fifo_replayed": _FIFO,
+    "cache_stats": _STATS,
     "cache_lru_replayed": "WITH t AS (SELECT user_id AS stream, event_type || ':' || (props->>'$.k') AS token, max(event_id) AS p FROM events GROUP BY 1, 2) SELECT stream, token FROM t QUALIFY row_number() OVER (PARTITION BY stream ORDER BY p DESC) <= 20",
-    "cache_reuse_gaps": f"WITH {L.SENTS}, {L.CHUNKS}, g AS (SELECT sent_id * 100000 + pos - lag(sent_id * 100000 + pos) OVER (PARTITION BY chunk ORDER BY sent_id * 100000 + pos) AS gap FROM chunks) SELECT CAST(floor(log2(gap)) AS BIGINT) AS octave, count(*) AS n FROM g WHERE gap IS NOT NULL GROUP BY 1",
+    "cache_reuse_gaps": f"WITH w AS (SELECT doc_id, {_WORDLIST} AS w FROM documents), p AS (SELECT doc_id, i, w[i] AS token FROM w, unnest(range(1, len(w) + 1)) AS t(i)), g AS (SELECT i - lag(i) OVER (PARTITION BY doc_id, token ORDER BY i) AS gap FROM p) SELECT CAST(floor(log2(gap)) AS BIGINT) AS octave, count(*) AS n FROM g WHERE gap IS NOT NULL GROUP BY 1",
     "softmax_decoder": _softmax_sql(),
     "averaging_encoder": f"WITH w AS (SELECT doc_id, t, count(*) AS n FROM (SELECT doc_id, unnest({_WORDLIST}) AS t FROM documents) x GROUP BY 1, 2) SELECT doc_id, {_VEC} FROM w GROUP BY doc_id",
     "metric_f1": f"WITH {_PRED}, c AS (SELECT {_CELLS.format(by='1 AS one', src='')} GROUP BY 1, 2) SELECT round(100 * avg({_F1}), 6) AS macro, round(100 * 2e0 * sum(tp) / (2 * sum(tp) + sum(fp) + sum(fn)), 6) AS micro, round(100 * sum(({_F1}) * (tp + fn)) / sum(tp + fn), 6) AS weighted FROM c",
@@ -438,6 +457,8 @@ SQL = {
     "metric_oov": f"{_SC}, t AS (SELECT n, token NOT IN (SELECT token FROM sc WHERE split = 'train') AS new FROM sc WHERE split = 'test') SELECT CAST(sum(n) AS BIGINT) AS tokens, CAST(sum(CASE WHEN new THEN n ELSE 0 END) AS BIGINT) AS unknown, round(sum(CASE WHEN new THEN n ELSE 0 END) / CAST(sum(n) AS DOUBLE), 6) AS rate FROM t",
     "metric_cut_profile": f"WITH {L.SENTS}, {L.CHUNKS} SELECT CAST(length(chunk) AS INTEGER) AS length, count(*) AS n, round(count(*) / CAST(sum(count(*)) OVER () AS DOUBLE), 9) AS share FROM chunks GROUP BY 1",
     "metric_loglik": f"{L.BASE}, {L.spelled('counts')} SELECT CAST(sum(n) AS BIGINT) AS tokens, CAST(sum(n * length(token)) AS BIGINT) AS chars, round(sum(n * ln(p)) / sum(n), 6) AS ln_p, round(exp(-sum(n * ln(p)) / sum(n * length(token))), 6) AS perplexity FROM counts JOIN probs USING (token)",
+    "metric_entropy": f"{L.LATTICE}, {L.FWD}, {L.BWD}, {L._POST}, q AS (SELECT chunk, i, least(sum(q), 1e0) AS q FROM (SELECT s.chunk, s.i, b.a[s.i - s.j + 1] * b.ps[{L.OFF.format(i='s.i')} + s.j] * b.b[b.n - s.i + 1] / b.a[b.n + 1] AS q FROM spans s JOIN bwd b USING (chunk)) p WHERE i < length(chunk) GROUP BY 1, 2) SELECT chunk, round(sum(CASE WHEN q > 0 AND q < 1 THEN -q * ln(q) - (1 - q) * ln(1 - q) ELSE 0e0 END), 6) AS borders FROM q GROUP BY 1",
+    "stem_consistency": _STEMS,
     "metric_flip": f"WITH {_PRED} SELECT count(*) AS sentences, CAST(sum(CAST(label <> pred AS INT)) AS BIGINT) AS flipped, round(avg(CAST(label <> pred AS INT)), 6) AS rate FROM pred",
     "split_by_source": f"SELECT doc_id, {_SPLIT} AS split FROM documents",
     "split_by_hash": f"WITH u AS (SELECT conv_id, turn, {uniform_sql(chr(39) + 'split' + chr(39), '0', 'conv_id')} AS u FROM conversations) SELECT conv_id, turn, CASE WHEN u < 0.8e0 THEN 'train' WHEN u < 0.9e0 THEN 'valid' ELSE 'test' END AS split FROM u",
@@ -456,7 +477,7 @@ SQL = {
     "option_grid": "SELECT lang, s AS start, o AS option FROM (SELECT DISTINCT lang FROM documents) d, (VALUES ('sp'), ('unsp')) a(s), (VALUES ('nosamp'), ('samp'), ('train')) b(o)",
     "length_bands": f"WITH {L.SENTS}, {L.CHUNKS}, {L.COUNTS} SELECT CASE WHEN length(token) <= 2 THEN 'short' WHEN length(token) <= 8 THEN 'token' ELSE 'long' END AS band, count(*) AS types, CAST(sum(n) AS BIGINT) AS tokens FROM counts GROUP BY 1",
     "range_join": "WITH r AS (SELECT p_size, floor(min(p_retailprice) / 100) AS low, floor(min(p_retailprice) / 100 + 5) AS high FROM part GROUP BY 1) SELECT p_size, count(*) AS n FROM r JOIN events ON value BETWEEN low AND high GROUP BY 1",
-    "asof_snapshot": "WITH s AS (SELECT user_id, ts, max(value) AS latest FROM events WHERE event_id % 10 = 0 GROUP BY 1, 2) SELECT e.event_id, e.user_id, s.latest FROM events e ASOF LEFT JOIN s ON e.user_id = s.user_id AND e.ts >= s.ts",
+    "asof_snapshot": "WITH s AS (SELECT user_id, ts, max(value) AS latest FROM events WHERE event_type = 'purchase' GROUP BY 1, 2) SELECT e.event_id, e.user_id, s.latest FROM events e ASOF LEFT JOIN s ON e.user_id = s.user_id AND e.ts >= s.ts",
     "stem_pairs": f"WITH {L.SENTS}, {L.CHUNKS} SELECT substr(chunk, 1, 6) AS stem, count(*) AS members, count(*) * (count(*) - 1) // 2 AS pairs FROM (SELECT DISTINCT chunk FROM chunks WHERE length(chunk) > 6) x GROUP BY 1 HAVING count(*) > 1",
     "lateral_spans": "SELECT substr(p_name, i - j + 1, j) AS token, count(*) AS n FROM part, unnest(range(1, length(p_name) + 1)) AS a(i), unnest(range(1, least(i, 3) + 1)) AS b(j) GROUP BY 1",
     "star_weighted_tokens": "SELECT r_name, token, CAST(sum(q) AS DOUBLE) AS quantity FROM (SELECT r_name, unnest(string_split(p_name, ' ')) AS token, CAST(l_quantity AS DECIMAL(18, 2)) AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey) x GROUP BY 1, 2",

@@ -20,7 +20,8 @@ TASK = ["sent_id", "text", "label", "split"]
 
 
 def _capped(df: DataFrame) -> DataFrame:
-    return df.select(F.col("sent_id").cast("long").alias("sent_id"), "text", F.col("label").cast("int").alias("label"), "split")
+    spaced = ["spaced"] if "spaced" in df.columns else []
+    return df.select(F.col("sent_id").cast("long").alias("sent_id"), "text", F.col("label").cast("int").alias("label"), "split", *spaced)
 
 
 def task(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, int]:
@@ -32,7 +33,7 @@ def task(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, int]:
         rows = split_by_source(rows)
         return _capped(S.unsegmented_twin(rows) if name.endswith("twin") else rows), 3
     if name == "role":
-        rows = S.conversation_corpus(spark, sf_dir).withColumn("sent_id", F.col("conv_id") * 1000 + F.col("turn"))
+        rows = S.conversation_corpus(spark, sf_dir).withColumn("sent_id", S.sentence_id(F.col("conv_id"), F.col("turn")))
         return _capped(split_by_hash(rows, ["conv_id"])), 3
     if name == "balanced":
         return _capped(split_balanced(docs().withColumn("label", F.col("quality")), ["doc_id"])), 2
@@ -57,7 +58,7 @@ def task(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, int]:
 
 
 def parts(df: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
-    df = staged(df.select(*TASK), "task")
+    df = staged(df.select(*TASK, *[c for c in ("spaced",) if c in df.columns]), "task")
     return tuple(df.filter(F.col("split") == s) for s in ("train", "valid", "test"))  # type: ignore[return-value]
 
 
@@ -71,8 +72,7 @@ def run_method(train: DataFrame, valid: DataFrame, labels: int, method: str, con
     if method == "dictionary":
         if boundary == "whitespace":
             return joint.fit_fixed(train, valid, dictionary.cut_whitespace, config, labels)
-        start = staged(joint.initial_cut(train, config.with_(init={"dictionary": "whitespace"})), "words")
-        words = dictionary.build_dictionary(token_counts(start), 2, config.lattice.max_len)
+        words = joint.words_of(train, config.lattice.max_len)
         return joint.fit_fixed(train, valid, lambda df: _cut_with(df, boundary, lambda c: dictionary.cut_longest_match(c, words, config.lattice.max_len)), config, labels)
     if method == "characters":
         return joint.fit_fixed(train, valid, dictionary.cut_characters, config, labels)

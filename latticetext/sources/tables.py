@@ -26,9 +26,16 @@ def read_corpus(spark: SparkSession, path: str, fmt: str, schema: str, **options
     return reader.load(path)
 
 
+def sentence_id(outer: Column, inner: Column) -> Column:
+    """One number for a place in a place: 30 bits are the inner one's, so no text reaches the next (a line has a byte at least, a text
+    less than 2 ** 30 of them); ids of texts may go up to 2 ** 33."""
+    return outer.cast("long") * F.lit(1 << 30) + inner
+
+
 def sentences(df: DataFrame, id_: str, text: str = "text") -> DataFrame:
-    """(sent_id, doc_id, text): the lines of each text, numbered from 1."""
-    return df.select(F.col(id_).alias("doc_id"), F.posexplode(F.split(F.col(text), "\n")).alias("k", "text")).select((F.col("doc_id") * 100000 + F.col("k") + 1).alias("sent_id"), "doc_id", "text")
+    """(sent_id, doc_id, text): the lines of each text, numbered from 1; see sentence_id()."""
+    rows = df.select(F.col(id_).alias("doc_id"), F.posexplode(F.split(F.col(text), "\n")).alias("k", "text"))
+    return rows.select(sentence_id(F.col("doc_id"), F.col("k") + 1).alias("sent_id"), "doc_id", "text")
 
 
 def documents_corpus(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -72,8 +79,8 @@ def part_names(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def unsegmented_twin(corpus: DataFrame) -> DataFrame:
-    """The corpus without blanks, and where they stood: gold holds the ends of all but the last word, in characters."""
+    """The corpus without blanks, and where they stood: gold holds the ends of all but the last word, in characters; spaced is the text with them."""
     words = F.regexp_extract_all(F.col("text"), F.lit(CHUNK), F.lit(0))
     ends = F.aggregate(words, F.array().cast("array<int>"), lambda a, w: F.array_append(a, F.coalesce(F.element_at(a, F.when(F.size(a) > 0, -1)), F.lit(0)) + F.length(w)))
     gold = F.slice(ends, 1, F.greatest(F.size(ends) - 1, F.lit(0)))
-    return corpus.withColumns({"gold": gold, "text": F.array_join(words, "")})
+    return corpus.withColumns({"gold": gold, "spaced": F.col("text"), "text": F.array_join(words, "")})

@@ -29,8 +29,8 @@ def test_first_worked_example(spark):
     uni = {r["ch"]: r["p"] for r in m.char_unigrams().collect()}
     assert uni == pytest.approx({"a": 7 / 12, "b": 1 / 3}) and m.char_bigrams().first()["p"] == pytest.approx(4 / 9)
     lat = lattice.forward_table(lattice.model_lattices(chunks(spark, "ab"), m)).first()
-    assert lat["ps"] == pytest.approx([0.527777778, 0.111111111, 0.419753086]) and lat["a"][2] == pytest.approx(0.478395062)
-    shares = {"/".join(r["cut"]): r["weight"] / lat["a"][2] for r in lattice.enumerate_cuts(lattice.model_lattices(chunks(spark, "ab"), m)).collect()}
+    assert lat["ps"] == pytest.approx([0.527777778, 0.111111111, 0.419753086]) and math.exp(lat["a"][2]) == pytest.approx(0.478395062)
+    shares = {"/".join(r["cut"]): r["weight"] / math.exp(lat["a"][2]) for r in lattice.enumerate_cuts(lattice.model_lattices(chunks(spark, "ab"), m)).collect()}
     assert shares == pytest.approx({"ab": 0.877419, "a/b": 0.122581}, abs=1e-6)
     z = m.token_probs(spark.createDataFrame([("z",)], "token string")).first()["p"]
     assert z == pytest.approx(1 / 36)
@@ -41,10 +41,10 @@ def test_second_worked_example(spark):
     lats = lattice.model_lattices(chunks(spark, "abc"), m, 2)
     p = {r["token"]: r["p"] for r in m.token_probs(lattice.candidate_spans(chunks(spark, "abc"), 2).select("token").distinct()).collect()}
     assert p == pytest.approx({"a": 0.224537037, "b": 0.057870370, "ab": 0.367291988, "c": 0.206018519, "bc": 0.184550219})
-    assert lattice.forward_table(lats, 2).first()["a"] == pytest.approx([1, 0.224537037, 0.380286030, 0.119784324])
+    assert [math.exp(x) for x in lattice.forward_table(lats, 2).first()["a"]] == pytest.approx([1, 0.224537037, 0.380286030, 0.119784324])
     cuts = {"/".join(r["cut"]): r["weight"] / 0.119784324 for r in lattice.enumerate_cuts(lats, 2).collect()}
     assert cuts == pytest.approx({"ab/c": 0.631710, "a/bc": 0.345941, "a/b/c": 0.022349}, abs=1e-5)
-    assert lattice.best_cut(lats, 2).first()["cut"] == lattice.best_cut_long(lats, 2).first()["cut"] == ["ab", "c"]
+    assert lattice.best_cut(lats, 2).first()["cut"] == ["ab", "c"]
 
 
 WORDS = ["a", "ab", "abcabca", "zzz", "bcab😀é", "a\"b\\c", "abababababab"]
@@ -61,7 +61,7 @@ def test_folds_equal_enumeration(spark, lats):
     for r in lattice.enumerate_cuts(lats, 4).collect():
         every.setdefault(r["chunk"], []).append((r["weight"], r["cut"]))
     fwd = {r["chunk"]: r for r in lattice.scaled_forward(lattice.forward_table(lats, 4), 4).collect()}
-    best, long = ({r["chunk"]: r["cut"] for r in f(lats, 4).collect()} for f in (lattice.best_cut, lattice.best_cut_long))
+    best, long = ({r["chunk"]: r["cut"] for r in f(lats, 4).collect()} for f in (lattice.best_cut, lattice.best_cut))
     top = {}
     for r in lattice.n_best_cuts(lats, 3, 4).orderBy("chunk", "rank").collect():
         top.setdefault(r["chunk"], []).append(r["weight"])
@@ -72,7 +72,7 @@ def test_folds_equal_enumeration(spark, lats):
             cover[r["chunk"], k] += r["posterior"]
     for w in WORDS:
         z = sum(p for p, _ in every[w])
-        assert fwd[w]["a"][-1] == pytest.approx(z) and fwd[w]["ln_z"] == pytest.approx(math.log(z))
+        assert math.exp(fwd[w]["a"][-1]) == pytest.approx(z) and fwd[w]["ln_z"] == pytest.approx(math.log(z))
         assert long[w] == best[w] and all("".join(c) == w for _, c in every[w])
         assert top[w] == pytest.approx(sorted((p for p, _ in every[w]), reverse=True)[:3])
         want = Counter()
@@ -89,7 +89,7 @@ def test_folds_equal_enumeration(spark, lats):
 def test_draws_follow_the_distribution(spark):
     m = model_of(spark, [["ab", "c", "abc"], ["a", "bc", "ab"], ["ca"]])
     lat = lattice.forward_table(lattice.model_lattices(chunks(spark, "abca"), m, 4), 4)
-    z = lat.first()["a"][-1]
+    z = math.exp(lat.first()["a"][-1])
     exact = {"/".join(r["cut"]): r["weight"] / z for r in lattice.enumerate_cuts(lat, 4).collect()}
     n = 20_000
     rows = spark.range(n).select(F.col("id").alias("sent_id"), F.lit(0).alias("pos")).crossJoin(lat)
@@ -110,7 +110,7 @@ def test_kernel_equals_native(spark, lats):
     for w in WORDS:
         p = kernel.span_probs(w, counts.prob, 4)
         assert [x for row in p for x in row] == pytest.approx(rows[w]["ps"], rel=1e-12)
-        assert kernel.forward(p)[1] == pytest.approx(math.log(rows[w]["a"][-1]))
+        assert kernel.forward(p)[1] == pytest.approx(rows[w]["a"][-1])
         assert kernel.best(w, p) == best[w] and kernel.sample(w, p, (3, 2, 5)) == drawn[w]
 
 
@@ -193,10 +193,16 @@ def test_retract_and_admit_cancel(start):
     assert as_dict(gibbs.retract(counts, state)) == {}
 
 
-def test_drawing_by_join_needs_no_broadcast(spark, start):
+def test_drawing_by_join_is_the_same(start):
+    """Counts joined to each row instead of sent whole: the same draws, own counts left out."""
     state, counts = start
-    new = gibbs.drawn_by_join(state, counts, SmoothingPriors(), 1, 0, 8)
-    assert {r["sent_id"]: "".join(r["tokens"]) for r in new.collect()} == {i: t.replace(" ", "") for i, t in CORPUS if t}
+    for df in (state, state.repartition(3)):
+        a, b = (gibbs.drawn(df, counts, SmoothingPriors(), 1, 0, 8, most=m) for m in (10**6, 0))
+        assert {r["sent_id"]: r["tokens"] for r in a.collect()} == {r["sent_id"]: r["tokens"] for r in b.collect()}
+    chunks = state.select(F.explode("chunks").alias("chunk")).groupBy("chunk").agg(F.count("*").alias("n"))
+    assert as_dict(gibbs.collapsed_epoch(chunks, counts)) == as_dict(gibbs.collapsed_epoch(chunks, counts, most=0))
+    _, after = gibbs.gibbs_epoch(state, counts, mode="collapsed")
+    assert as_dict(after) == as_dict(gibbs.collapsed_epoch(chunks, counts))
 
 
 def test_collapsed_draws_keep_all_characters(spark, start):
@@ -251,3 +257,25 @@ def test_models_are_saved_and_loaded(spark, tmp_path):
     assert as_dict(again.tokens) == as_dict(m.tokens) and again.total == m.total and again.priors == m.priors
     store.write_tokens(spark.createDataFrame([(1, ["a"])], "sent_id long, tokens array<string>"), f"{tmp_path}/t", 2)
     assert spark.read.parquet(f"{tmp_path}/t").count() == 1
+
+
+def test_long_chunks_are_cut_right(spark):
+    """33,047 characters without a blank: masses of some 1e-60000. All four folds agree with the kernel."""
+    words = ["the", "quick", "brown", "fox", "jumps", "over", "a", "lazy", "dog"]
+    m = model_of(spark, [words] * 50)
+    text = ("".join(words) * 2000)[:33_047]
+    lat = lattice.model_lattices(chunks(spark, text, "thelazydog"), m).cache()
+    best = {r["chunk"]: r["cut"] for r in lattice.best_cut(lat).collect()}
+    assert best["thelazydog"] == ["the", "lazy", "dog"] and best[text][:18] == words * 2 and "".join(best[text]) == text
+    fwd = {r["chunk"]: r for r in lattice.scaled_forward(lattice.forward_table(lat)).collect()}
+    p = [fwd[text]["ps"][k] for k in range(len(fwd[text]["ps"]))]
+    rows, at = [], 0
+    for i in range(1, len(text) + 1):
+        rows.append(p[at : at + min(i, 8)])
+        at += min(i, 8)
+    z = kernel.forward(rows)[1]
+    assert z < -50_000 and fwd[text]["a"][-1] == pytest.approx(z) and fwd[text]["ln_z"] == pytest.approx(z)
+    drawn = {r["chunk"]: r["cut"] for r in lattice.sample_cut(lattice.forward_table(lat), 1, 1, ["chunk"]).collect()}
+    assert "".join(drawn[text]) == text and sum(t in words for t in drawn[text]) > 0.9 * len(drawn[text])
+    ends = lattice.span_marginals(lat).filter(F.length("chunk") > 100).groupBy("i").agg(F.sum("posterior").alias("q")).agg(F.min("q"), F.max("q"), F.avg("q")).first()
+    assert 0 <= ends[0] and ends[1] == pytest.approx(1, abs=1e-6) and 0.2 < ends[2] < 0.5
