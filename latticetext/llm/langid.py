@@ -2,15 +2,16 @@
 
 A text is the counts of its two- and three-byte runs, lower-cased, all but letters blank, hashed into DIMS places, times their
 inverse document frequency, scaled to length one. Each language has CENTROIDS means of such vectors, from spherical k-means;
-the language is that of the centroid of largest cosine. A text further from every centroid than REJECT times the distance that
-the language's own sample reaches is rejected.
+the language is that of the centroid of largest cosine. A text further from every centroid than its language's reach is rejected.
 
-The fit takes, of each language, about PER_LANGUAGE of the documents allowed, and about SAMPLE in all, by a hash of the id;
-everything else reads every row whole.
+Document frequencies are counted over all documents allowed, and a language's reach is the distance that REACH of all its allowed
+documents keep within, plus MARGIN, but FLOOR at least, which is for languages of few documents. Only the centroids are fitted on a
+sample: of each language about PER_LANGUAGE of the documents allowed, and about SAMPLE in all, by a hash of the id (five a language
+where there are more than SAMPLE / 5 of them). Everything else reads every row whole.
 
 Cases: null texts and texts without a letter are `und` with score 0; ties go to the language first in code points; a table
-without any labelled row gives `und` throughout; repeated rows give equal rows; an empty table gives an empty table; other
-columns are ignored.
+without any labelled row gives `und` throughout; a very long text is counted whole, in memory in proportion to it; repeated rows give
+equal rows; an empty table gives an empty table; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,7 +27,8 @@ from pyspark.sql import functions as F
 
 from latticetext.llm.common import giving_back
 
-DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, REJECT, SMALL = 4096, 4, 500, 6000, 2.0, 0.1
+DIMS, CENTROIDS, PER_LANGUAGE, SAMPLE, SMALL = 4096, 4, 500, 6000, 0.1
+REACH, MARGIN, FLOOR, BINS = 0.999, 0.05, 0.4, 1000
 _LETTER = re.compile(r"[^\W\d_]")
 _BLANKED = np.array([i if i >= 128 or 97 <= i <= 122 else 32 for i in range(256)], np.uint32)
 
@@ -51,7 +53,7 @@ class Model:
     languages: list[str]  # of each centroid
     centroids: np.ndarray
     idf: np.ndarray
-    reach: dict[str, float]  # the largest distance of a language's sample from its nearest centroid
+    reach: dict[str, float]  # the distance from its nearest centroid within which a text is the language's
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float], list[bool]]:
         known = [bool(t and _LETTER.search(t)) and bool(self.languages) for t in texts]
@@ -64,7 +66,7 @@ class Model:
             for i, c, s in zip(at, best.tolist(), near.max(1).tolist()):
                 names[i] = self.languages[c]
                 scores[i] = min(1.0, max(0.0, s))
-                rejected[i] = 1 - s > min(0.98, REJECT * self.reach[names[i]])
+                rejected[i] = 1 - s > self.reach[names[i]]
         return names, scores, rejected
 
 
@@ -104,16 +106,56 @@ def fit(docs: DataFrame, allowed: Column, seed: int = 42) -> Model:
     got = rows.mapInPandas(giving_back(work), "label string, doc_id long, x binary").toPandas().sort_values(["label", "doc_id", "x"])
     if not len(got):
         return Model([], np.zeros((0, DIMS), np.float32), np.ones(DIMS, np.float32), {})
-    x = np.frombuffer(b"".join(got["x"]), np.float32).reshape(-1, DIMS)
-    idf = np.log((1 + len(x)) / (1 + (x > 0).sum(0))).astype(np.float32) + 1
-    x = _scaled(x * idf)
-    names, parts, reach = [], [], {}
+    known = docs.filter(allowed & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "text")
+    idf = _idf(known)
+    x = _scaled(np.frombuffer(b"".join(got["x"]), np.float32).reshape(-1, DIMS) * idf)
+    names, parts = [], []
     for name, at in got.reset_index(drop=True).groupby("label").indices.items():
         c = _means(x[at], CENTROIDS, seed)
         names += [name] * len(c)
         parts.append(c)
-        reach[name] = float(1 - (x[at] @ c.T).max(1).min())
-    return Model(names, np.concatenate(parts).astype(np.float32), idf, reach)
+    model = Model(names, np.concatenate(parts).astype(np.float32), idf, dict.fromkeys(names, FLOOR))
+    return _reached(known, model)
+
+
+def _idf(known: DataFrame) -> np.ndarray:
+    """Inverse document frequencies over all rows; a task gives its DIMS counters, and they are summed by place."""
+
+    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        seen, n = np.zeros(DIMS, np.int64), 0
+        for f in frames:
+            for t in f["text"]:
+                seen += counts(t) > 0
+            n += len(f)
+        yield pd.DataFrame({"place": np.arange(-1, DIMS), "n": np.concatenate([[n], seen])})
+
+    rows = known.select("text").mapInPandas(giving_back(work), "place int, n long").groupBy("place").agg(F.sum("n").alias("n")).orderBy("place").toPandas()
+    n = rows["n"].to_numpy()
+    return (np.log((1 + n[0]) / (1 + n[1:])) + 1).astype(np.float32) if len(n) else np.ones(DIMS, np.float32)
+
+
+def _reached(known: DataFrame, model: Model) -> Model:
+    """The model with the reach of each language: a quantile of the distances of all its rows, in steps of 1 / BINS."""
+    sent = known.sparkSession.sparkContext.broadcast(model)
+    own = {name: np.array([n == name for n in model.languages]) for name in set(model.languages)}
+
+    def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        m = sent.value
+        for f in frames:
+            for at in range(0, len(f), 256):
+                part = f.iloc[at : at + 256]
+                part = part[part["lang"].isin(own.keys())]
+                if len(part):
+                    near = _scaled(np.stack([counts(t) for t in part["text"]]) * m.idf) @ m.centroids.T
+                    mine = np.stack([own[name] for name in part["lang"]])
+                    away = 1 - np.where(mine, near, -1).max(1)
+                    yield pd.DataFrame({"lang": part["lang"].to_numpy(), "bin": np.ceil(np.clip(away, 0, 1) * BINS).astype(np.int32)})
+
+    rows = known.mapInPandas(giving_back(work), "lang string, bin int").groupBy("lang", "bin").count().toPandas()
+    for name, g in rows.sort_values("bin").groupby("lang"):
+        total = np.cumsum(g["count"].to_numpy())
+        model.reach[name] = max(FLOOR, float(g["bin"].to_numpy()[np.searchsorted(total, REACH * total[-1])]) / BINS + MARGIN)
+    return model
 
 
 def identify(docs: DataFrame, model: Model) -> DataFrame:

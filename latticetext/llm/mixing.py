@@ -7,8 +7,9 @@ whole buckets of about BUCKET documents while they fit, and in the one bucket wh
 fit; one more when that comes nearer. So a source ends within half its target bucket's smallest left document.
 
 Cases: a null text has no words, a null source is a source of its own and comes last; a source without words has target 0;
-equal documents (doc_id, source, size) are taken together; an empty table gives an empty table; other columns are kept by
-mixed_documents() and ignored by mix_plan().
+equal rows are one entry with their number, of which any part may be taken once more, so many equal rows don't move a source off
+its target; null ids are ids like any other; ties in the seeded order go by doc_id and row; a very long text is one row whose words
+are counted in place; an empty table gives an empty table; other columns are kept by mixed_documents(), whatever their names.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import WORD, Stage
+from latticetext.llm.common import WORD, Stage, row_key
 
 BUCKET = 1_000
 #: Sources up to this many are broadcast (under 100 bytes each); beyond, the tables are joined by shuffle.
@@ -32,9 +33,15 @@ def _same(a, b):
 def source_targets(units: DataFrame, weights: tuple[float, ...], share: float, cap: float) -> DataFrame:
     """(source, source_size, n, weight, target) of units (source, words)."""
     sums = units.groupBy("source").agg(F.sum("words").alias("source_size"), F.count("*").alias("n"))
-    rank = F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())) - 1
-    ordered = sums.withColumn("weight", F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (rank % len(weights) + 1).cast("int")))
-    ordered = Stage(units.sparkSession, "sources").keep(ordered)
+    stage = Stage(units.sparkSession, "sources")
+    # the place of each source in order: ranges of sources are numbered by themselves, and what lies before a range is added
+    ranged = stage.keep(sums.repartitionByRange(F.col("source").isNull(), "source").withColumn("range", F.spark_partition_id()))
+    before = F.sum("count").over(Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1))
+    offsets = ranged.groupBy("range").count().select("range", F.coalesce(before, F.lit(0)).alias("offset"))  # a row for each range
+    inside = F.row_number().over(Window.partitionBy("range").orderBy(F.col("source").asc_nulls_last())) - 1
+    numbered = ranged.withColumn("inside", inside).join(offsets, "range").withColumn("rank", F.col("inside") + F.col("offset"))
+    ordered = numbered.withColumn("weight", F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.col("rank") % len(weights) + 1).cast("int")))
+    ordered = stage.keep(ordered.select("source", "source_size", "n", "weight"))
     budget = share * (ordered.agg(F.sum("source_size")).first()[0] or 0)
     most, level = F.col("source_size") * F.lit(float(cap)), 0.0
     while True:
@@ -50,32 +57,38 @@ def source_targets(units: DataFrame, weights: tuple[float, ...], share: float, c
     return ordered.withColumn("target", target.cast("double"))
 
 
+_NAMES = ["row", "doc_id", "source", "size", "many", "source_size", "target", "copies", "plus"]
+
+
 def _fill(f: pd.DataFrame) -> pd.DataFrame:
-    """The bucket in which a source's rest ends: documents that fit in seeded order, then the nearer of one more or none."""
-    f = f.sort_values(["r", "doc_id", "words"], kind="stable")
-    left, words = float(f["left"].iloc[0]), f["words"].to_numpy()
-    take = np.zeros(len(f), bool)
-    for i, w in enumerate(words.tolist()):
+    """The bucket in which a source's rest ends: rows that fit in seeded order, then the nearer of one more or none."""
+    f = f.sort_values(["r", "doc_id", "row"], kind="stable")
+    left, size, many = float(f["left"].iloc[0]), f["size"].to_numpy(), f["many"].to_numpy()
+    plus = np.zeros(len(f), np.int64)
+    for i, (w, m) in enumerate(zip(size.tolist(), many.tolist())):
         if 0 < w <= left:
-            take[i], left = True, left - w
-    open_ = np.flatnonzero(~take & (words > 0))
-    if len(open_) and words[i := open_[words[open_].argmin()]] < 2 * left:
-        take[i] = True
-    return f.assign(copies=f["copies"] + take)[["doc_id", "source", "size", "many", "source_size", "target", "copies"]]
+            plus[i] = min(m, int(left // w))
+            left -= int(plus[i]) * w
+    open_ = np.flatnonzero((plus < many) & (size > 0))
+    if len(open_) and size[i := open_[size[open_].argmin()]] < 2 * left:
+        plus[i] += 1
+    return f.assign(plus=plus)[_NAMES]
 
 
 def mix_plan(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share: float = 1.5, cap: float = 2.0, seed: int = 42) -> DataFrame:
-    """(doc_id, source, size, many, source_size, target, copies): how often each of `many` equal documents is taken."""
+    """(row, doc_id, source, size, many, source_size, target, copies, plus): how often each of `many` equal rows is taken, and how many of
+    them once more; row is row_key() of the whole row."""
     stage = Stage(docs.sparkSession, "mixing")
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    units = stage.keep(docs.select("doc_id", "source", size.alias("size")).groupBy("doc_id", "source", "size").agg(F.count("*").alias("many")))
+    units = docs.select(row_key(*docs.columns).alias("row"), "doc_id", "source", size.alias("size"))
+    units = stage.keep(units.groupBy("row", "doc_id", "source", "size").agg(F.count("*").alias("many")))
     units = units.withColumn("words", F.col("size") * F.col("many"))
     targets = stage.keep(source_targets(units, weights, share, cap)).withColumnRenamed("source", "of")
     few = targets.count() <= BROADCAST_SOURCES
     side = F.broadcast(targets) if few else targets
     buckets = F.greatest(F.lit(1), F.ceil(F.col("n") / BUCKET)).cast("long")
     whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long")
-    r = F.xxhash64(F.lit(seed), F.struct("doc_id"), F.struct("source"), "size")
+    r = F.xxhash64(F.lit(seed), "row")
     rows = units.join(side, _same(units["source"], targets["of"])).withColumns({"copies": whole, "r": r}).withColumn("bucket", F.pmod("r", buckets))
     rest = F.col("target") - F.col("copies") * F.col("source_size")
     sums = rows.groupBy("source", "bucket").agg(F.sum("words").alias("held"), F.first(rest).alias("rest"))
@@ -84,24 +97,24 @@ def mix_plan(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share: flo
     filled = stage.keep(filled)
     met = rows.join(filled, _same(rows["source"], filled["of2"]) & (rows["bucket"] == filled["bucket2"]))
     ends = (F.col("left") > 0) & (F.col("left") < F.col("held"))
-    names = ["doc_id", "source", "size", "many", "source_size", "target", "copies"]
-    extra = F.when(F.col("left") >= F.col("held"), F.lit(1)).otherwise(F.lit(0))
-    plain = met.filter(~ends).withColumn("copies", F.col("copies") + F.when(F.col("left") > 0, extra).otherwise(0)).select(*names)
-    last = met.filter(ends).groupBy("source", "bucket").applyInPandas(_fill, "doc_id long, source string, size long, many long, source_size long, target double, copies long")
+    plain = met.filter(~ends).withColumn("plus", F.when((F.col("left") > 0) & (F.col("left") >= F.col("held")), F.col("many")).otherwise(F.lit(0))).select(*_NAMES)
+    last = met.filter(ends).groupBy("source", "bucket").applyInPandas(_fill, "row long, doc_id long, source string, size long, many long, source_size long, target double, copies long, plus long")
     return plain.unionByName(last)
 
 
 def mix_counts(docs: DataFrame, **options) -> DataFrame:
     """(doc_id, size, source_size, target, taken) of every row."""
-    plan = mix_plan(docs, **options)
-    each = plan.withColumn("_", F.explode(F.sequence(F.lit(1), F.col("many").cast("int"))))
-    return each.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
+    each = mix_plan(docs.select("doc_id", "text", "source"), **options).withColumn("i", F.explode(F.sequence(F.lit(1).cast("long"), F.col("many"))))
+    times = F.col("copies") + (F.col("i") <= F.col("plus")).cast("long")
+    return each.select("doc_id", "size", "source_size", "target", (times * F.col("size")).alias("taken"))
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The documents as often as they are taken: rows with all their columns, none for those left out."""
-    plan = mix_plan(docs, **options).filter("copies > 0").select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("size").alias("__n"), F.col("copies").alias("__c"))
-    size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    sized = docs.withColumn("__size", size)
-    on = _same(sized["doc_id"], plan["__d"]) & _same(sized["source"], plan["__s"]) & (sized["__size"] == plan["__n"])
-    return sized.join(plan.hint("shuffle_hash"), on).withColumn("__i", F.explode(F.sequence(F.lit(1), F.col("__c").cast("int")))).select(*docs.columns)
+    names = docs.columns
+    times = (F.col("copies") * F.col("many") + F.col("plus")).cast("int")
+    plan = mix_plan(docs, **options).select("row", times.alias("times"), (F.col("many") > 1).alias("again")).filter("times > 0")
+    rows = docs.select(row_key(*names).alias("row"), F.struct(*[F.col(f"`{c}`") for c in names]).alias("whole"))
+    met = rows.join(plan.hint("shuffle_hash"), "row")
+    once = met.filter("not again").unionByName(met.filter("again").dropDuplicates(["row"]))
+    return once.select(F.explode(F.array_repeat("whole", F.col("times"))).alias("whole")).select(*[F.col("whole").getField(c).alias(c) for c in names])

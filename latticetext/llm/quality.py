@@ -4,9 +4,11 @@ A score is linear in FEATURES of the whole text. For pairs of a liked and a disl
 the difference of their features. The threshold is the quantile of scores below which the share of disliked labels falls;
 a logistic curve puts that quantile at 0.7, so a prediction of 1 is a score above the quantile.
 
-The fit takes about PER_CLASS labelled documents of each class, by a hash of the id, and PAIRS seeded pairs of them.
+The weights are fitted on about PER_CLASS labelled documents of each class, by a hash of the id, and PAIRS seeded pairs of them; the
+mean and spread of each feature and the threshold are those of all labelled documents allowed.
 
-Cases: null and empty texts are the text without words and get a score like any other; ties in score go to 1; labels of one kind
+Cases: null and empty texts are the text without words and get a score like any other; a very long text is one row whose words and
+pairs of words are counted in memory in proportion to it; ties in score go to 1; labels of one kind
 only, or none, give every text 0.7 or, if all are disliked, 0.3; repeated rows give equal rows; an empty table gives an empty
 table; other columns are ignored.
 """
@@ -23,6 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from latticetext.llm.common import Stage
 from latticetext.llm.langid import sample_of
 
 PER_CLASS, PAIRS, THRESHOLD = 3000, 60_000, 0.7
@@ -64,49 +67,52 @@ class Ranking:
         return 1 / (1 + np.exp(-np.clip(raw - self.cut + math.log(THRESHOLD / (1 - THRESHOLD)), -30, 30)))
 
 
-def bradley_terry(x: np.ndarray, liked: np.ndarray, disliked_share: float, seed: int = 42, ridge: float = 1e-3) -> Ranking:
-    """Newton steps on the logistic loss of pair differences."""
-    up, down = np.flatnonzero(liked), np.flatnonzero(~liked)
+def bradley_terry(x: np.ndarray, liked: np.ndarray, mean: np.ndarray, spread: np.ndarray, seed: int = 42, ridge: float = 1e-3) -> np.ndarray:
+    """Weights by Newton steps on the logistic loss of pair differences; none where one kind is missing."""
+    up, down, w = np.flatnonzero(liked), np.flatnonzero(~liked), np.zeros(x.shape[1])
     if not len(up) or not len(down):
-        only = len(down) > 0
-        return Ranking(np.zeros(x.shape[1]), np.zeros(x.shape[1]), np.ones(x.shape[1]), 2 * math.log(THRESHOLD / (1 - THRESHOLD)) if only else 0.0)
-    mean, spread = x.mean(0), x.std(0)
-    spread[spread < 1e-9] = 1.0
+        return w
     z = (x - mean) / spread
     rng = np.random.default_rng(seed)
     d = z[rng.choice(up, PAIRS)] - z[rng.choice(down, PAIRS)]
-    w = np.zeros(x.shape[1])
     for _ in range(25):
         p = 1 / (1 + np.exp(-np.clip(d @ w, -30, 30)))
         step = np.linalg.solve((d * (p * (1 - p))[:, None]).T @ d / len(d) + ridge * np.eye(len(w)), d.T @ (1 - p) / len(d) - ridge * w)
         w += step * min(1.0, 3.0 / max(np.abs(step).max(), 1e-12))
         if np.abs(step).max() < 1e-6:
             break
-    raw = z @ w
-    order = np.argsort(raw, kind="stable")
-    weight = np.where(liked, (1 - disliked_share) / len(up), disliked_share / len(down))[order]
-    at = min(int(np.searchsorted(np.cumsum(weight), disliked_share)), len(raw) - 1)
-    low = raw[order[max(at - 1, 0)]]
-    return Ranking(w, mean, spread, float((raw[order[at]] + low) / 2))
+    return w
 
 
 def fit(docs: DataFrame, labels: DataFrame, allowed: Column) -> Ranking:
     """Learns from labels (doc_id, quality) of allowed ids and the texts of docs."""
-    known = labels.filter(allowed & F.col("quality").isin(0, 1))
-    share = dict(known.groupBy("quality").count().collect())
-    ids = sample_of(known.select("doc_id", F.col("quality").alias("label")), PER_CLASS, 2 * PER_CLASS)
+    known = labels.filter(allowed & F.col("quality").isin(0, 1)).select("doc_id", F.col("quality").cast("int").alias("label"))
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            yield pd.DataFrame({"doc_id": f["doc_id"], "label": f["label"], "x": [features(t) for t in f["text"]]})
-
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id")
-    got = rows.mapInPandas(work, "doc_id long, label int, x array<double>").toPandas()
-    if not len(got):
-        k = len(features(""))
+            for at in range(0, len(f), 512):
+                part = f.iloc[at : at + 512]
+                yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "x": [features(t) for t in part["text"]]})
+
+    rows = docs.select("doc_id", "text").join(known, "doc_id").mapInPandas(work, "doc_id long, label int, x array<double>")
+    rows = Stage(docs.sparkSession, "quality").keep(rows)
+    k = len(features(""))
+    each = [F.col("x")[i] for i in range(k)]
+    sums = rows.agg(F.count("*"), F.sum("label"), *[F.avg(c) for c in each], *[F.stddev_pop(c) for c in each]).first()
+    n, liked = sums[0], sums[1] or 0
+    if not n:
         return Ranking(np.zeros(k), np.zeros(k), np.ones(k), 0.0)
-    got = got.sort_values(["doc_id", "label"], kind="stable")
-    return bradley_terry(np.stack(got["x"].to_numpy()), got["label"].to_numpy() == 1, share.get(0, 0) / max(1, sum(share.values())))
+    mean, spread = np.array(sums[2 : 2 + k], float), np.array(sums[2 + k :], float)
+    spread[spread < 1e-9] = 1.0
+    if liked in (0, n):
+        return Ranking(np.zeros(k), mean, spread, 0.0 if liked else 2 * math.log(THRESHOLD / (1 - THRESHOLD)))
+    sample = rows.join(F.broadcast(sample_of(rows.select("doc_id", "label"), PER_CLASS, 2 * PER_CLASS)), ["doc_id", "label"]).toPandas()
+    sample = sample.sort_values(["doc_id", "label"], kind="stable")
+    w = bradley_terry(np.stack(sample["x"].to_numpy()), sample["label"].to_numpy() == 1, mean, spread)
+    raw = sum((((c - float(m)) / float(s)) * float(v) for c, m, s, v in zip(each, mean, spread, w)), F.lit(0.0))
+    share = 1 - liked / n
+    low, high = rows.agg(F.percentile_approx(raw, [max(0.0, share - 1e-4), min(1.0, share + 1e-4)], 100_000)).first()[0]
+    return Ranking(w, mean, spread, float((low + high) / 2))
 
 
 def score_quality(docs: DataFrame, ranking: Ranking) -> DataFrame:

@@ -119,8 +119,18 @@ def test_mixing_is_water_filling(docs, odd, empty):
     assert mixing.mix_counts(empty).count() == 0 and mixing.mixed_documents(empty).count() == 0
 
 
+def test_many_equal_rows_stay_near_the_target(spark):
+    """100 equal rows without id and 100 others of ten words: parts of the equal ones are taken once more."""
+    rows = [(None, "a b c d e f g h i j", "x", 1)] * 100 + [(i, f"{i} b c d e f g h i j k l m n o p q r s t", "y", 1) for i in range(50)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, row long")
+    got = mixing.mix_counts(df).collect()
+    x = [r for r in got if r["doc_id"] is None]
+    assert len(x) == 100 and abs(sum(r["taken"] for r in x) - x[0]["target"]) <= 5 and x[0]["target"] % 1000 > 100
+    assert mixing.mixed_documents(df).filter("doc_id is null").count() * 10 == sum(r["taken"] for r in x)
+
+
 def test_mixed_documents_are_as_often_as_taken(docs):
-    want = {r["doc_id"]: r["copies"] for r in mixing.mix_plan(docs).collect()}
+    want = {r["doc_id"]: r["copies"] * r["many"] + r["plus"] for r in mixing.mix_plan(docs).collect()}
     got = Counter(r["doc_id"] for r in mixing.mixed_documents(docs).collect())
     assert got == Counter({k: v for k, v in want.items() if v})
     assert mixing.mixed_documents(docs).columns == docs.columns
@@ -303,9 +313,26 @@ def test_bradley_terry_orders_pairs():
     rng = np.random.default_rng(1)
     x = rng.normal(size=(400, 3))
     liked = x @ [2.0, -1.0, 0.0] + rng.logistic(size=400) > 0
-    r = quality.bradley_terry(x, liked, 0.5)
-    w = r.weights / r.spread
-    assert w[0] > 0 > w[1] and abs(w[2]) < 0.4 and (r.score(x) >= 0.7).mean() == pytest.approx(0.5, abs=0.1)
+    w = quality.bradley_terry(x, liked, x.mean(0), x.std(0)) / x.std(0)
+    assert w[0] > 0 > w[1] and abs(w[2]) < 0.4
+
+
+def test_quality_by_a_plain_version(spark):
+    """Statistics and threshold of all labelled rows, by numpy on the same features and weights."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.fit(docs, labels, ~langid.held_out(4, 2))
+    text = {r["doc_id"]: r["text"] for r in docs.collect()}
+    rows = [(r["doc_id"], r["quality"]) for r in labels.filter(~langid.held_out(4, 2)).collect() if r["doc_id"] in text]
+    x = np.array([quality.features(text[i]) for i, _ in rows])
+    std = x.std(0)
+    std[std < 1e-9] = 1.0
+    assert np.allclose(model.mean, x.mean(0)) and np.allclose(model.spread, std)
+    raw = np.sort(((x - model.mean) / model.spread) @ model.weights)
+    share = np.mean([q == 0 for _, q in rows])
+    at = share * len(raw)
+    assert raw[max(0, int(at) - 2)] <= model.cut <= raw[min(len(raw) - 1, int(at) + 2)]
+    got = {r["doc_id"]: r["score"] for r in quality.score_quality(docs, model).collect()}
+    assert all(got[i] == pytest.approx(float(model.score(np.array([quality.features(t)]))[0])) for i, t in text.items())
 
 
 # --- 7: language ---
@@ -324,6 +351,28 @@ def test_language_on_held_out_documents(spark, odd, empty):
     assert {r["lang_pred"] for r in langid.identify(odd, langid.fit(empty, langid.held_out(1, 0))).collect()} == {"und"}
 
 
+def test_language_by_a_plain_version(spark):
+    """Document frequencies and reaches of all allowed rows, and the nearest centroid, by numpy on the same counts."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model = langid.fit(docs, ~langid.held_out(5, 0))
+    rows = [(r["lang"], r["text"]) for r in docs.filter(~langid.held_out(5, 0)).collect()]
+    x = np.stack([langid.counts(t) for _, t in rows])
+    idf = np.log((1 + len(x)) / (1 + (x > 0).sum(0))) + 1
+    assert np.allclose(model.idf, idf, rtol=1e-6)
+    z = x * idf
+    near = z / np.sqrt((z * z).sum(1, keepdims=True)) @ model.centroids.T
+    for name in set(model.languages):
+        mine = np.array([n == name for n in model.languages])
+        away = np.sort(1 - near[[lang == name for lang, _ in rows]][:, mine].max(1))
+        at = away[int(np.ceil(langid.REACH * len(away))) - 1]
+        assert model.reach[name] == pytest.approx(max(langid.FLOOR, at + langid.MARGIN), abs=2 / langid.BINS)
+    got = {r["doc_id"]: (r["lang_pred"], r["score"], r["rejected"]) for r in langid.identify(docs, model).collect()}
+    for r in docs.collect():
+        z = langid.counts(r["text"]) * model.idf
+        cos = model.centroids @ (z / max(np.sqrt((z * z).sum()), 1e-12))
+        assert got[r["doc_id"]][0] == model.languages[int(cos.argmax())] and got[r["doc_id"]][1] == pytest.approx(float(cos.max()), abs=1e-4)
+
+
 def test_far_texts_are_rejected(spark, docs):
     model = langid.fit(docs, ~langid.held_out(5, 0))
     far = spark.createDataFrame([(1, "日本語のテキスト " * 30), (2, "the of and " + docs.filter("lang = 'en'").first()["text"])], "doc_id long, text string")
