@@ -18,9 +18,11 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from latticetext.operators import lattice, lm, metrics
+    from latticetext import config
+    from latticetext.operators import gibbs, lattice, lm, metrics
     from latticetext.operators.chunks import distinct_chunks
     from latticetext.plans import catalog_lm as L
+    from latticetext.plans import joint, workloads
     from latticetext.registry import queries
     from latticetext.shipping import ship
     from latticetext.sources.store import staged
@@ -45,8 +47,23 @@ def main() -> None:
     n, m = places.count(), lats.count()
     measure("best_path_over_staged_lattices", lambda: lattice.best_cut(lats))
     measure("forward_over_staged_lattices", lambda: lattice.forward_table(lats).select("chunk", "a"))
+    fwd = staged(lattice.forward_table(lats).select("chunk", "n", "ps", "a"))
+    measure("draws_over_staged_lattices", lambda: lattice.sample_cut(fwd, 1, 1, ["chunk"]))
+    measure("posteriors_over_staged_lattices", lambda: lattice.span_marginals(lats))
+    measure("gibbs_collapsed_epoch", lambda: gibbs.collapsed_epoch(distinct_chunks(places), counts))
+    small_sf = f"{os.path.dirname(sf.rstrip('/'))}/sf0.01"
+    if os.path.isdir(small_sf):  # one epoch each where every sentence is drawn in Python
+        measure("gibbs_epoch_sf0.01", lambda: known["gibbs_minibatch_epoch"](spark, small_sf))
+        measure("subword_em_round_sf0.01", lambda: known["subword_em_round"](spark, small_sf))
+        df, labels = workloads.task(spark, small_sf, "title")
+        train, valid, _ = workloads.parts(df)
+        t = time.perf_counter()
+        joint.fit_joint(train, valid, config.small().with_(train={"epochs": 1, "batch_size": 16}), labels)
+        out["joint_epoch_title_sf0.01"] = round(time.perf_counter() - t, 3)
+        measure("cut_best_sf0.01", lambda: known["cut_best"](spark, small_sf))
     total = round(sum(out.values()), 3)
-    rate = {"chunks": n, "different_chunks": m, "forward_different_chunks_per_sec": round(m / out["forward_over_staged_lattices"]), "best_path_chunks_per_sec": round(n / out["best_path_over_staged_lattices"])}
+    per = lambda name: round(m / out[name])
+    rate = {"chunks": n, "different_chunks": m, **{f"{k}_different_chunks_per_sec": per(f"{k}_over_staged_lattices") for k in ("forward", "best_path", "draws", "posteriors")}}
     print(json.dumps({"metric": "headline_queries_total", "value": total, "unit": "sec", "queries": out, "sf": sf, "rates": rate, "cpus": int(cpus)}))
     sys.stdout.flush()
     spark.stop()

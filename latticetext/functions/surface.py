@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections import Counter
 from collections.abc import Iterator
 
@@ -11,6 +12,10 @@ from pyspark.sql import functions as F
 
 from latticetext.operators import kernel, nets
 
+_WORD = re.compile(r"[^ \t\n\x0B\f\r]+")  # as the engine cuts: blanks of ASCII alone
+#: Words whose cuts a worker remembers.
+REMEMBER = 200_000
+
 
 def best_cut_udf(counts: kernel.Counts, max_len: int = 8):
     """text -> its words' best cuts, under counts that the caller has found to fit a worker."""
@@ -22,8 +27,10 @@ def best_cut_udf(counts: kernel.Counts, max_len: int = 8):
             out = []
             for text in s:
                 cut = []
-                for w in (text or "").split():
+                for w in _WORD.findall(text or ""):
                     if w not in known:
+                        if len(known) >= REMEMBER:
+                            known.clear()
                         known[w] = kernel.best(w, kernel.span_probs(w, counts.prob, max_len))
                     cut += known[w]
                 out.append(cut if text is not None else None)
@@ -37,7 +44,7 @@ def sample_cut_udf(counts: kernel.Counts, seed: int = 0, max_len: int = 8):
 
     @F.pandas_udf("array<string>")
     def sample_cut(texts: pd.Series, epochs: pd.Series) -> pd.Series:
-        draw = lambda text, e: [t for k, w in enumerate(text.split()) for t in kernel.sample(w, kernel.span_probs(w, counts.prob, max_len), (seed, e, text, k))]
+        draw = lambda text, e: [t for k, w in enumerate(_WORD.findall(text)) for t in kernel.sample(w, kernel.span_probs(w, counts.prob, max_len), (seed, e, text, k))]
         return pd.Series([None if t is None else draw(t, e) for t, e in zip(texts, epochs)])
 
     return sample_cut

@@ -56,4 +56,4 @@ def cut_dictionary_path(chunks: DataFrame, words: DataFrame, max_len: int = 8, u
     spans = lattice.candidate_spans(chunks.select("chunk").distinct(), max_len).select("token").distinct()
     p = F.coalesce("p", F.when(F.length("token") == 1, F.lit(unknown)).otherwise(F.lit(0.0)))
     probs = spans.join(sized(dictionary_probs(words)), "token", "left").select("token", p.alias("p"))
-    return lattice.best_cut(lattice.lattices(chunks.select("chunk").distinct(), probs, max_len), max_len)
+    return lattice.best_cut(lattice.lattices(chunks.select("chunk").distinct(), probs, max_len), max_len, logs=True)

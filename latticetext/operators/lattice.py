@@ -130,19 +130,32 @@ def _chase(lengths: Column, n: Column, chunk: Column) -> Column:
     return F.aggregate(_upto(n), start, step, lambda s: F.reverse(s["t"]))
 
 
-def best_cut(lats: DataFrame, max_len: int = 8) -> DataFrame:
-    """(chunk, cut): the single best cut, of equals the longer last token. Impossible spans have weight -inf."""
-    logs = lats.withColumn("ps", F.transform("ps", lambda p: F.when(p > 0, F.ln(p)).otherwise(_NONE())))
+#: A window of weights below LOW is multiplied by 1 / LOW, a power of two, so no digit changes and ties stay ties.
+LOW = 2.0**-300
+
+
+def best_cut(lats: DataFrame, max_len: int = 8, logs: bool = False) -> DataFrame:
+    """(chunk, cut): the single best cut, of equals the longer last token.
+
+    Weights are products, of which the last max_len are held and scaled; logs=True adds logarithms instead, for weights that span more
+    than a window of numbers can.
+    """
+    if logs:
+        lats = lats.withColumn("ps", F.transform("ps", lambda p: F.when(p > 0, F.ln(p)).otherwise(_NONE())))
+
+    def scaled(win: Column) -> Column:
+        return win if logs else F.transform(F.array(win), lambda w: F.when(F.array_max(w).between(F.lit(1e-300), F.lit(LOW)), F.transform(w, lambda x: x / LOW)).otherwise(w))[0]
 
     def step(s: Column, i: Column) -> Column:
-        each = F.transform(F.sequence(F.lit(1), F.least(i, F.lit(max_len))), lambda j: F.struct((F.element_at(F.col("ps"), offset(i, max_len) + j) + F.element_at(s["b"], -j)).alias("w"), j.alias("j")))
+        weight = lambda p, b: p + b if logs else p * b
+        each = F.transform(F.sequence(F.lit(1), F.least(i, F.lit(max_len))), lambda j: F.struct(weight(F.element_at(F.col("ps"), offset(i, max_len) + j), F.element_at(s["b"], -j)).alias("w"), j.alias("j")))
         top = F.array(F.array_max(each))
         win = lambda m: F.slice(F.array_append(s["b"], m["w"]), -F.least(F.size(s["b"]) + 1, F.lit(max_len)), max_len)
-        return F.transform(top, lambda m: F.struct(win(m).alias("b"), F.array_append(s["l"], m["j"]).alias("l")))[0]
+        return F.transform(top, lambda m: F.struct(scaled(win(m)).alias("b"), F.array_append(s["l"], m["j"]).alias("l")))[0]
 
-    start = F.struct(F.array(F.lit(0.0)).alias("b"), Empty("int").alias("l"))
+    start = F.struct(F.array(F.lit(0.0 if logs else 1.0)).alias("b"), Empty("int").alias("l"))
     lengths = F.aggregate(_upto(F.col("n")), start, step, lambda s: s["l"])
-    return logs.withColumn("_l", lengths).select("chunk", _chase(F.col("_l"), F.col("n"), F.col("chunk")).alias("cut"))
+    return lats.withColumn("_l", lengths).select("chunk", _chase(F.col("_l"), F.col("n"), F.col("chunk")).alias("cut"))
 
 
 def sample_cut(lats: DataFrame, seed: int, epoch: int, key: list[str], max_len: int = 8) -> DataFrame:

@@ -33,7 +33,7 @@ def grid(*axes: DataFrame) -> DataFrame:
 
 def band_join(rows: DataFrame, bands: DataFrame, value: Column) -> DataFrame:
     """rows with the bands (low, high, band) that hold value, both ends included: a range join against a small table."""
-    return rows.withColumn("_v", value).join(F.broadcast(bands), (F.col("_v") >= F.col("low")) & (F.col("_v") <= F.col("high"))).drop("_v")
+    return rows.withColumn("_v", value).join(sized(bands), (F.col("_v") >= F.col("low")) & (F.col("_v") <= F.col("high"))).drop("_v")
 
 
 def range_join(points: DataFrame, ranges: DataFrame, point: str, low: str, high: str, width: int) -> DataFrame:

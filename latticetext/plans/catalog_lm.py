@@ -14,8 +14,6 @@ from latticetext.sources.store import staged
 
 MAX_LEN = 8
 PLACES = 6
-#: Places of sums of many rounded terms.
-SUM_PLACES = 4
 
 # --- SQL parts, each a common table expression ---
 SENTS = "sents AS (SELECT doc_id * 1073741824 + k AS sent_id, doc_id, s[k] AS text FROM (SELECT doc_id, string_split(text, chr(10)) AS s FROM documents) d, unnest(range(1, len(s) + 1)) AS t(k))"
@@ -199,8 +197,8 @@ def gibbs_counts_after_draw(spark, d):
 
 
 def gibbs_minibatch_epoch(spark, d):
-    """Counts after one epoch with own counts left out, in four batches, from single characters."""
-    state = staged(gibbs.seed_cut(gibbs.with_chunks(S.benchmark_corpus(spark, d)), "characters"), "start")
+    """Counts after one epoch over documents with own counts left out, in four batches, from single characters."""
+    state = staged(gibbs.seed_cut(gibbs.with_chunks(corpus(spark, d)), "characters"), "start")
     start = staged(lm.token_counts(state), "counts")
     return gibbs.gibbs_epoch(state, start, batches=4, seed=3)[1]
 
@@ -250,7 +248,7 @@ def _subword_probs(spark, d):
 
 def subword_em_round(spark, d):
     rows = subword.em_round(distinct_chunks(chunks(spark, d)), _subword_probs(spark, d), MAX_LEN)
-    return rows.select("token", F.round("expected", SUM_PLACES).alias("expected")).filter("expected > 0")
+    return rows.filter("expected > 1e-12").select("token", F.round(F.log10("expected"), PLACES).alias("log10_expected"))
 
 
 def subword_best(spark, d):
@@ -287,7 +285,6 @@ _SEED = "pieces AS (SELECT token, CAST(sum(d.n) AS BIGINT) AS n FROM spans JOIN
 _PIECE_PROBS = "probs AS (SELECT token, n / (SELECT CAST(sum(n) AS DOUBLE) FROM pieces) AS p FROM pieces)"
 _SUBWORD = f"WITH {SENTS}, {CHUNKS}, {DISTINCT}, {spans('dchunks')}, {_SEED}, {_PIECE_PROBS}, {LAT}"
 _POST = f"post AS (SELECT s.chunk, s.token, b.a[s.i - s.j + 1] * b.ps[{OFF.format(i='s.i')} + s.j] * b.b[b.n - s.i + 1] / b.a[b.n + 1] AS q FROM spans s JOIN bwd b USING (chunk))"
-_EXPECTED = f"SELECT token, round(CAST(sum(CAST(round(q * d.n, 9) AS DECIMAL(38, 12))) AS DOUBLE), {SUM_PLACES}) AS expected FROM post JOIN dchunks d USING (chunk) GROUP BY token"
 _TITLES = r"""titles AS (SELECT DISTINCT array_to_string(regexp_extract_all(replace(replace(replace(replace(replace(regexp_extract(html, '<title>([^<]*)</title>', 1), '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&#39;', ''''), '&amp;', '&'), '[^ \t\n\x0B\f\r]+'), '') AS chunk FROM pages), tchunks AS (SELECT chunk FROM titles WHERE chunk <> '')"""
 _DICT = f"dict AS (SELECT token, n FROM counts WHERE n >= 2 AND length(token) <= {MAX_LEN})"
 _LONGEST = f"""WITH RECURSIVE {SENTS}, {CHUNKS}, {COUNTS}, {_DICT}, {_TITLES}, {spans('tchunks')},
@@ -304,6 +301,10 @@ lat AS (SELECT chunk, length(chunk) AS n, list(CASE WHEN p > 0 THEN ln(p) ELSE C
 bests AS (SELECT chunk, n, list_reduce(range(1, n + 1), lambda acc, i: {{'b': list_append(acc.b, {_PATH_TOP}.w), 'l': list_append(acc.l, {_PATH_TOP}.j)}}, {{'b': [0e0], 'l': CAST([] AS BIGINT[])}}).l AS l FROM lat),
 {chase('bests')} SELECT chunk, array_to_string(cut, '/') AS cut FROM cuts"""
 
+# the three heaviest cuts of each prefix, by weight, then by text
+_NBEST = f"""{LATTICE}, nb AS (SELECT chunk, list_reduce(range(1, n + 1), lambda acc, i: list_append(acc, list_slice(list_sort(flatten(list_transform(range(1, least(i, {MAX_LEN}) + 1), lambda j: list_transform(acc[i - j + 1], lambda c: {{'k': -(ln(ps[{OFF.format(i='i')} + j]) - c.k), 't': CASE WHEN c.t = '' THEN substr(chunk, i - j + 1, j) ELSE c.t || '/' || substr(chunk, i - j + 1, j) END}})))), 1, 3)), [[{{'k': 0e0, 't': ''}}]]) AS s FROM lat),
+ranked AS (SELECT chunk, r, s[len(s)][r] AS c FROM nb, unnest(range(1, len(s[len(s)]) + 1)) AS t(r)) SELECT chunk, CAST(r AS INTEGER) AS rank, c.t AS cut, round(c.k / ln(10e0), {PLACES}) AS neg_log10 FROM ranked"""
+
 _BEST = f"{LATTICE}, {best('lat')}"
 _CUTS = "SELECT chunk, array_to_string(cut, '/') AS cut FROM cuts"
 _PLACES = "placed AS (SELECT chunks.sent_id, chunks.pos, fwd.* FROM chunks JOIN fwd USING (chunk))"
@@ -328,6 +329,7 @@ SQL = {
     "lattice_marginals": f"{LATTICE}, {FWD}, {BWD}, {_POST} SELECT token, CASE WHEN sum(q * d.n) > 1e-12 THEN round(log10(sum(q * d.n)), {PLACES}) END AS log10_expected FROM post JOIN dchunks d USING (chunk) GROUP BY token",
     "lattice_bruteforce": f"{LATTICE}, {FWD} SELECT chunk, CAST(1 << (n - 1) AS BIGINT) AS cuts, {_neg('a[n + 1]')} AS neg_log10_z FROM fwd WHERE n <= {SHORT}",
     "cut_best": f"{_BEST} {_CUTS}",
+    "cut_nbest": _NBEST,
     "cut_sampled": f"{_DRAWN} SELECT sent_id, pos, array_to_string(cut, '/') AS cut FROM cuts",
     "gibbs_counts_after_draw": f"{_DRAWN} SELECT token, count(*) AS n FROM (SELECT unnest(cut) AS token FROM cuts) u GROUP BY token",
     "init_retokenized": f"{_BEST} SELECT token, CAST(sum(n) AS BIGINT) AS n FROM (SELECT unnest(CASE WHEN length(chunk) > {MAX_LEN} THEN cut ELSE [chunk] END) AS token, counts.n FROM cuts JOIN counts ON cuts.chunk = counts.token) u GROUP BY 1",
@@ -336,7 +338,7 @@ SQL = {
     "cut_longest_match": _LONGEST,
     "cut_dictionary_path": _PATH,
     "subword_seed": f"WITH {SENTS}, {CHUNKS}, {DISTINCT}, {spans('dchunks')}, {_SEED} SELECT token, n FROM pieces",
-    "subword_em_round": f"SELECT * FROM ({_SUBWORD}, {FWD}, {BWD}, {_POST} {_EXPECTED}) e WHERE expected > 0",
+    "subword_em_round": f"{_SUBWORD}, {FWD}, {BWD}, {_POST} SELECT token, round(log10(sum(q * d.n)), {PLACES}) AS log10_expected FROM post JOIN dchunks d USING (chunk) GROUP BY token HAVING sum(q * d.n) > 1e-12",
     "subword_best": f"{_SUBWORD}, {best('lat')} {_CUTS}",
     "subword_sampled": f"{_SUBWORD}, {FWD}, {_PLACES}, {drawn('placed', 7, 2, 'sent_id, pos')} SELECT sent_id, pos, array_to_string(cut, '/') AS cut FROM cuts",
     "byte_pair_pairs": f"WITH {SENTS}, {CHUNKS}, {DISTINCT} SELECT substr(chunk, i, 1) AS a, substr(chunk, i + 1, 1) AS b, CAST(sum(n) AS BIGINT) AS n FROM dchunks, unnest(range(1, length(chunk))) AS t(i) GROUP BY 1, 2",

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -17,7 +15,7 @@ from latticetext.operators.chunks import to_chunks
 from latticetext.plans import catalog_lm as L
 from latticetext.plans import joint, splits, workloads
 from latticetext.sources import tables as S
-from latticetext.sources.store import staged
+from latticetext.sources.store import shared_folder, staged
 from latticetext.streaming import streams
 
 SIZE = 500
@@ -310,15 +308,14 @@ def keyed_sample(spark, d):
 
 
 def _streamed(spark: SparkSession, d: str, transform, schema_of: DataFrame) -> DataFrame:
-    """The rows that a file stream of events gives through transform, all available files taken once."""
-    folder = tempfile.mkdtemp(prefix="latticetext-stream-")
-    name = f"lt_{uuid.uuid4().hex}"
+    """The rows that a file stream of events gives through transform, all available files taken once; sink and checkpoint lie in the shared folder."""
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     source = f"{d}/events.parquet"
     stream = spark.readStream.schema(spark.read.parquet(source).schema).parquet(source if _is_folder(spark, source) else f"{d}/events*.parquet")
-    q = transform(stream).writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", folder).trigger(availableNow=True).start()
+    put = lambda df, i: df.write.mode("overwrite").parquet(f"{folder}/out")  # noqa: E731  a batch that comes again writes the same
+    q = transform(stream).writeStream.foreachBatch(put).outputMode("complete").option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    shutil.rmtree(folder, ignore_errors=True)
-    return spark.table(name)
+    return spark.read.parquet(f"{folder}/out")
 
 
 def _is_folder(spark: SparkSession, path: str) -> bool:
@@ -356,24 +353,42 @@ def late_events(spark, d):
 
 
 def stream_best_cuts(spark, d):
-    """Best cuts of the benchmark texts through the pandas function that streams use; equal to the native cut, see the tests."""
-    rows = S.load_table(spark, d, "benchmark", "item_id", "text")
-    counts = gibbs.collected(staged(lm.token_counts(dictionary.cut_whitespace(S.benchmark_corpus(spark, d))), "counts"), small().priors)
-    return streams.stream_cut(rows, counts).select("item_id", F.array_join("tokens", "/").alias("cut"))
+    """Best cuts of documents through the pandas function that streams use; equal to the native cut, see the tests."""
+    rows = S.load_table(spark, d, "documents", "doc_id", "text")
+    counts = gibbs.collected(staged(L.counts(spark, d), "counts"), small().priors)  # an error where they don't fit a worker
+    return streams.stream_cut(rows, counts).select("doc_id", F.array_join("tokens", "/").alias("cut"))
 
 
 def _quick(**train):
-    return small().with_(train={"epochs": 3, "runs": 1, **train}, gibbs={"batches": 2}, init={"epochs": 2}, subword={"vocab_size": 400})
+    return small().with_(train={"epochs": 3, "runs": 1, "batch_size": 16, **train}, gibbs={"batches": 2}, init={"epochs": 2}, subword={"vocab_size": 400})
 
 
-def joint_train_f1(spark, d):
-    """Test scores of joint training from either start against the dictionary, three classes of speaker."""
-    return workloads.score_table(spark, d, ["role"], ["dictionary", "joint_sp", "joint_unsp"], _quick(), 1)
+_FIVE = ["dictionary", "subword", "subword_samp", "joint_sp", "joint_unsp"]
+
+
+def scores_role(spark, d):
+    """Mean test scores of five methods, three classes of speaker."""
+    return workloads.score_table(spark, d, ["role"], _FIVE, _quick(), 1)
+
+
+def scores_title(spark, d):
+    """Five methods on the languages of page titles."""
+    return workloads.score_table(spark, d, ["title"], _FIVE, _quick(), 1)
+
+
+def scores_title_twin(spark, d):
+    """Five methods on page titles without blanks; the dictionary is the words of the training split."""
+    return workloads.score_table(spark, d, ["title_twin"], _FIVE, _quick(), 1)
 
 
 def ablation_options(spark, d):
-    """Scores of the three training options from the dictionary start."""
-    return workloads.score_table(spark, d, ["title"], ["joint_sp_nosamp", "joint_sp_samp", "joint_sp"], _quick(), 1)
+    """The three training options from either start: six rows."""
+    return workloads.score_table(spark, d, ["title"], [f"joint_{s}{o}" for s in ("sp", "unsp") for o in ("_nosamp", "_samp", "")], _quick(), 1)
+
+
+def doubled_cache(spark, d):
+    """Joint training with the list as it is and twice as long."""
+    return workloads.score_table(spark, d, ["title_twin"], ["joint_sp", "joint_sp_x2"], _quick().with_(cache={"size": 100}), 1)
 
 
 def compare_cuts(spark, d):
@@ -385,8 +400,14 @@ def compare_cuts(spark, d):
 
 
 def baseline_scores(spark, d):
-    """Subword with and without sampling, and characters, on page titles."""
-    return workloads.score_table(spark, d, ["title"], ["characters", "subword", "subword_samp"], _quick(), 1)
+    """Characters and byte pairs on page titles."""
+    return workloads.score_table(spark, d, ["title"], ["characters", "byte_pair"], _quick().with_(subword={"vocab_size": 30}), 1)
+
+
+def stem_change(spark, d):
+    """Test-only chunks cut like training chunks of their stem, under the initial and the updated counts."""
+    df, labels = workloads.task(spark, d, "title")
+    return workloads.stem_change(*workloads.parts(df), labels, _quick())
 
 
 def encoder_swap(spark, d):
@@ -395,11 +416,11 @@ def encoder_swap(spark, d):
 
 
 def cache_sweep(spark, d):
-    return workloads.cache_sweep(spark, d, "title", _quick(epochs=2), (0.25, 1, 2))
+    return workloads.cache_sweep(spark, d, "title_twin", _quick(epochs=2), (0.125, 0.25, 0.5, 1, 2))
 
 
 def initial_vocabulary(spark, d):
-    return workloads.initial_vocabulary(spark, d, ["title", "role"], _quick())
+    return workloads.initial_vocabulary(spark, d, ["title", "title_twin", "role"], _quick())
 
 
 def prior_sweep(spark, d):
@@ -499,7 +520,7 @@ QUERIES = {
         metric_select_epoch, metric_mark_best, twin_unsegmented, metric_border_f1, metric_oov, metric_cut_profile, metric_loglik, metric_entropy, metric_flip, split_by_source, split_by_hash,
         split_balanced, page_titles, stem_consistency, rollup_tokens, cube_scores, grouping_sets_events, pivot_scores, unpivot_labels, top_tokens_per_lang, vocab_set_ops, count_changes, oov_tokens,
         known_tokens, option_grid, length_bands, range_join, asof_snapshot, stem_pairs, lateral_spans, star_weighted_tokens, order_drift, chunk_percentiles, props_by_hour, keyed_sample,
-        stream_token_counts, event_sliding, event_sessions, event_interval_join, late_events, stream_best_cuts, joint_train_f1, ablation_options, compare_cuts, baseline_scores, encoder_swap,
+        stream_token_counts, event_sliding, event_sessions, event_interval_join, late_events, stream_best_cuts, scores_role, scores_title, scores_title_twin, ablation_options, doubled_cache, compare_cuts, baseline_scores, stem_change, encoder_swap,
         cache_sweep, initial_vocabulary, prior_sweep,
     )
 }

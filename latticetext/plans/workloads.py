@@ -7,7 +7,7 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latticetext.config import Config
+from latticetext.config import Config, SmoothingPriors
 from latticetext.operators import chunks as C
 from latticetext.operators import dictionary, gibbs, lattice, metrics, subword
 from latticetext.operators.lm import NestedUnigramModel, token_counts
@@ -39,14 +39,15 @@ def task(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, int]:
         return _capped(split_balanced(docs().withColumn("label", F.col("quality")), ["doc_id"])), 2
     if name == "hotel":
         return _capped(split_by_hash(S.unsegmented_twin(docs()).withColumn("label", F.col("quality")), ["doc_id"])), 2
-    if name == "title":
+    if name in ("title", "title_twin"):
         rows = S.page_titles(spark, sf_dir)
+        rows = S.unsegmented_twin(rows) if name.endswith("twin") else rows
         label = F.array_position(F.array(*[F.lit(x) for x in ("de", "en", "es", "fr")]), F.col("lang")).cast("int") - 1
         return _capped(split_by_hash(rows.withColumns({"label": label, "sent_id": F.col("page_id")}).filter("label >= 0"), ["page_id"])), 4
     if name in ("language", "language_twin"):
-        rows = S.load_table(spark, sf_dir, "documents", "doc_id", "text", "lang", "source").withColumn("text", F.element_at(F.split("text", "\n"), 1))
+        rows = S.documents_corpus(spark, sf_dir).join(S.load_table(spark, sf_dir, "documents", "doc_id", "lang", "source"), "doc_id")  # every line
         label = F.array_position(F.array(*[F.lit(x) for x in ("de", "en", "es", "fr")]), F.col("lang")).cast("int") - 1
-        rows = split_by_source(rows.withColumns({"label": label, "sent_id": F.col("doc_id")}))
+        rows = split_by_source(rows.withColumn("label", label))
         return _capped(S.unsegmented_twin(rows) if name.endswith("twin") else rows), 4
     if name == "event5":
         kinds = F.array(*[F.lit(x) for x in sorted(r[0] for r in S.load_table(spark, sf_dir, "events", "event_type").distinct().collect())])
@@ -154,19 +155,31 @@ def initial_vocabulary(spark: SparkSession, sf_dir: str, names: Iterable[str], c
 
 
 def prior_sweep(corpus: DataFrame, values: tuple[float, ...] = (0.1, 1.0, 10.0), config: Config = Config(), seed: int = 0) -> DataFrame:
-    """(alpha, unseen): the share of drawn tokens that the counts don't hold, as the weight of the base measure grows."""
-    from latticetext.config import SmoothingPriors
-
+    """(alpha, beta, gamma, unseen): the share of drawn tokens that the counts don't hold, as one of the base measures' weights changes."""
     spark, max_len, rows = corpus.sparkSession, config.lattice.max_len, []
     counts = staged(token_counts(dictionary.cut_whitespace(corpus)), "counts")
     places = C.to_chunks(corpus)
-    for a in values:
-        model = NestedUnigramModel.from_counts(counts, SmoothingPriors(a, 1.0, 1.0))
+    settings = {tuple(v if k == j else 1.0 for k in range(3)) for j in range(3) for v in values}
+    for weights in sorted(settings):
+        model = NestedUnigramModel.from_counts(counts, SmoothingPriors(*weights))
         lats = lattice.forward_table(lattice.model_lattices(C.distinct_chunks(places), model, max_len), max_len)
         drawn = lattice.sample_cut(places.join(lats, "chunk"), seed, 1, ["sent_id", "pos"], max_len)
         r = metrics.oov_rate(counts, token_counts(drawn.select(F.col("cut").alias("tokens")))).first()
-        rows.append((a, float(r["rate"])))
-    return spark.createDataFrame(rows, "alpha double, unseen double")
+        rows.append((*weights, float(r["rate"])))
+    return spark.createDataFrame(rows, "alpha double, beta double, gamma double, unseen double")
+
+
+def stem_change(train: DataFrame, valid: DataFrame, test: DataFrame, labels: int, config: Config, stem: int = 6) -> DataFrame:
+    """(lm, pairs, alike, share): stem_consistency() of the cuts under a joint model's initial and updated counts."""
+    model, out = joint.fit_joint(train, valid, config, labels), None
+    old, new = (C.to_chunks(df, config.lattice.boundary) for df in (train, test))
+    every = C.distinct_chunks(old.unionByName(new)).select("chunk")
+    for lm in ("initial", "updated"):
+        counts = model.initial if lm == "initial" else model.counts
+        cuts = lattice.best_cut(lattice.model_lattices(every, NestedUnigramModel.from_counts(counts, config.priors), config.lattice.max_len), config.lattice.max_len)
+        one = stem_consistency(old, new, staged(cuts, "cuts"), stem).select(F.lit(lm).alias("lm"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def stem_consistency(train: DataFrame, test: DataFrame, cuts: DataFrame, stem: int = 6) -> DataFrame:
