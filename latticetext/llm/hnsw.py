@@ -144,7 +144,8 @@ _GRAPH = "shard long, cell int, dim int, ids array<array<long>>, vectors binary,
 def _build(seed: int):
     def work(f: pd.DataFrame) -> pd.DataFrame:
         f = f.sort_values("cls", kind="stable")
-        raw = np.stack(f["vec"].to_numpy()).astype(np.float64)
+        raw = np.stack(f["vec"].to_numpy())  # kept as wide as the table has it
+        raw = raw if raw.dtype == np.float32 else raw.astype(np.float64)
         g = Graph.build(unit(raw), seed)
         return pd.DataFrame([{
             "shard": f["shard"].iloc[0], "cell": f["cell"].iloc[0], "dim": raw.shape[1], "ids": [list(map(int, i)) for i in f["ids"]], "vectors": raw.tobytes(),
@@ -163,8 +164,8 @@ def _search(top: int, hold: int):
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
             for r in f.itertuples(index=False):
-                raw = np.frombuffer(r.vectors, np.float64).reshape(-1, r.dim)
-                n = len(raw)
+                n = len(r.links[0]) // (4 * r.widths[0])
+                raw = np.frombuffer(r.vectors, np.float32 if len(r.vectors) == 4 * n * r.dim else np.float64).reshape(n, r.dim).astype(np.float64)
                 g = Graph(unit(raw), [np.frombuffer(b, np.int32).reshape(n, w) for b, w in zip(r.links, r.widths)], r.entry)
                 queries, out = np.frombuffer(r.q_vectors, np.float64).reshape(-1, r.dim), []
                 for at in range(0, len(queries), 64):
@@ -264,7 +265,7 @@ def _fitted(nodes: DataFrame, n: int, shard: int, top: int, seed: int) -> Routin
 def build_index(vectors: DataFrame, top: int = 5, seed: int = 42, shard: int = SHARD) -> tuple[DataFrame, Routing]:
     """A row for each shard: its vectors and flat neighbour arrays; and the routing. ids: the smallest top + 1 of each vector's ids."""
     stage = Stage(vectors.sparkSession, "hnsw")
-    good = vectors.filter(usable() & F.col("vec_id").isNotNull()).select("vec_id", F.col("embedding").cast("array<double>").alias("vec"))
+    good = vectors.filter(usable() & F.col("vec_id").isNotNull()).select("vec_id", F.col("embedding").alias("vec"))
     good = good.withColumn("cls", F.xxhash64("vec"))
     nth = F.row_number().over(Window.partitionBy("cls").orderBy("vec_id"))
     least = good.withColumn("nth", nth).filter(F.col("nth") <= top + 1)
