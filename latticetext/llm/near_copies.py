@@ -7,8 +7,9 @@ BANDS times ROWS least hashes make its band keys. Two texts of similarity 0.8 sh
 the exact similarity of their shingle sets.
 
 Links are looked for twice. First each row meets the least row under each of its keys, and of each component one row stays; so a
-large group of near copies costs a pair for each of its rows. Then all pairs of those left under a key meet, a large bucket in
-blocks of BLOCK; so no two rows stay that share a key and are linked.
+large group of near copies costs a pair for each of its rows. Those left that share keys, directly or by others, are a neighbourhood.
+Its rows are cut into blocks of BLOCK, block meets block once whatever the keys, and similarities are counted there by products of
+incidence matrices; what a meeting gives is a forest of links and never its pairs. So no two rows stay that share a key and are linked.
 
 Cases: texts without words stay; a text of fewer words than a shingle is one shingle; of a group the row of the smallest doc_id
 stays, an id before none; rows that share an id are judged each by its text, and equal rows stay together; an empty table gives an
@@ -25,11 +26,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticetext.llm.common import Stage, giving_back, row_key
-from latticetext.llm.components import connected_components
+from latticetext.llm.common import Stage, dealt, giving_back, in_blocks, meetings, row_key, sides
+from latticetext.llm.components import connected_components, roots
 from latticetext.llm.simhash import _UPPER, first_row, without_rows
 
-SHINGLE, SIMILAR, BANDS, ROWS, BLOCK = 5, 0.8, 24, 6, 256
+SHINGLE, SIMILAR, BANDS, ROWS, BLOCK, COLUMNS = 5, 0.8, 24, 6, 256, 8192
 _RNG = np.random.default_rng(42)
 _XOR, _ODD = (_RNG.integers(0, 1 << 32, BANDS * ROWS, np.uint32) for _ in range(2))
 _ODD |= np.uint32(1)
@@ -119,13 +120,46 @@ def near_copies(docs: DataFrame) -> DataFrame:
     tried = stage.keep(met(sketched).filter("row > least").select(F.col("least").alias("a"), F.col("row").alias("b")).distinct())
     gone = stage.keep(_later(_linked(tried, texts), ids, stage))
 
-    cells = met(sketched.join(gone, "row", "left_anti")).withColumn("blocks", F.ceil(F.col("n") / BLOCK))
-    cells = cells.withColumn("own", F.pmod(F.xxhash64("row"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    cells = stage.keep(cells.select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "row"))
-    x, y = (cells.toDF("key", "low", "high", f"own_{c}", c) for c in "ab")
-    pairs = x.join(y, ["key", "low", "high"]).filter("a < b and (low = high or own_a <> own_b)").select("a", "b").distinct()
-    rest = stage.keep(pairs.join(tried, ["a", "b"], "left_anti"))
-    return gone.union(_later(_linked(rest, texts), ids, stage))
+    rest = met(sketched.join(gone, "row", "left_anti")).filter("row <> least").select(F.col("least").alias("a"), F.col("row").alias("b"))
+    near = stage.keep(connected_components(rest, stage=stage))
+    sizes = near.groupBy("root").agg(F.ceil(F.count("*") / BLOCK).alias("blocks"))
+    members = near.join(sizes, "root").join(texts, F.col("node") == F.col("row")).select(F.col("root").alias("code"), "blocks", "row", "text")
+    met_blocks = in_blocks(members, "code", "blocks", F.xxhash64("row")).select("key", "side", "row", "text")
+    links = dealt(met_blocks).mapInPandas(giving_back(meetings(_meet)), "a long, b long")
+    return gone.union(_later(links, ids, stage))
+
+
+def _common(sets: list[np.ndarray], others: list[np.ndarray]) -> np.ndarray:
+    """How many shingles each of sets shares with each of others, COLUMNS different shingles at a time."""
+    both = [*sets, *others]
+    _, code = np.unique(np.concatenate(both), return_inverse=True)
+    row = np.repeat(np.arange(len(both)), [len(s) for s in both])
+    order = np.argsort(code, kind="stable")
+    code, row, out = code[order], row[order], np.zeros((len(sets), len(others)), np.float32)
+    for first in range(0, int(code[-1]) + 1 if len(code) else 0, COLUMNS):
+        at = slice(*np.searchsorted(code, [first, first + COLUMNS]))
+        has = np.zeros((len(both), COLUMNS), np.float32)
+        has[row[at], code[at] - first] = 1
+        out += has[: len(sets)] @ has[len(sets) :].T
+    return out
+
+
+def _meet(g: dict[str, np.ndarray]) -> Iterator[pd.DataFrame]:
+    """A forest of the links among the rows of a block, or between two."""
+    left, right, alone = sides(g)
+    if not len(left) or not len(right):
+        return
+    x = [shingles(t) for t in g["text"][left]]
+    y = x if alone else [shingles(t) for t in g["text"][right]]
+    both = _common(x, y)
+    whole = np.array([len(s) for s in x])[:, None] + np.array([len(s) for s in y])[None, :] - both
+    near = both.astype(np.float64) / np.maximum(whole, 1) >= SIMILAR
+    if alone:
+        np.fill_diagonal(near, False)
+    i, j = np.nonzero(near)
+    if len(i):
+        nodes, low = roots(g["row"][left[i]], g["row"][right[j]])
+        yield pd.DataFrame({"a": nodes[nodes != low], "b": low[nodes != low]})
 
 
 def without_near_copies(docs: DataFrame) -> DataFrame:
