@@ -432,7 +432,7 @@ _CELLS = "{by}, c AS label, sum(tp) AS tp, sum(fp) AS fp, sum(fn) AS fn FROM (SE
 _SCORES = "scores AS (SELECT lang AS task, source AS method, doc_id % 10 AS run, CAST(n_chars AS DOUBLE) AS value FROM documents)"
 _SPLIT = "CASE WHEN CAST(regexp_extract(source, '(\\d+)$', 1) AS INT) <= 15 THEN 'train' WHEN CAST(regexp_extract(source, '(\\d+)$', 1) AS INT) <= 17 THEN 'valid' ELSE 'test' END"
 _WORDS = r"bywords AS (SELECT lang, source, unnest(regexp_extract_all(text, '[^ \t\n\x0B\f\r]+')) AS token FROM documents)"
-_SC = f"WITH {_WORDS}, sc AS (SELECT {_SPLIT} AS split, token, count(*) AS n FROM bywords GROUP BY 1, 2)"
+_SC = f"WITH {_WORDS}, sc AS MATERIALIZED (SELECT {_SPLIT} AS split, token, count(*) AS n FROM bywords GROUP BY 1, 2)"
 _HELD = """WITH t AS (SELECT user_id AS stream, list(event_type || ':' || (props->>'$.k') ORDER BY event_id) AS w FROM events GROUP BY 1)"""
 # what a first-in-first-out list of 20 holds: a miss enters at the end, and the oldest leaves
 _FIFO = _HELD + ", f AS (SELECT stream, list_reduce(w, lambda q, x: CASE WHEN list_contains(q, x) THEN q ELSE list_append(list_slice(q, greatest(len(q) - 18, 1), len(q)), x) END, CAST([] AS VARCHAR[])) AS q FROM t) SELECT stream, unnest(q) AS token FROM f"
@@ -493,8 +493,8 @@ SQL = {
     "top_tokens_per_lang": f"WITH {_WORDS} SELECT lang, token, count(*) AS n, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, token) AS rank FROM bywords GROUP BY lang, token QUALIFY rank <= 25",
     "vocab_set_ops": f"WITH {_WORDS}, e AS (SELECT DISTINCT token FROM bywords WHERE lang = 'en'), f AS (SELECT DISTINCT token FROM bywords WHERE lang = 'fr') SELECT 'both' AS part, count(*) AS n FROM (FROM e INTERSECT FROM f) UNION ALL SELECT 'either', count(*) FROM (FROM e UNION FROM f) UNION ALL SELECT 'english', count(*) FROM (FROM e EXCEPT FROM f) UNION ALL SELECT 'french', count(*) FROM (FROM f EXCEPT FROM e)",
     "count_changes": f"{_SC} SELECT coalesce(a.token, b.token) AS token, coalesce(a.n, 0) AS old, coalesce(b.n, 0) AS new, coalesce(b.n, 0) - coalesce(a.n, 0) AS change FROM (SELECT * FROM sc WHERE split = 'train') a FULL JOIN (SELECT * FROM sc WHERE split = 'valid') b ON a.token = b.token",
-    "oov_tokens": f"{_SC} SELECT token, n FROM sc WHERE split = 'test' AND token NOT IN (SELECT token FROM sc WHERE split = 'train')",
-    "known_tokens": f"{_SC} SELECT token, n FROM sc WHERE split = 'test' AND token IN (SELECT token FROM sc WHERE split = 'train')",
+    "oov_tokens": f"{_SC}, tr AS (SELECT token FROM sc WHERE split = 'train'), te AS (SELECT token, n FROM sc WHERE split = 'test') SELECT te.token, te.n FROM te ANTI JOIN tr ON te.token = tr.token",
+    "known_tokens": f"{_SC}, tr AS (SELECT token FROM sc WHERE split = 'train'), te AS (SELECT token, n FROM sc WHERE split = 'test') SELECT te.token, te.n FROM te SEMI JOIN tr ON te.token = tr.token",
     "option_grid": "SELECT lang, s AS start, o AS option FROM (SELECT DISTINCT lang FROM documents) d, (VALUES ('sp'), ('unsp')) a(s), (VALUES ('nosamp'), ('samp'), ('train')) b(o)",
     "length_bands": f"WITH {L.SENTS}, {L.CHUNKS}, {L.COUNTS} SELECT CASE WHEN length(token) <= 2 THEN 'short' WHEN length(token) <= 8 THEN 'token' ELSE 'long' END AS band, count(*) AS types, CAST(sum(n) AS BIGINT) AS tokens FROM counts GROUP BY 1",
     "range_join": "WITH r AS (SELECT p_size, floor(min(p_retailprice) / 100) AS low, floor(min(p_retailprice) / 100 + 5) AS high FROM part GROUP BY 1) SELECT p_size, count(*) AS n FROM r JOIN events ON value BETWEEN low AND high GROUP BY 1",
