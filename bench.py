@@ -51,16 +51,16 @@ def main() -> None:
     measure("draws_over_staged_lattices", lambda: lattice.sample_cut(fwd, 1, 1, ["chunk"]))
     measure("posteriors_over_staged_lattices", lambda: lattice.span_marginals(lats))
     measure("gibbs_collapsed_epoch", lambda: gibbs.collapsed_epoch(distinct_chunks(places), counts))
-    small_sf = f"{os.path.dirname(sf.rstrip('/'))}/sf0.01"
+    small_sf = f"{os.path.dirname(sf.rstrip('/'))}/sf0.001"
     if os.path.isdir(small_sf):  # one epoch each where every sentence is drawn in Python
-        measure("gibbs_epoch_sf0.01", lambda: known["gibbs_minibatch_epoch"](spark, small_sf))
-        measure("subword_em_round_sf0.01", lambda: known["subword_em_round"](spark, small_sf))
+        measure("gibbs_epoch_sf0.001", lambda: known["gibbs_minibatch_epoch"](spark, small_sf))
+        measure("subword_em_round_sf0.001", lambda: known["subword_em_round"](spark, small_sf))
         df, labels = workloads.task(spark, small_sf, "title")
         train, valid, _ = workloads.parts(df)
         t = time.perf_counter()
         joint.fit_joint(train, valid, config.small().with_(train={"epochs": 1, "batch_size": 16}), labels)
-        out["joint_epoch_title_sf0.01"] = round(time.perf_counter() - t, 3)
-        measure("cut_best_sf0.01", lambda: known["cut_best"](spark, small_sf))
+        out["joint_epoch_title_sf0.001"] = round(time.perf_counter() - t, 3)
+        measure("cut_best_sf0.001", lambda: known["cut_best"](spark, small_sf))
     total = round(sum(out.values()), 3)
     per = lambda name: round(m / out[name])
     rate = {"chunks": n, "different_chunks": m, **{f"{k}_different_chunks_per_sec": per(f"{k}_over_staged_lattices") for k in ("forward", "best_path", "draws", "posteriors")}}
