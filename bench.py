@@ -48,7 +48,7 @@ def main() -> None:
     measure("best_path_over_staged_lattices", lambda: lattice.best_cut(lats))
     measure("forward_over_staged_lattices", lambda: lattice.forward_table(lats).select("chunk", "a"))
     fwd = staged(lattice.forward_table(lats).select("chunk", "n", "ps", "a"))
-    measure("draws_over_staged_lattices", lambda: lattice.sample_cut(fwd, 1, 1, ["chunk"]))
+    measure("draws_over_staged_lattices", lambda: lattice.sample_cut(fwd, 1, 1, ["chunk"]).select("cut"))
     measure("posteriors_over_staged_lattices", lambda: lattice.span_marginals(lats))
     measure("gibbs_collapsed_epoch", lambda: gibbs.collapsed_epoch(distinct_chunks(places), counts))
     small_sf = f"{os.path.dirname(sf.rstrip('/'))}/sf0.001"
