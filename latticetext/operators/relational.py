@@ -89,3 +89,20 @@ def top_per_group(df: DataFrame, group: list[str], order: list[Column], k: int)
 def keyed_sample(df: DataFrame, key: Column, share: float) -> DataFrame:
     """Rows whose keyed uniform is below share: the same rows on every run."""
     return df.filter(key < share)
+
+
+def count_maps(df: DataFrame, key: str, name: str, known: list[str]) -> DataFrame:
+    """(key, counts, shares): maps from name to its count and to its share; names in known are there even with a count of zero.
+
+    A map has an entry for each different name of its key, so names must be few; rows are counted before they meet. Null names count as ''."""
+    pairs = df.groupBy(key, F.coalesce(F.col(name), F.lit("")).alias("_name")).agg(F.count("*").alias("_n"))
+    seen = pairs.groupBy(key).agg(F.map_from_entries(F.collect_list(F.struct("_name", "_n"))).alias("_seen"), F.sum("_n").alias("_all"))
+    zeros = F.create_map(*(x for k in known for x in (F.lit(k), F.lit(0).cast("long"))))
+    missing = F.map_filter(zeros, lambda k, _: ~F.map_contains_key(F.col("_seen"), k))
+    counts = seen.select(key, F.map_concat("_seen", missing).alias("counts"), "_all")
+    return counts.select(key, "counts", F.transform_values("counts", lambda _, n: n / F.col("_all")).alias("shares"))
+
+
+def sketched_distinct(df: DataFrame, key: str, value: str, bits: int = 14) -> DataFrame:
+    """(key, sketch, estimate): a sketch of 2 ** bits registers for each key, so a shuffle moves sketches and not values; relative error some 1.04 / 2 ** (bits / 2)."""
+    return df.groupBy(key).agg(F.hll_sketch_agg(value, bits).alias("sketch")).withColumn("estimate", F.hll_sketch_estimate("sketch"))

@@ -302,6 +302,25 @@ def props_by_hour(spark, d):
     return rows.groupBy(F.hour("ts").cast("long").alias("hour")).agg(F.sum(k).alias("k"), F.count("*").alias("n"))
 
 
+def event_count_maps(spark, d):
+    """Each user's events by type, out of maps: a type without events counts 0 and has no share."""
+    maps = relational.count_maps(S.load_table(spark, d, "events", "user_id", "event_type"), "user_id", "event_type", ["purchase", "view"])
+    return maps.select(
+        "user_id", F.element_at("counts", "purchase").alias("purchases"), F.element_at("counts", "view").alias("views"), F.try_element_at("shares", F.lit("error")).alias("error_share"),
+        F.array_join(F.array_sort(F.map_keys(F.map_filter("counts", lambda _, n: n > 0))), ",").alias("types"))
+
+
+def vocabulary_sizes(spark, d):
+    """Different tokens of each language and of all (language *), exactly, and whether sketches and their union are within 5 % of that."""
+    words = _by_source(spark, d).select(F.coalesce("lang", F.lit("")).alias("lang"), "token")
+    sketches = staged(relational.sketched_distinct(words, "lang", "token").select("lang", "sketch", "estimate"))
+    union = sketches.agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("estimate")).select(F.lit("*").alias("lang"), "estimate")
+    pairs = words.distinct()
+    exact = pairs.groupBy("lang").agg(F.count("*").alias("tokens")).unionByName(pairs.select("token").distinct().agg(F.count("*").alias("tokens")).select(F.lit("*").alias("lang"), "tokens"))
+    near = F.abs(F.col("estimate") - F.col("tokens")) <= 0.05 * F.col("tokens")
+    return exact.join(sketches.select("lang", "estimate").unionByName(union), "lang").select("lang", "tokens", near.alias("sketch_near"))
+
+
 def keyed_sample(spark, d):
     rows = S.load_table(spark, d, "documents", "doc_id", "source")
     return relational.keyed_sample(rows, keyed_uniform("pilot", F.col("doc_id")), 0.1)
@@ -504,6 +523,11 @@ SQL = {
     "star_weighted_tokens": "SELECT r_name, token, CAST(sum(q) AS DOUBLE) AS quantity FROM (SELECT r_name, unnest(string_split(p_name, ' ')) AS token, CAST(l_quantity AS DECIMAL(18, 2)) AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey) x GROUP BY 1, 2",
     "order_drift": "WITH m AS (SELECT CAST(date_trunc('month', o_orderdate) AS DATE) AS month, o_orderpriority, count(*) AS n FROM orders GROUP BY 1, 2) SELECT month, o_orderpriority, n, n - lag(n) OVER w AS change, CAST(sum(n) OVER (w ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running, round(avg(n) OVER (w ROWS 2 PRECEDING), 6) AS mean3 FROM m WINDOW w AS (PARTITION BY o_orderpriority ORDER BY month)",
     "chunk_percentiles": f"WITH {L.SENTS}, {L.CHUNKS} SELECT CAST(quantile_cont(length(chunk), 0.5) AS DOUBLE) AS p50, CAST(quantile_cont(length(chunk), 0.9) AS DOUBLE) AS p90, (SELECT chunk FROM chunks ORDER BY length(chunk) DESC, chunk DESC LIMIT 1) AS longest, count(DISTINCT chunk) AS types FROM chunks",
+    "event_count_maps": """SELECT user_id, count(*) FILTER (event_type = 'purchase') AS purchases, count(*) FILTER (event_type = 'view') AS views,
+CASE WHEN count(*) FILTER (event_type = 'error') > 0 THEN CAST(count(*) FILTER (event_type = 'error') AS DOUBLE) / count(*) END AS error_share,
+string_agg(DISTINCT coalesce(event_type, ''), ',' ORDER BY coalesce(event_type, '')) AS types FROM events GROUP BY user_id""",
+    "vocabulary_sizes": f"""WITH {_WORDS} SELECT coalesce(lang, '') AS lang, count(DISTINCT token) AS tokens, TRUE AS sketch_near FROM bywords GROUP BY 1
+UNION ALL SELECT '*', count(DISTINCT token), TRUE FROM bywords""",
     "props_by_hour": "SELECT hour(ts) AS hour, CAST(sum(CAST(props->>'$.k' AS INT)) AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1",
     "keyed_sample": f"SELECT doc_id, source FROM documents WHERE {uniform_sql(chr(39) + 'pilot' + chr(39), 'doc_id')} < 0.1e0",
     "stream_token_counts": "SELECT CAST(ts AS DATE) AS day, event_type AS token, count(*) AS n FROM events GROUP BY 1, 2",
@@ -519,7 +543,7 @@ QUERIES = {
         cache_lru_contents, cache_lru_replayed, cache_fifo_replayed, cache_stats, cache_reuse_gaps, softmax_decoder, averaging_encoder, metric_f1, metric_f1_by_class, metric_logloss, metric_runs,
         metric_select_epoch, metric_mark_best, twin_unsegmented, metric_border_f1, metric_oov, metric_cut_profile, metric_loglik, metric_entropy, metric_flip, split_by_source, split_by_hash,
         split_balanced, page_titles, stem_consistency, rollup_tokens, cube_scores, grouping_sets_events, pivot_scores, unpivot_labels, top_tokens_per_lang, vocab_set_ops, count_changes, oov_tokens,
-        known_tokens, option_grid, length_bands, range_join, asof_snapshot, stem_pairs, lateral_spans, star_weighted_tokens, order_drift, chunk_percentiles, props_by_hour, keyed_sample,
+        known_tokens, option_grid, length_bands, range_join, asof_snapshot, stem_pairs, lateral_spans, star_weighted_tokens, order_drift, chunk_percentiles, props_by_hour, event_count_maps, vocabulary_sizes, keyed_sample,
         stream_token_counts, event_sliding, event_sessions, event_interval_join, late_events, stream_best_cuts, scores_role, scores_title, scores_title_twin, ablation_options, doubled_cache, compare_cuts, baseline_scores, stem_change, encoder_swap,
         cache_sweep, initial_vocabulary, prior_sweep,
     )

@@ -132,3 +132,13 @@ def test_plans_prune_and_broadcast(spark, sf):
     plan = registry.queries()["lm_token_counts"](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<doc_id:bigint,text:string>" in plan or "ReadSchema: struct<text:string>" in plan
     assert "Python" not in registry.queries()["cut_best"](spark, sf)._jdf.queryExecution().toString()
+
+
+def test_count_maps_and_sketches(spark):
+    rows = spark.createDataFrame([(1, "a"), (1, "a"), (1, "b"), (2, None), (None, "b")], "k int, t string")
+    got = {r["k"]: (r["counts"], r["shares"]) for r in relational.count_maps(rows, "k", "t", ["b", "c"]).collect()}
+    assert got[1] == ({"a": 2, "b": 1, "c": 0}, {"a": 2 / 3, "b": 1 / 3, "c": 0.0})
+    assert got[2][0] == {"": 1, "b": 0, "c": 0} and got[None][0] == {"b": 1, "c": 0}
+    assert relational.count_maps(rows.limit(0), "k", "t", ["b"]).count() == 0
+    many = spark.range(20000).selectExpr("id % 2 AS k", "CAST(id AS string) AS v")
+    assert all(abs(r["estimate"] - 10000) < 500 for r in relational.sketched_distinct(many.unionAll(many), "k", "v").collect())
