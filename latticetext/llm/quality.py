@@ -4,6 +4,9 @@ A score is linear in FEATURES of the whole text. For pairs of a liked and a disl
 the difference of their features. The threshold is the quantile of scores below which the share of disliked labels falls;
 a logistic curve puts that quantile at 0.7, so a prediction of 1 is a score above the quantile.
 
+A text is read once: featured() keeps its features, about 140 bytes a document, and both fitting and scoring go on from there, so no
+text travels to its label.
+
 The weights are fitted on about PER_CLASS labelled documents of each class, by a hash of the id, and PAIRS seeded pairs of them; the
 mean and spread of each feature and the threshold are those of all labelled documents allowed.
 
@@ -84,17 +87,25 @@ def bradley_terry(x: np.ndarray, liked: np.ndarray, mean: np.ndarray, spread: np
     return w
 
 
-def fit(docs: DataFrame, labels: DataFrame, allowed: Column) -> Ranking:
-    """Learns from labels (doc_id, quality) of allowed ids and the texts of docs."""
-    known = labels.filter(allowed & F.col("quality").isin(0, 1)).select("doc_id", F.col("quality").cast("int").alias("label"))
+def featured(docs: DataFrame) -> DataFrame:
+    """(doc_id, x) of every row (doc_id, text): its features, staged. Rows that have them already stay as they are."""
+    if "x" in docs.columns:
+        return docs
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
             for at in range(0, len(f), 512):
                 part = f.iloc[at : at + 512]
-                yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "x": [features(t) for t in part["text"]]})
+                yield pd.DataFrame({"doc_id": part["doc_id"], "x": [features(t) for t in part["text"]]})
+
+    kind = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, x array<double>"
+    return Stage(docs.sparkSession, "features").keep(docs.select("doc_id", "text").mapInPandas(work, kind))
 
-    rows = docs.select("doc_id", "text").join(known, "doc_id").mapInPandas(work, "doc_id long, label int, x array<double>")
+
+def fit(docs: DataFrame, labels: DataFrame, allowed: Column) -> Ranking:
+    """Learns from labels (doc_id, quality) of allowed ids and the texts of docs, or what featured() gave of them."""
+    known = labels.filter(allowed & F.col("quality").isin(0, 1)).select("doc_id", F.col("quality").cast("int").alias("label"))
+    rows = featured(docs).join(known, "doc_id").select("doc_id", "label", "x")
     rows = Stage(docs.sparkSession, "quality").keep(rows)
     k = len(features(""))
     each = [F.col("x")[i] for i in range(k)]
@@ -116,13 +127,14 @@ def fit(docs: DataFrame, labels: DataFrame, allowed: Column) -> Ranking:
 
 
 def score_quality(docs: DataFrame, ranking: Ranking) -> DataFrame:
-    """(doc_id, score, predicted) of every row."""
+    """(doc_id, score, predicted) of every row of texts, or of what featured() gave of them."""
 
     def work(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
             for at in range(0, len(f), 512):
                 part = f.iloc[at : at + 512]
-                s = ranking.score(np.array([features(t) for t in part["text"]]))
+                s = ranking.score(np.stack(part["x"].to_numpy()))
                 yield pd.DataFrame({"doc_id": part["doc_id"], "score": s, "predicted": (s >= THRESHOLD).astype(int)})
 
-    return docs.select("doc_id", "text").mapInPandas(work, "doc_id long, score double, predicted int")
+    rows = featured(docs).select("doc_id", "x")
+    return rows.mapInPandas(work, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double, predicted int")

@@ -46,7 +46,7 @@ def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs, out = table(spark, sf_dir, "documents"), langid.held_out(4, 2)
+    docs, out = quality.featured(table(spark, sf_dir, "documents")), langid.held_out(4, 2)
     ranking = quality.fit(docs, table(spark, sf_dir, "labels"), ~out & F.col("doc_id").isNotNull())
     return quality.score_quality(docs, ranking).select("doc_id", out.alias("held_out"), "score", "predicted")
 

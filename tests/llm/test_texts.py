@@ -377,3 +377,16 @@ def test_far_texts_are_rejected(spark, docs):
     model = langid.fit(docs, ~langid.held_out(5, 0))
     far = spark.createDataFrame([(1, "日本語のテキスト " * 30), (2, "the of and " + docs.filter("lang = 'en'").first()["text"])], "doc_id long, text string")
     assert {r["doc_id"]: r["rejected"] for r in langid.identify(far, model).collect()} == {1: True, 2: False}
+
+
+def test_quality_reads_each_text_once(spark, docs):
+    """Fitting and scoring go on from kept features, so no text travels to its label."""
+    from pyspark.sql import functions as F
+
+    labels = spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    kept = quality.featured(docs)
+    assert kept.columns == ["doc_id", "x"] and kept.count() == docs.count() and quality.featured(kept) is kept
+    one, two = quality.fit(kept, labels, F.lit(True)), quality.fit(docs, labels, F.lit(True))
+    assert np.allclose(one.weights, two.weights) and one.cut == pytest.approx(two.cut)
+    scores = [sorted((r["doc_id"], r["score"]) for r in quality.score_quality(df, one).collect()) for df in (kept, docs)]
+    assert scores[0] == scores[1]
