@@ -19,6 +19,7 @@ table; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import itertools
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -30,8 +31,8 @@ from pyspark.sql import functions as F
 from latticetext.llm.common import row_key
 
 CHUNK_BYTES = 4 << 20
-#: Word hashes that a task remembers.
-REMEMBER = 300_000
+#: Words of more bytes are hashed one by one.
+LONG = 1024
 _ODD, _ODD_2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 _KEYS = "key long, chunk long, twice boolean"
 
@@ -59,29 +60,48 @@ class _Rolling:
         return _mixed((self.sums[length:] - self.sums[:-length]) * self.back[: len(self.sums) - length] + np.uint64(length))
 
 
-_known: dict[bytes, int] = {}
+_WHITE = np.zeros(256, bool)
+_WHITE[[*range(9, 14), 32]] = True
+#: What of eight bytes belongs to a word that ends after so many.
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 
 
-def _hashes(words: list[bytes]) -> np.ndarray:
-    different = set(words)
-    new = different.difference(_known)
-    if len(_known) + len(new) > REMEMBER:
-        _known.clear()
-        new = different
-    digest = xxhash.xxh64_intdigest
-    _known.update((w, digest(w)) for w in new)
-    return np.fromiter(map(_known.__getitem__, words), np.uint64, len(words))
+def _words(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Where the words of raw begin and end; bytes.split() cuts alike."""
+    white = np.ones(len(raw) + 2, bool)
+    white[1:-1] = _WHITE[np.frombuffer(raw, np.uint8)]
+    edges = np.flatnonzero(white[1:] != white[:-1])
+    return edges[::2], edges[1::2]
+
+
+def _hashes(raw: bytes, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64 bits of each word, eight bytes at a time for all words at once; words of up to eight bytes and one length never collide."""
+    size = ends - starts
+    eight = np.ndarray((len(raw) + 1,), "<u8", raw + bytes(8), strides=(1,))
+    h = _mixed(size.astype(np.uint64) * _ODD + _ODD_2)
+    on, at = np.flatnonzero(size <= LONG), 0
+    while len(on):
+        part = eight[starts[on] + at] & _FIRST[np.minimum(size[on] - at, 8)]
+        h[on] = _mixed(h[on] ^ part)
+        at += 8
+        on = on[size[on] > at]
+    for k in np.flatnonzero(size > LONG):
+        h[k] = xxhash.xxh64_intdigest(raw[starts[k] : ends[k]])
+    return h
 
 
 class _Chunk:
     """The words of a chunk's texts as one row; ends[i]: where the text of word i ends."""
 
     def __init__(self, texts: list[str | None]):
-        words = [(t or "").encode("utf-8", "surrogatepass").split() for t in texts]
-        self.words = words
-        self.sizes = np.array([len(w) for w in words], np.int64)
-        self.rolling = _Rolling(_hashes([w for text in words for w in text]))
-        self.ends = np.repeat(np.cumsum(self.sizes), self.sizes)
+        self.texts = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+        raw = b"\n".join(self.texts)
+        starts, ends = _words(raw)
+        after = np.cumsum([len(t) + 1 for t in self.texts])
+        upto = np.searchsorted(starts, after)
+        self.sizes = np.diff(upto, prepend=0).astype(np.int64)
+        self.rolling = _Rolling(_hashes(raw, starts, ends))
+        self.ends = np.repeat(upto, self.sizes)
 
     def starts(self, length: int) -> np.ndarray:
         """Where a window of this length fits into its text."""
@@ -90,11 +110,13 @@ class _Chunk:
     def anchors(self, window: int, half: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Starts of whole windows, the place of the half window of least hash in each, and the hashes of all half windows."""
         p, halves = self.starts(window), self.rolling.windows(half)
-        least, at = halves[p], p.copy()
-        for k in range(1, window - half + 1):
-            other = halves[p + k]
-            less = other < least
-            least[less], at[less] = other[less], p[less] + k
+        # the least of 1, 2, 4, ... half windows from each place on, and where it is; of equals the first
+        least, at, seen, more = halves, np.arange(len(halves)), 1, window - half + 1
+        while seen < more:
+            step = min(seen, more - seen)
+            less = least[step:] < least[:-step]
+            least, at, seen = np.where(less, least[step:], least[:-step]), np.where(less, at[step:], at[:-step]), seen + step
+        at = at[p]
         return p, at, halves
 
 
@@ -206,15 +228,15 @@ def remove_repeats(docs: DataFrame, window: int = 35, digest: bool = False) -> D
         if len(answer):
             p = c.starts(window)
             p = p[_within(c.rolling.windows(window)[p], _answer(answer))]
-            np.add.at(edge, p, 1)
-            np.add.at(edge, p + window, -1)
+            edge[p] += 1  # each start is there once
+            edge[p + window] -= 1
         stay = np.cumsum(edge)[:-1] == 0
         at = 0
-        for words in c.words:
-            mine = stay[at : at + len(words)]
-            at += len(words)
-            gone.append(len(words) - int(mine.sum()))
-            left = b" ".join(words if not gone[-1] else [w for w, s in zip(words, mine.tolist()) if s])
+        for text, n in zip(c.texts, c.sizes.tolist()):
+            mine, words = stay[at : at + n], text.split()
+            at += n
+            gone.append(n - int(mine.sum()))
+            left = b" ".join(words if not gone[-1] else itertools.compress(words, mine.tolist()))
             kept.append(hashlib.sha256(left).hexdigest() if digest else left.decode("utf-8", "surrogatepass"))
         return pd.DataFrame({"doc_id": f["doc_id"], "n_words": c.sizes, "n_removed": gone, "kept": kept})
 

@@ -390,3 +390,15 @@ def test_quality_reads_each_text_once(spark, docs):
     assert np.allclose(one.weights, two.weights) and one.cut == pytest.approx(two.cut)
     scores = [sorted((r["doc_id"], r["score"]) for r in quality.score_quality(df, one).collect()) for df in (kept, docs)]
     assert scores[0] == scores[1]
+
+def test_words_and_anchors_of_a_chunk_by_a_plain_version():
+    texts = [None, "", " \n\t", " a b ", "x" * 3000 + " y " + "é" * 9, "\x0b\x0cq\rz", *[" ".join(str(k * k % 7) * (k % 19 + 1) for k in range(n)) for n in range(0, 90, 7)]]
+    c = substring_dedup._Chunk(texts)
+    words = [w for t in c.texts for w in t.split()]
+    raw = b"\n".join(c.texts)
+    starts, ends = substring_dedup._words(raw)
+    assert [raw[a:b] for a, b in zip(starts, ends)] == words and c.sizes.tolist() == [len(t.split()) for t in c.texts]
+    known: dict[bytes, int] = {}
+    assert all(known.setdefault(w, h) == h for w, h in zip(words, substring_dedup._hashes(raw, starts, ends).tolist())) and len(set(known.values())) == len(known)
+    p, at, halves = c.anchors(35, 18)
+    assert len(p) and [a - q for q, a in zip(p, at)] == [int(np.argmin(halves[q : q + 18])) for q in p]
