@@ -142,3 +142,21 @@ def test_count_maps_and_sketches(spark):
     assert relational.count_maps(rows.limit(0), "k", "t", ["b"]).count() == 0
     many = spark.range(20000).selectExpr("id % 2 AS k", "CAST(id AS string) AS v")
     assert all(abs(r["estimate"] - 10000) < 500 for r in relational.sketched_distinct(many.unionAll(many), "k", "v").collect())
+
+
+def test_stems_are_cut_once_and_only_those_that_pair(spark, monkeypatch, tmp_path):
+    from latticetext.operators import blocks
+    from latticetext.operators.chunks import to_chunks
+    from latticetext.plans import catalog_more, workloads
+
+    texts = [("transmission transmitted transient internal lonelyword x", "src1"), ("transmissions transmission internals", "src18"), ("internationals othersplit", "src16"), (None, "src19"), ("", "src0")]
+    spark.createDataFrame([(k, t, s) for k, (t, s) in enumerate(texts)], "doc_id long, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    given, real = [], blocks.best_held
+    monkeypatch.setattr(blocks, "best_held", lambda c, *a: given.append(sorted(r[0] for r in c.collect())) or real(c, *a))
+    got = catalog_more.stem_consistency(spark, str(tmp_path)).collect()
+    assert given == [["internal", "internals", "transmission", "transmissions", "transmitted"]]
+    rows = spark.createDataFrame([(k, t) for k, (t, _) in enumerate(texts)], "sent_id long, text string")
+    cuts = lattice.best_cut(catalog_more.L.lats(spark, str(tmp_path)))
+    at = to_chunks(rows)
+    want = workloads.stem_consistency(at.filter("sent_id in (0, 4)"), at.filter("sent_id in (1, 3)"), cuts).first()
+    assert [(r["pairs"], r["alike"]) for r in got] == [(want["pairs"], want["alike"])] == [(3, want["alike"])]
